@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Callable
-from functools import reduce
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,13 +44,21 @@ def bounded(df: DataFrame, max_rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
 
 
-def total(columns: list[Column]) -> Column:
-    return reduce(lambda a, b: a + b, columns)
-
-
 def doubles(values: list[float] | object, digits: int = 4) -> Column:
     """A long array of doubles as one foldable expression (one parse at planning, no row-wise cost)."""
     return F.split(F.lit(",".join(f"{v:.{digits}f}" for v in values)), ",").cast("array<double>")
 
 
+def slices(batches: Iterator[pa.RecordBatch], column: int, size: int = 2 << 20, rows: int = 4096) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces of about ``size`` bytes of a string column (a longer text is a piece of its own)."""
+    for b in batches:
+        ends = np.cumsum(np.nan_to_num(np.array(pa.compute.binary_length(b.column(column)).to_numpy(zero_copy_only=False), float))).astype(np.int64)
+        at = 0
+        while at < b.num_rows:
+            before = ends[at - 1] if at else 0
+            to = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + size, "right"))))
+            yield b.slice(at, to - at)
+            at = to
+
+
 Query = Callable[[SparkSession, str], DataFrame]
