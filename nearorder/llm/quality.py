@@ -34,8 +34,8 @@ def _span(first: int, last: Column) -> Column:
 
 
 def hashed(df: DataFrame, *keep: str) -> DataFrame:
-    """``keep`` and wh: the hashes of the words of text, in order, lower case."""
-    return df.select(*keep, F.transform(words(F.lower("text")), lambda w: F.xxhash64(w)).alias("wh"))
+    """``keep`` and wh: the hashes of the words of text, in order."""
+    return df.select(*keep, F.transform(words(F.col("text")), lambda w: F.xxhash64(w)).alias("wh"))
 
 
 def buckets() -> Column:
@@ -72,18 +72,18 @@ def repeated_words() -> Column:
 
 
 def base_measures(df: DataFrame, *keep: str) -> DataFrame:
-    """``keep``, text and the base measures of each text."""
+    """``keep``, wh and the base measures of each text."""
     text = F.coalesce("text", F.lit(""))
     df = df.select(*keep, text.alias("text"), words(text).alias("ws"), F.filter(F.split(text, "\n"), lambda x: F.length(F.translate(x, SPACE_CHARS, "")) > 0).alias("lines"))
-    df = df.withColumn("wx", F.transform("ws", lambda w: F.xxhash64(w)))
-    window = lambda i: F.xxhash64(*(F.get(F.col("wx"), i + k) for k in range(WINDOW)))
-    df = df.withColumn("win", F.transform(_span(0, F.size("wx") - WINDOW), window))
+    df = df.withColumn("wh", F.transform("ws", lambda w: F.xxhash64(w)))
+    window = lambda i: F.xxhash64(*(F.get(F.col("wh"), i + k) for k in range(WINDOW)))
+    df = df.withColumn("win", F.transform(_span(0, F.size("wh") - WINDOW), window))
     marked, at, repeats = repeated_words()
     # most texts repeat nothing, which the distinct count shows without a sort
     twice = F.size(F.array_distinct("win")) < F.size("win")
     df = df.withColumn("marked", F.when(twice, marked)).withColumn("at", F.when(twice, at))
     return df.select(
-        *keep, "text",
+        *keep, "wh",
         F.size("ws").cast("long").alias("n_words"),
         F.length(F.translate("text", SPACE_CHARS, "")).cast("long").alias("word_chars"),
         (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
@@ -103,8 +103,8 @@ def quality_rules(docs: DataFrame, labels: DataFrame, threshold: float = THRESHO
     target = bucket_counts(docs.join(bounded(trusted, MAX_BROADCAST_IDS), "doc_id", "left_semi").select("text"))
     ratio = doubles(log_ratios(target, raw))
     df = base_measures(docs.select("doc_id", "text"), "doc_id")
-    out = [c for c in df.columns if c != "text"]
-    df = hashed(df, *out).select(*out, buckets().alias("grams"))
+    out = [c for c in df.columns if c != "wh"]
+    df = df.select(*out, buckets().alias("grams"))
     score = F.aggregate("grams", F.lit(0.0), lambda a, b: a + F.get(ratio, b)) / F.greatest(F.size("grams"), F.lit(1))
     df = df.withColumn("score", F.round(score, 6)).withColumn("base_failed", failed())
     return df.select(*out, "base_failed", "score", (~F.col("base_failed") & (F.col("score") >= threshold)).alias("kept"))
