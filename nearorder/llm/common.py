@@ -27,15 +27,17 @@ def words(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), SPACE_RUN), lambda w: w != "")
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """``df`` cut off from its lineage, in the folder that all executors share.
-
-    ``spark.checkpoint.dir`` names it; only a session without one (tests) gets a folder of its own.
-    """
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, named by ``spark.checkpoint.dir``; else (tests) one of its own."""
     context = spark.sparkContext
     if not context.getCheckpointDir():
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    return spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
+
+
+def durable(df: DataFrame) -> DataFrame:
+    """``df`` cut off from its lineage, written to the folder that all executors share."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

@@ -21,7 +21,7 @@ from typing import NamedTuple
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearorder.llm.common import Query, bounded, table
+from nearorder.llm.common import Query, bounded, durable, table
 from nearorder.llm.trigrams import trigram_query
 
 
@@ -109,11 +109,11 @@ def scan_secrets(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     out = docs.withColumn("__text", text).withColumn("__key", F.xxhash64(text)).withColumn("__spans", F.concat(*full) if full else none).drop("__text")
     if indexed:
         need = sorted({t for r in indexed for clause in queries[r] for alt in clause for t in alt})
-        of = bounded(candidates(postings(docs.select("doc_id", "text"), need), indexed), MAX_BROADCAST_IDS)
+        of = bounded(durable(candidates(postings(docs.select("doc_id", "text"), need), indexed)), MAX_BROADCAST_IDS)
         hits = docs.select("doc_id", text.alias("text")).alias("d").join(of.alias("o"), F.expr("d.doc_id <=> o.doc_id")).select("d.*", *(f"c{k}" for k in range(len(indexed))))
         spans = [F.when(F.col(f"c{k}"), rule_spans(F.col("text"), r, rules.index(r))).otherwise(none) for k, r in enumerate(indexed)]
         hits = hits.select(F.col("doc_id").alias("__id"), F.xxhash64("text").alias("__hash"), F.concat(*spans).alias("__more")).filter(F.size("__more") > 0).distinct()
-        out = out.join(bounded(hits, MAX_BROADCAST_IDS), F.expr("__key = __hash AND doc_id <=> __id"), "left")
+        out = out.join(bounded(durable(hits), MAX_BROADCAST_IDS), F.expr("__key = __hash AND doc_id <=> __id"), "left")
         out = out.withColumn("__spans", F.concat("__spans", F.coalesce("__more", none))).drop("__id", "__hash", "__more")
     return out.withColumn("__spans", F.array_sort("__spans")).drop("__key")
 

@@ -3,7 +3,8 @@
 A unit is a word without its edges, in lower case, with end marks; runs of single letters are joined to one unit, too.
 The kernel of two units sums over all strings of ``ORDER`` characters that both hold as subsequences, gaps allowed; an
 occurrence over s places counts ``DECAY`` ** s, up to ``REACH`` places, and both units are scaled by their length.  So a
-word with inserted characters still shares most of its subsequences with the plain one.
+word with inserted characters still shares most of its subsequences with the plain one.  A unit with marks inside is also
+scored without them; the greater margin counts.
 
 Training, on the driver, from a sample of labelled documents of bounded number (``TOXIC_DOCS``, ``CLEAN_DOCS``, in the
 order of a hash): units are compared with landmark units (insults by their document counts, clean words that resemble
@@ -178,7 +179,8 @@ class Scorer(NamedTuple):
 
     def margins(self, units: list[str]) -> np.ndarray:
         pieces, owner = [], []
-        for k, u in enumerate(units):
+        plain = [(k, v) for k, u in enumerate(units) if not u.isalnum() and (v := "".join(filter(str.isalnum, u)))]
+        for k, u in (*enumerate(units), *plain):
             starts = range(0, max(1, len(u) - PIECE // 2), PIECE // 2) if len(u) > PIECE else (0,)
             pieces += [u[a : a + PIECE] for a in starts]
             owner += [k] * len(starts)
