@@ -1,6 +1,6 @@
 """Document quality from a classifier and from hierarchical empirical Bayes over sites.
 
-1. A logistic classifier over native text measures gives each document a probability.  It is fitted on the driver on at
+1. A logistic classifier over measures of the text gives each document a probability.  It is fitted on the driver on at
    most ``TRAIN_ROWS`` labelled documents, the first by a hash of the id.
 2. Probabilities are summed by host (source) and by path (source, lang) over all documents.  Beta priors are fitted to the
    spread of the sites' means: hosts shrink toward the global mean, paths toward their host, each the more the fewer
@@ -20,43 +20,45 @@ the query; an empty table gives no rows.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
+from operator import eq
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from nearorder.llm.common import SPACE_CHARS, Query, bounded, table, words
+from nearorder.llm.common import Query, bounded, slices, table
 
 TRAIN_ROWS = 20_000
 UNIT = 1_000_000
 THRESHOLD = 0.5
 MAX_SITES = 1_000_000
-CAPITALS = "ABCDEFGHIJKLMNOPQRSTUVWXYZÀÁÂÃÄÅÆÇÈÉÊËÌÍÎÏÑÒÓÔÕÖØÙÚÛÜÝ"
+SYMBOLS, CAPITALS, SHOUTS, BARS, DIGITS = (list(x) for x in (rb"#*$%&<>@^~=+\\", b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"!?", b"|", b"0123456789"))
 MEASURES = ("log_words", "word_length", "symbols", "capitals", "shouts", "bars", "digits", "distinct", "stutter", "dup_lines", "tiny")
 
 
-def measures(df: DataFrame, *keep: str) -> DataFrame:
-    """``keep`` and the columns of MEASURES of each text, prefixed with two underscores."""
-    df = df.withColumn("__t", F.coalesce("text", F.lit("")))
-    df = df.withColumn("__w", words(F.col("__t"))).withColumn("__l", F.filter(F.split("__t", "\n"), lambda x: F.length(F.translate(x, SPACE_CHARS, "")) > 0))
-    n, size = F.size("__w"), F.greatest(F.length("__t"), F.lit(1))
-    some = F.greatest(n, F.lit(1))
-    of = lambda chars: F.length("__t") - F.length(F.translate("__t", chars, ""))
-    w = F.col("__w")
-    out = {
-        "log_words": F.log1p(n),
-        "word_length": F.log1p(F.length(F.translate("__t", SPACE_CHARS, "")) / some),
-        "symbols": of("#*$%&<>@^~=+\\") / size,
-        "capitals": of(CAPITALS) / size,
-        "shouts": of("!?") / some,
-        "bars": of("|") / some,
-        "digits": of("0123456789") / size,
-        "distinct": F.size(F.array_distinct(w)) / some,
-        "stutter": F.size(F.filter(w, lambda x, i: (i > 0) & (F.get(w, i - 1) == x))) / some,
-        "dup_lines": (F.size("__l") - F.size(F.array_distinct("__l"))) / F.greatest(F.size("__l"), F.lit(1)),
-        "tiny": F.when(n < 20, 1.0).otherwise(0.0),
-    }
-    return df.select(*keep, *(out[m].cast("double").alias(f"__{m}") for m in MEASURES))
+def measures(text: str | None) -> list[float]:
+    """The MEASURES of a text."""
+    raw = (text or "").encode("utf-8", "surrogatepass")
+    ws, lines = raw.split(), [x for x in raw.split(b"\n") if x.strip()]
+    count = np.bincount(np.frombuffer(raw, np.uint8), minlength=256)
+    n, some, size = len(ws), max(1, len(ws)), max(1, len(raw))
+    of = lambda chars: int(count[chars].sum())
+    return [
+        math.log1p(n),
+        math.log1p(sum(map(len, ws)) / some),
+        of(SYMBOLS) / size,
+        of(CAPITALS) / size,
+        of(SHOUTS) / some,
+        of(BARS) / some,
+        of(DIGITS) / size,
+        len(set(ws)) / some,
+        sum(map(eq, ws, ws[1:])) / some,
+        (len(lines) - len(set(lines))) / max(1, len(lines)),
+        float(n < 20),
+    ]
 
 
 def spread(row: np.ndarray) -> np.ndarray:
@@ -68,8 +70,13 @@ def fit(docs: DataFrame, labels: DataFrame) -> list[float] | None:
     """Weights for ``spread``, of unscaled measures; None without both classes."""
     known = labels.filter("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
     chosen = F.broadcast(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS))  # bounded by the limit
-    got = measures(docs.join(chosen, "doc_id"), "doc_id", "quality").dropDuplicates(["doc_id"]).collect()
-    rows = np.array(sorted([tuple(r) for r in got]), float).reshape(-1, len(MEASURES) + 2)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, 2):
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([measures(t) for t in b.column(2).to_pylist()], pa.list_(pa.float64()))], ["doc_id", "quality", "x"])
+
+    got = docs.join(chosen, "doc_id").select("doc_id", "quality", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, quality int, x array<double>").dropDuplicates(["doc_id"])
+    rows = np.array(sorted((r.doc_id, r.quality, *r.x) for r in got.collect()), float).reshape(-1, len(MEASURES) + 2)
     x, y = spread(rows[:, 2:]), (rows[:, 1] > 0).astype(float)
     if not 0 < y.sum() < len(y):
         return None
@@ -88,15 +95,17 @@ def fit(docs: DataFrame, labels: DataFrame) -> list[float] | None:
     return [round(float(v), 9) for v in plain]
 
 
-def probability(weights: list[float]) -> Column:
-    """The classifier's probability, in whole UNITs, of the columns of ``measures``."""
-    n = len(MEASURES)
-    z = F.lit(weights[-1])
-    for k, m in enumerate(MEASURES):
-        c = F.col(f"__{m}")
-        z = z + c * weights[k] + c * c * weights[n + k]
-    p = 1 / (1 + F.exp(-F.greatest(F.lit(-9.0), F.least(F.lit(9.0), z))))
-    return F.round(p * UNIT).cast("long")
+def with_probability(df: DataFrame, weights: list[float]) -> DataFrame:
+    """``df`` with a last column __p: the classifier's probability for each text, in whole UNITs."""
+    at, w = df.columns.index("text"), np.array(weights)
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, at):
+            z = spread(np.array([measures(t) for t in b.column(at).to_pylist()]).reshape(-1, len(MEASURES))) @ w
+            p = np.rint(UNIT / (1 + np.exp(-np.clip(z, -9, 9)))).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(p)], [*b.schema.names, "__p"])
+
+    return df.mapInArrow(add, T.StructType([*df.schema.fields, T.StructField("__p", T.LongType())]))
 
 
 def _logit(p: Column) -> Column:
@@ -133,9 +142,8 @@ def judge(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> D
     if weights is None:
         return docs.select("*", *(F.lit(None).cast("double").alias(c) for c in ("__document", "__host", "__path", "__score")), F.lit(True).alias("__kept"))
     site = [F.coalesce("source", F.lit("")).alias("host"), F.coalesce("lang", F.lit("")).alias("path")]
-    sites, g = site_sums(measures(docs.select("text", *site), "host", "path").select("host", "path", probability(weights).alias("p")))
-    own = [f"__{m}" for m in MEASURES]
-    df = measures(docs, *docs.columns).select(*docs.columns, probability(weights).alias("__p")).drop(*own)
+    sites, g = site_sums(with_probability(docs.select("text", *site), weights).select("host", "path", F.col("__p").alias("p")))
+    df = with_probability(docs, weights)
     sites = sites.select(F.col("host").alias("__h"), F.col("path").alias("__q"), *(F.col(c).alias(f"__{c}") for c in ("path_p", "path_n", "host_p", "host_n")))
     df = df.join(bounded(sites, MAX_SITES), (F.coalesce("source", F.lit("")) == F.col("__h")) & (F.coalesce("lang", F.lit("")) == F.col("__q")))
     p = F.col("__p") / UNIT
