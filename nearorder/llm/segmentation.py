@@ -61,8 +61,8 @@ def read_model(path: str) -> Model:
 class Lattice:
     """Lattices of the distinct units seen so far.
 
-    Place p of unit w is node ``base[w] + p``.  The arcs that end in a node are neighbours, and ``cum`` is the node's
-    number plus the running share of their weights: one search in it draws an arc for any number of nodes at once.
+    Place p of unit w is node ``base[w] + p``.  The arcs that end in a node are neighbours, from ``first[node]`` on, the
+    likeliest first; ``share`` is the running sum of their shares, 1 at the last.
     """
 
     def __init__(self, model: Model, alpha: float = ALPHA) -> None:
@@ -91,7 +91,7 @@ class Lattice:
         self.number: dict[str, int] = {}
         self.nodes = self.arcs = 0
         self.base, self.size = np.zeros(1 << 10, np.int64), np.zeros(1 << 10, np.int64)
-        self.cum, self.code, self.back = np.zeros(1 << 12), np.zeros(1 << 12, np.int32), np.zeros(1 << 12, np.int32)
+        self.first, self.share, self.code, self.back = np.zeros(1 << 12, np.int32), np.zeros(1 << 12), np.zeros(1 << 12, np.int32), np.zeros(1 << 12, np.int32)
 
     def _room(self, name: str, n: int) -> None:
         old = getattr(self, name)
@@ -104,13 +104,9 @@ class Lattice:
         """The number of each unit; unseen ones get their lattice."""
         if self.nodes > MAX_NODES:
             self.reset()
-        get = self.number.get
-        out = np.fromiter((get(u, -1) for u in units), np.int64, len(units))
-        if (missing := np.flatnonzero(out < 0)).size:
-            fresh = list(dict.fromkeys(units[i] for i in missing.tolist()))
+        if fresh := list(set(units).difference(self.number)):
             self._add(fresh)
-            out[missing] = np.fromiter((self.number[units[i]] for i in missing.tolist()), np.int64, len(missing))
-        return out
+        return np.fromiter(map(self.number.__getitem__, units), np.int64, len(units))
 
     def _add(self, units: list[str]) -> None:
         first = len(self.number)
@@ -147,7 +143,7 @@ class Lattice:
         weight = self.alpha * np.concatenate([self.model.weights[code[: len(code) - len(lone)]], width * self.byte_weight])
         # forward: places in order of their distance from the unit's start, all units together
         place_of = np.arange(len(text) + len(units)) - np.repeat(start, size + 1)
-        order = np.lexsort((dst, place_of[dst]))
+        order = np.argsort(place_of[dst] << 40 | dst << 5 | np.minimum(dst - src, 31))  # no two are equal
         src, dst, code, weight = src[order], dst[order], code[order], weight[order]
         bounds = np.searchsorted(place_of[dst], np.arange(1, size.max() + 2))
         alpha, value = np.zeros(len(text) + len(units)), np.empty(len(src))
@@ -160,7 +156,8 @@ class Lattice:
             total = np.add.reduceat(e, heads)
             alpha[dst[lo + heads]] = top + np.log(total)
             value[lo:hi] = e / np.repeat(total, runs)
-        order = np.argsort(dst, kind="stable")
+        # likely arcs first, as most draws then end at once
+        order = np.argsort(dst << 15 | (1023 - (value * 1023).astype(np.int64)) << 5 | np.minimum(dst - src, 31))
         src, dst, code, value = src[order], dst[order], code[order], value[order]
         heads = np.flatnonzero(np.r_[True, dst[1:] != dst[:-1]])
         runs = np.diff(np.r_[heads, len(dst)])
@@ -168,10 +165,11 @@ class Lattice:
         share = sums - np.repeat(sums[heads] - value[heads], runs)
         share[np.r_[heads[1:], len(dst)] - 1] = 1.0
         a, n = self.arcs, len(dst)
-        for name in ("cum", "code", "back"):
+        for name in ("share", "code", "back"):
             self._room(name, a + n)
-        self.cum[a : a + n] = dst + self.nodes + np.minimum(share, 1.0)
-        self.code[a : a + n], self.back[a : a + n] = code, dst - src
+        self.share[a : a + n], self.code[a : a + n], self.back[a : a + n] = np.minimum(share, 1.0), code, dst - src
+        self._room("first", self.nodes + len(text) + len(units))
+        self.first[self.nodes + dst[heads]] = a + heads
         for name in ("base", "size"):
             self._room(name, first + len(units))
         self.base[first : first + len(units)], self.size[first : first + len(units)] = start + self.nodes, size
@@ -180,12 +178,16 @@ class Lattice:
     def sample(self, units: np.ndarray, key: np.ndarray, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all units in order, how many each unit has).  key and index seed the draws of each unit."""
         live, place = np.arange(len(units)), self.size[units]
-        steps, found, cum = np.zeros(len(units), np.int64), [], self.cum[: self.arcs]
+        steps, found = np.zeros(len(units), np.int64), []
         seed = key + index.astype(np.uint64) * np.uint64(0xD1342543DE82EF95)
         turn = 0
         while len(live):
             node = self.base[units[live]] + place
-            arc = np.searchsorted(cum, node + uniform(seed[live], turn), "right")
+            arc, u = self.first[node], uniform(seed[live], turn)
+            past = np.flatnonzero(self.share[arc] <= u)
+            while len(past):
+                arc[past] += 1
+                past = past[self.share[arc[past]] <= u[past]]
             found.append((live, self.code[arc]))
             steps[live] += 1
             place = place - self.back[arc]
