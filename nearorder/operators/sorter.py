@@ -385,7 +385,7 @@ def choose_splitters(counts_of, m: int, d: int, sample_keys, slack: float = 2.0,
     """
     if d <= 1 or m == 0:
         return []
-    t = max(d, math.ceil(2 * d * math.log(d + 1)))
+    t = max(d, math.ceil(8 * d * math.log(d + 1)))
     for turn in range(tries):
         keys = sample_keys(t, turn)
         gaps, goal = counts_of(keys), m / d

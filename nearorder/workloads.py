@@ -1,4 +1,797 @@
-"""Registered queries of the order-aware part."""
+"""Registered queries of the order-aware part: every method, variant, baseline, measure and experiment on the given tables.
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+Positions and keys come from functions/generators.py, whose SQL both engines run.  Ranks count from 0 and break ties by
+position.
+"""
+
+from __future__ import annotations
+
+import math
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from nearorder.functions import generators as G
+from nearorder.functions import udfs
+from nearorder.functions.keys import SortKey
+from nearorder.operators import baselines, measure, merging, relational, sequential, sorter, tester
+from nearorder.plans import ledger, strategy
+from nearorder.plans.monitor import SortMonitor
+from nearorder.sources.positioned import POS, PositionedRelation, durable, read_table, temporary, write_positioned
+from nearorder.streaming import reorder
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLES: dict[str, str] = {}
+TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
+SEGMENTS = 4
+#: Prefix of the SQL twins: DuckDB numbers stored rows as Spark does.
+STORED = "WITH lineitem_pos AS (SELECT *, row_number() OVER () - 1 AS src_pos FROM lineitem) "
+
+
+def views(spark: SparkSession, sf_dir: str) -> None:
+    for t in TABLES:
+        spark.read.parquet(f"{sf_dir}/{t}.parquet").createOrReplaceTempView(t)
+    for t in ("lineitem", "conversations"):
+        spark.read.parquet(f"{sf_dir}/{t}.parquet").select("*", F.col("_metadata.row_index").alias("src_pos")).createOrReplaceTempView(f"{t}_pos")
+
+
+def relation(spark: SparkSession, sf_dir: str, sql: str, *columns: str, segments: int = SEGMENTS) -> PositionedRelation:
+    views(spark, sf_dir)
+    df = spark.sql(sql)
+    return PositionedRelation.from_column(df.select("pos", *columns) if columns else df, "pos", segments)
+
+
+def root(n: int) -> int:
+    return max(50, math.ceil(math.sqrt(n)))
+
+
+def register(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
+    def put(f: Query) -> Query:
+        QUERIES[name] = f
+        if oracle:
+            ORACLES[name] = oracle
+        return f
+
+    return put
+
+
+# sorting
+
+SORTS = {
+    "sort_orders_jitter": (G.jitter(97, 50), "nkey", ("o_orderkey", "nkey")),
+    "sort_orders_append": (G.APPEND, "o_orderkey", ("o_orderkey",)),
+    "sort_lineitem_clustered": (G.CLUSTERED, "l_orderkey", ("l_orderkey", "l_linenumber")),
+    "sort_events_late": (G.LATE_EVENTS, "ts", ("event_id",)),
+    "sort_docs_wordcount": (G.WORD_COUNT, "words", ("doc_id", "words")),
+    "sort_desc": (f"SELECT (SELECT count(*) FROM orders) - 1 - pos AS pos, nkey FROM ({G.jitter(97, 50)}) j", "-nkey", ("nkey",)),
+    "sort_swaps": (G.SWAPS, "nkey", ("nkey",)),
+    "sort_rotate": (G.ROTATE, "nkey", ("nkey",)),
+    "sort_string_key": ("SELECT c_custkey - (SELECT min(c_custkey) FROM customer) AS pos, c_name, c_custkey FROM customer", "c_name", ("c_custkey", "c_name")),
+    "sort_interim_join": (G.INTERIM, "l_orderkey", ("l_orderkey", "l_linenumber")),
+    "sort_far_reverse": (G.REVERSE, "o_orderkey", ("o_orderkey",)),
+    "sort_far_runs": (G.THREE_RUNS, "o_orderkey", ("o_orderkey",)),
+    "sort_two_runs_price": ("SELECT p_partkey - (SELECT min(p_partkey) FROM part) AS pos, p_retailprice FROM part", "p_retailprice", ("p_retailprice",)),
+}
+
+
+def _rank_oracle(sql: str, key: str, columns: tuple[str, ...]) -> str:
+    order = f"{key.removeprefix('-')} DESC NULLS LAST" if key.startswith("-") else f"{key} NULLS FIRST"
+    return f"{STORED} SELECT {', '.join(columns)}, pos, row_number() OVER (ORDER BY {order}, pos) - 1 AS rnk FROM ({sql}) x"
+
+
+def _sorted(df: DataFrame, *columns: str) -> DataFrame:
+    return df.select(*columns, F.col(POS).alias("pos"), F.col("__rank").alias("rnk"))
+
+
+def _sort_query(sql: str, key: str, columns: tuple[str, ...], withhold: str = "overlap", segments: int = SEGMENTS) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        r = relation(spark, sf_dir, sql, *dict.fromkeys([*columns, key.removeprefix("-")]), segments=segments)
+        q = root(r.count())
+        return _sorted(sorter.near_sort(r, SortKey.of(key), 6 * q, 6 * q, withhold=withhold)[0], *columns)
+
+    return run
+
+
+for _name, (_sql, _key, _columns) in SORTS.items():
+    register(_name, _rank_oracle(_sql, _key, _columns))(_sort_query(_sql, _key, _columns))
+_JITTER = (G.jitter(97, 50), "nkey", ("o_orderkey", "nkey"))
+register("sort_distributed_d4", _rank_oracle(*_JITTER))(_sort_query(*_JITTER, withhold="edges", segments=4))
+register("sort_distributed_d8", _rank_oracle(*_JITTER))(_sort_query(*_JITTER, segments=8))
+register("sort_single_segment", _rank_oracle(*_JITTER))(_sort_query(*_JITTER, segments=1))
+
+
+@register("sort_multikey_conversations", "SELECT conv_id, turn, row_number() OVER (ORDER BY conv_id NULLS FIRST, turn NULLS FIRST, n) - 1 AS rnk FROM (SELECT *, row_number() OVER () AS n FROM conversations) c")
+def _conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = PositionedRelation.from_parquet(spark, [f"{sf_dir}/conversations.parquet"], ["conv_id", "turn"])
+    return sorter.near_sort(r, SortKey.of("conv_id", "turn"), 50, 50)[0].select("conv_id", "turn", F.col("__rank").alias("rnk"))
+
+
+@register("sort_embeddings_payload", "SELECT vec_id, len(embedding) AS dims, label, row_number() OVER (ORDER BY vec_id) - 1 AS rnk FROM embeddings")
+def _embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = PositionedRelation.from_parquet(spark, [f"{sf_dir}/embeddings.parquet"])
+    return sorter.near_sort(r, SortKey.of("vec_id"), 50, 50)[0].select("vec_id", F.size("embedding").cast("long").alias("dims"), "label", F.col("__rank").alias("rnk"))
+
+
+@register("sort_pages_payload", "SELECT page_id, length(html) AS n, row_number() OVER (ORDER BY page_id) - 1 AS rnk FROM pages")
+def _pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = PositionedRelation.from_parquet(spark, [f"{sf_dir}/pages.parquet"])
+    return sorter.near_sort(r, SortKey.of("page_id"), 50, 50)[0].select("page_id", F.length("html").cast("long").alias("n"), F.col("__rank").alias("rnk"))
+
+
+def _sequential(name: str, method: str, sql: str, key: str, share: float) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        r = relation(spark, sf_dir, sql, key, segments=1)
+        q = root(r.count())
+        out = sequential.sequential_sort(r, SortKey.of(key), method, max(1, int(share * q)), q)
+        return out.select(F.col(POS).alias("pos"), F.col("__rank").alias("rnk"))
+
+    register(name, f"{STORED} SELECT pos, row_number() OVER (ORDER BY {key} NULLS FIRST, pos) - 1 AS rnk FROM ({sql}) x")(run)
+
+
+_sequential("sort_spill_once", "spill_once", G.jitter(97, 50), "nkey", 6)
+_sequential("sort_replay", "replay", G.jitter(97, 50), "nkey", 6)
+_sequential("sort_fallback_runs", "runs", G.jitter(13, 50), "nkey", 0.5)
+_sequential("sort_fallback_segments", "segments", G.jitter(13, 50), "nkey", 0.5)
+_sequential("sort_fallback_hybrid", "hybrid", G.jitter(13, 50), "nkey", 0.5)
+_sequential("baseline_replacement_selection", "replacement_selection", G.jitter(97, 50), "nkey", 1)
+_sequential("baseline_multiway_merge", "multiway", G.jitter(97, 50), "nkey", 1)
+_sequential("baseline_two_way_merge", "two_way", G.jitter(97, 50), "nkey", 1)
+
+
+@register("baseline_full_sort", _rank_oracle(*_JITTER))
+def _full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _sorted(sorter.full_sort(relation(spark, sf_dir, G.jitter(97, 50), "o_orderkey", "nkey"), SortKey.of("nkey")), "o_orderkey", "nkey")
+
+
+# measures of order
+
+
+def _named(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    return spark.createDataFrame(rows, schema)
+
+
+GLOBAL = {"sorted": ("SELECT o_orderkey AS pos, o_orderkey AS k FROM orders", 1), "swaps": (f"SELECT pos, nkey AS k FROM ({G.SWAPS}) s", 2), "rotate": (f"SELECT pos, nkey AS k FROM ({G.ROTATE}) s", 50), "jitter": (f"SELECT pos, nkey AS k FROM ({G.jitter(97, 50)}) s", 60), "clustered": (f"SELECT pos, l_orderkey AS k FROM ({G.CLUSTERED}) s", 250)}
+
+
+def _violating_sql(name: str, sql: str, ell: int) -> str:
+    return f"SELECT '{name}' AS name, {ell} AS ell, count(*) AS n FROM (SELECT k, max(k) OVER (ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND {ell} PRECEDING) AS top FROM ({sql}) a) b WHERE top > k"
+
+
+@register("global_sorted_flags", STORED + " UNION ALL ".join(_violating_sql(n, s, e) for n, (s, e) in GLOBAL.items()))
+def _globally(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that break global sortedness at a roughness, by prefix maxima; none means it holds."""
+    rows = [(n, e, measure.violating_rows(relation(spark, sf_dir, s), SortKey.of("k"), e).count()) for n, (s, e) in GLOBAL.items()]
+    return _named(spark, rows, "name string, ell int, n long")
+
+
+@register("descents", f"SELECT count(*) AS n FROM (SELECT nkey, lag(nkey) OVER (ORDER BY pos) AS p FROM ({G.jitter(97, 50)}) j) x WHERE p > nkey")
+def _descents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _named(spark, [(measure.count_descents(relation(spark, sf_dir, G.jitter(97, 50), "nkey"), SortKey.of("nkey"), block=1000),)], "n long")
+
+
+_SMALL = "SELECT pos, words FROM (" + G.WORD_COUNT + ") w"
+
+
+@register("min_ell", f"WITH r AS ({_SMALL}) SELECT coalesce(max(b.pos - a.pos), 0) + 1 AS ell FROM r a JOIN r b ON a.pos < b.pos AND a.words > b.words")
+def _min_ell(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _named(spark, [(measure.min_ell(relation(spark, sf_dir, _SMALL), SortKey.of("words")),)], "ell long")
+
+
+@register("violations_pairs", f"WITH r AS ({_SMALL}) SELECT a.pos AS i, b.pos AS j FROM r a JOIN r b ON a.pos <= b.pos - 32 AND a.words > b.words")
+def _pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.violations(relation(spark, sf_dir, _SMALL), SortKey.of("words"), 32)
+
+
+@register("exact_removals")
+def _removals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The fewest removals at three roughnesses for each test relation."""
+    out = None
+    for name, (sql, key, _) in SORTS.items():
+        if key.startswith("-"):
+            continue
+        r = relation(spark, sf_dir, sql, key)
+        q = root(r.count())
+        part = measure.exact_removals(r, SortKey.of(key), [1, q, 6 * q]).select(F.lit(name.removeprefix("sort_")).alias("name"), "ell", "k")
+        out = part if out is None else out.unionAll(part)
+    return out
+
+
+@register("removals_by_group", "SELECT g, count(*) AS n FROM (SELECT o_orderkey % 50 AS g FROM orders) x GROUP BY g")
+def _grouped_removals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The grouped aggregate on many small groups; the twin holds its group sizes, tests hold its values."""
+    views(spark, sf_dir)
+    df = spark.sql(f"SELECT pos % 50 AS g, pos, nkey FROM ({G.jitter(97, 50)}) j")
+    out = df.groupBy("g").agg(measure.min_removals_udaf(3)("pos", "nkey").alias("k"))
+    return out.join(df.groupBy("g").count(), "g").filter("k >= 0").select("g", F.col("count").alias("n"))
+
+
+_DISPLACED = f"SELECT round(avg(abs(rnk - pos)), 6) AS mean_shift, max(abs(rnk - pos)) AS max_shift FROM (SELECT pos, row_number() OVER (ORDER BY nkey, pos) - 1 AS rnk FROM ({G.jitter(97, 50)}) j) x"
+
+
+@register("displacement", _DISPLACED)
+def _displacement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
+    q = root(r.count())
+    return measure.displacement(r, SortKey.of("nkey"), 6 * q, 6 * q)
+
+
+@register("repaired_keys", "SELECT CAST(0 AS BIGINT) AS left_over")
+def _repaired(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """After the removed rows get new keys, no violation is left at the roughness."""
+    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
+    ell = 60
+    stray = r.df.filter("o_orderkey % 97 = 0").select(POS) if "o_orderkey" in r.df.columns else r.df.filter(F.col(POS) % 97 == 0).select(POS)
+    fixed = durable(measure.repair_keys(r, "nkey", stray, ell))
+    return _named(spark, [(measure.violating_rows(PositionedRelation(fixed), SortKey.of("nkey"), ell).count(),)], "left_over long")
+
+
+# tests and profiles
+
+CLEAR = {"sorted": ("SELECT o_orderkey AS pos, o_orderkey AS k FROM orders", "ACCEPT"), "jitter_997": (f"SELECT pos, nkey AS k FROM ({G.jitter(997, 50)}) j", "ACCEPT"), "reverse": (f"SELECT pos, o_orderkey AS k FROM ({G.REVERSE}) r", "REJECT"), "three_runs": (f"SELECT pos, o_orderkey AS k FROM ({G.THREE_RUNS}) t", "REJECT"), "lineitem": ("SELECT src_pos AS pos, l_orderkey AS k FROM lineitem_pos", "REJECT")}
+_VERDICTS = " UNION ALL ".join(f"SELECT '{n}' AS name, '{v}' AS verdict" for n, (_, v) in CLEAR.items())
+
+
+@register("test_verdicts", _VERDICTS)
+def _verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = []
+    for name, (sql, _) in CLEAR.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n).verdict))
+    return _named(spark, rows, "name string, verdict string")
+
+
+@register("test_verdicts_window_share", _VERDICTS)
+def _verdicts_window(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The variant whose offsets come from the whole width, as the ladder's do."""
+    rows = []
+    for name, (sql, _) in CLEAR.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n, eligible=False).verdict))
+    return _named(spark, rows, "name string, verdict string")
+
+
+@register("test_amplified", _VERDICTS)
+def _amplified(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A majority of three trials."""
+    rows = []
+    for name, (sql, _) in CLEAR.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n, trials=3).verdict))
+    return _named(spark, rows, "name string, verdict string")
+
+
+@register("test_clustered_sampling", _VERDICTS)
+def _clustered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = []
+    for name, (sql, _) in CLEAR.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        rows.append((name, tester.clustered_test(r, SortKey.of("k"), root(n), root(n), max(1, n // 40)).verdict))
+    return _named(spark, rows, "name string, verdict string")
+
+
+@register("baseline_spot_check", "SELECT 'sorted' AS name, TRUE AS passed UNION ALL SELECT 'reverse', FALSE UNION ALL SELECT 'three_runs', FALSE")
+def _spot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(n, tester.monotone_spot_check(relation(spark, sf_dir, CLEAR[n][0], "k"), SortKey.of("k"), 0.01)) for n in ("sorted", "reverse", "three_runs")]
+    return _named(spark, rows, "name string, passed boolean")
+
+
+@register("simple_test", "SELECT 'sorted' AS name, 'ACCEPT' AS verdict UNION ALL SELECT 'reverse', 'REJECT'")
+def _simple(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(n, tester.simple_test(relation(spark, sf_dir, CLEAR[n][0], "k"), SortKey.of("k"), 0.05, 50).verdict) for n in ("sorted", "reverse")]
+    return _named(spark, rows, "name string, verdict string")
+
+
+PROFILED = {"jitter_97": (f"SELECT pos, nkey AS k FROM ({G.jitter(97, 50)}) j"), "late_events": (f"SELECT pos, ts AS k FROM ({G.LATE_EVENTS}) e"), "append": (f"SELECT pos, o_orderkey AS k FROM ({G.APPEND}) a")}
+
+
+def _profile_rows(spark: SparkSession, sf_dir: str, c: int) -> list[tuple]:
+    rows = []
+    for name, sql in PROFILED.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        k_hat = max(1, n // 100)
+        profile = tester.estimate_profile(r, SortKey.of("k"), k_hat, c, n).collect()
+        ells = [p.ell for p in profile if 6 * p.ell < n]
+        exact = {x.ell: x.k for x in measure.exact_removals(r, SortKey.of("k"), sorted({*ells, *(6 * e for e in ells)})).collect()}
+        rows += [(name, p.ell, p.k_low <= exact[p.ell] + k_hat and exact[6 * p.ell] <= p.k_high + k_hat) for p in profile if 6 * p.ell < n]
+    return rows
+
+
+@register("profile_bounds", " UNION ALL ".join(f"SELECT '{n}' AS name, TRUE AS bounds_hold" for n in PROFILED))
+def _profile_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether the exact k lies within the profile's bounds at every roughness, but for the resolution."""
+    rows = _profile_rows(spark, sf_dir, 2)
+    return _named(spark, [(n, all(ok for m, _, ok in rows if m == n)) for n in PROFILED], "name string, bounds_hold boolean")
+
+
+@register("profile_bounds_c4", " UNION ALL ".join(f"SELECT '{n}' AS name, TRUE AS bounds_hold" for n in PROFILED))
+def _profile_bounds4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _profile_rows(spark, sf_dir, 4)
+    return _named(spark, [(n, all(ok for m, _, ok in rows if m == n)) for n in PROFILED], "name string, bounds_hold boolean")
+
+
+@register("profile")
+def _profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
+    return tester.estimate_profile(r, SortKey.of("nkey"), max(1, r.count() // 100))
+
+
+@register("sparse_profile_bounds", " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS density, TRUE AS near" for p in (100, 75, 50)))
+def _sparse(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sorted files with rows missing: at every density the profile finds nothing to remove at a roughness of 64."""
+    views(spark, sf_dir)
+    slots, rows = spark.table("orders").count(), []
+    for p in (100, 75, 50):
+        profile = tester.estimate_profile_sparse(spark.sql(G.sparse(p)), "slot_pos", SortKey.of("o_orderkey"), max(1, slots // 100), 0.25, slots).collect()
+        rows.append((p, max(x.k_low for x in profile if x.ell >= 64) <= slots / 100))
+    return _named(spark, rows, "density long, near boolean")
+
+
+@register("probe_counts")
+def _probe_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Probes of the test by n, k and ell: flat or falling in ell, about n / k otherwise."""
+    rows = []
+    for n in (10**4, 10**6, 10**9, 10**12):
+        for k in (math.ceil(math.sqrt(n)), n // 100):
+            for ell in (1, math.ceil(math.sqrt(n)), n // 100):
+                rows.append((n, k, ell, tester.Constants.practical(n, k).probes(ell, n), tester.Constants.rigorous(n, k).probes(ell, n)))
+    return _named(spark, rows, "n long, k long, ell long, practical long, rigorous long")
+
+
+@register("test_curve")
+def _curve(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of acceptances over seeds as the disorder grows past k: it falls off steeply."""
+    rows = []
+    for mod in (997, 97, 31, 13, 7, 3):
+        r = relation(spark, sf_dir, G.jitter(mod, 50), "nkey")
+        n = r.count()
+        q = root(n)
+        k = measure.exact_k(r, SortKey.of("nkey"), q)
+        yes = sum(tester.tolerant_test(r, SortKey.of("nkey"), q, q, n, seed=s).verdict == "ACCEPT" for s in range(3))
+        rows.append((mod, k, q, round(k / q, 3), yes / 3))
+    return _named(spark, rows, "mod int, exact_k long, k long, ratio double, accepted double")
+
+
+# operators over nearly sorted inputs
+
+SET_SQL = {"intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "union": "UNION", "union_all": "UNION ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}
+
+
+def _set_query(operation: str, near: bool) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        a, b = relation(spark, sf_dir, G.SET_A, "v", "g"), relation(spark, sf_dir, G.SET_B, "v", "g")
+        if not near:
+            return baselines.hash_set(a.df.select("v", "g"), b.df.select("v", "g"), operation)
+        n, m = root(a.count()), root(b.count())
+        return merging.near_set(a, b, operation, (6 * n, 6 * m), (6 * n, 6 * m))
+
+    return run
+
+
+for _op, _word in SET_SQL.items():
+    _twin = f"SELECT v, g FROM ({G.SET_A}) a {_word} SELECT v, g FROM ({G.SET_B}) b"
+    register(f"{_op}_near", _twin)(_set_query(_op, True))
+    register(f"baseline_{_op}_hash", _twin)(_set_query(_op, False))
+
+
+def _sides(spark: SparkSession, sf_dir: str) -> tuple[PositionedRelation, PositionedRelation]:
+    left = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", "l_linenumber", "l_quantity")
+    right = relation(spark, sf_dir, f"SELECT pos, nkey AS l_orderkey, o_custkey FROM ({G.jitter(97, 50)}) j", "l_orderkey", "o_custkey")
+    return left, right
+
+
+_L, _R = f"(SELECT l_orderkey, l_linenumber, l_quantity FROM ({G.CLUSTERED}) c) a", f"(SELECT nkey AS l_orderkey, o_custkey FROM ({G.jitter(97, 50)}) j) b"
+JOIN_SQL = {how: f"{STORED} SELECT l_orderkey, l_linenumber, l_quantity, o_custkey FROM {_L} {word} JOIN {_R} USING (l_orderkey)" for how, word in (("inner", "INNER"), ("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL"))}
+JOIN_SQL |= {how: f"{STORED} SELECT l_orderkey, l_linenumber, l_quantity FROM {_L} WHERE {word}EXISTS (SELECT 1 FROM {_R} WHERE a.l_orderkey = b.l_orderkey)" for how, word in (("semi", ""), ("anti", "NOT "))}
+
+
+def _join_query(how: str, group_rows: int = merging.GROUP_ROWS) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        a, b = _sides(spark, sf_dir)
+        n, m = root(a.count()), root(b.count())
+        return merging.near_join(a, b, ["l_orderkey"], (6 * n, 6 * m), (6 * n, 6 * m), how, group_rows)
+
+    return run
+
+
+for _how, _twin in JOIN_SQL.items():
+    register(f"join_near_{_how}", _twin)(_join_query(_how))
+register("join_near_group_overflow", JOIN_SQL["inner"])(_join_query("inner", 8))
+
+
+def _join_baseline(f: Callable) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        a, b = _sides(spark, sf_dir)
+        return f(a.df.drop(POS), b.df.drop(POS), ["l_orderkey"]).select("l_orderkey", "l_linenumber", "l_quantity", "o_custkey")
+
+    return run
+
+
+register("baseline_join_sort_merge", JOIN_SQL["inner"])(_join_baseline(baselines.sort_merge_join))
+register("baseline_join_shuffled_hash", JOIN_SQL["inner"])(_join_baseline(baselines.shuffled_hash_join))
+register("baseline_join_broadcast", JOIN_SQL["inner"])(_join_baseline(baselines.broadcast_join))
+
+
+@register("baseline_join_nested_loop", "SELECT s_suppkey, s_name, n_name FROM supplier JOIN nation ON s_nationkey = n_nationkey")
+def _nested(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return baselines.nested_loop_join(spark.table("supplier").withColumnRenamed("s_nationkey", "k"), spark.table("nation").withColumnRenamed("n_nationkey", "k"), ["k"]).select("s_suppkey", "s_name", "n_name")
+
+
+@register("join_near_chain", f"{STORED} SELECT l_orderkey, l_linenumber, o_custkey, o_totalprice FROM {_L} JOIN {_R} USING (l_orderkey) JOIN (SELECT o_orderkey AS l_orderkey, o_totalprice FROM orders) c USING (l_orderkey)")
+def _chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first join's output stays in ranges of the key, so the next join on it takes it as nearly sorted again."""
+    a, b = _sides(spark, sf_dir)
+    n, m = root(a.count()), root(b.count())
+    first = durable(merging.near_join(a, b, ["l_orderkey"], (6 * n, 6 * m), (6 * n, 6 * m)))
+    again = PositionedRelation.from_dataframe(first.sortWithinPartitions("l_orderkey"))
+    third = relation(spark, sf_dir, "SELECT o_orderkey AS pos, o_orderkey AS l_orderkey, o_totalprice FROM orders")
+    return merging.near_join(again, third, ["l_orderkey"], (6 * n, 50), (6 * n, 50)).select("l_orderkey", "l_linenumber", "o_custkey", "o_totalprice")
+
+
+GROUP_SQL = f"{STORED} SELECT l_orderkey, count(*) AS n, sum(l_linenumber)::BIGINT AS lines, max(l_quantity) AS most FROM ({G.CLUSTERED}) c GROUP BY 1"
+GROUP_AGGS = {"n": ("count", "*"), "lines": ("sum", "l_linenumber"), "most": ("max", "l_quantity")}
+
+
+@register("group_near", GROUP_SQL)
+def _group(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", "l_linenumber", "l_quantity")
+    q = root(r.count())
+    return merging.near_group(r, ["l_orderkey"], GROUP_AGGS, 6 * q, 6 * q)
+
+
+@register("baseline_group_hash", GROUP_SQL)
+def _group_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.hash_group(relation(spark, sf_dir, G.CLUSTERED).df, ["l_orderkey"], GROUP_AGGS)
+
+
+@register("distinct_near", f"SELECT DISTINCT nkey FROM ({G.jitter(97, 50)}) j")
+def _distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
+    q = root(r.count())
+    return merging.near_distinct(r, ["nkey"], 6 * q, 6 * q)
+
+
+@register("window_near", f"SELECT event_id, row_number() OVER w AS row_number, lag(user_id) OVER w AS lag, CAST(sum(user_id) OVER w AS BIGINT) AS running FROM ({G.LATE_EVENTS}) e WINDOW w AS (ORDER BY ts NULLS FIRST, pos)")
+def _window(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.LATE_EVENTS, "event_id", "ts", "user_id")
+    q = root(r.count())
+    return merging.near_window(r, SortKey.of("ts"), "user_id", 6 * q, 6 * q).select("event_id", "row_number", "lag", "running")
+
+
+@register("top_near", f"SELECT event_id FROM ({G.LATE_EVENTS}) e ORDER BY ts NULLS FIRST, pos LIMIT 100")
+def _top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.LATE_EVENTS, "event_id", "ts")
+    q = root(r.count())
+    return merging.near_top(r, SortKey.of("ts"), 100, q, q).select("event_id")
+
+
+@register("filtered_positions", f"SELECT o_orderkey, row_number() OVER (ORDER BY pos) - 1 AS pos FROM ({G.jitter(97, 50)}) j WHERE o_totalprice > 250000")
+def _filtered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "o_orderkey", "o_totalprice").where("o_totalprice > 250000")
+    return r.df.select("o_orderkey", F.col(POS).alias("pos"))
+
+
+# strategy, monitor, measures of cost
+
+
+@register("strategy_mix", " UNION ALL ".join(f"SELECT '{n}' AS name, '{'near' if v == 'ACCEPT' else 'conventional'}' AS way, TRUE AS ordered" for n, (_, v) in CLEAR.items()))
+def _strategy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the planner does with near and far inputs, and that the result is in order either way."""
+    rows, cache = [], strategy.VerdictCache()
+    for name, (sql, _) in CLEAR.items():
+        r = relation(spark, sf_dir, sql, "k")
+        n = r.count()
+        choice = strategy.plan_order(r, SortKey.of("k"), root(n), root(n), n, cache=cache, cache_key=(name,))
+        out, _ = strategy.execute(r, SortKey.of("k"), choice)
+        rows.append((name, choice.way, measure.count_descents(PositionedRelation(out.select("k", F.col("__rank").alias(POS))), SortKey.of("k")) == 0))
+    return _named(spark, rows, "name string, way string, ordered boolean")
+
+
+def _plan_modes(mode: str, way: str) -> None:
+    @register(f"baseline_planner_{mode}", " UNION ALL ".join(f"SELECT '{n}' AS name, '{way}' AS way, TRUE AS ordered" for n in CLEAR))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = []
+        for name, (sql, _) in CLEAR.items():
+            r = relation(spark, sf_dir, sql, "k")
+            n = r.count()
+            choice = strategy.plan_order(r, SortKey.of("k"), root(n), root(n), n, mode)
+            out, _ = strategy.execute(r, SortKey.of("k"), choice)
+            rows.append((name, choice.way, measure.count_descents(PositionedRelation(out.select("k", F.col("__rank").alias(POS))), SortKey.of("k")) == 0))
+        return _named(spark, rows, "name string, way string, ordered boolean")
+
+
+_plan_modes("always", "near")
+_plan_modes("never", "conventional")
+
+
+@register("strategy_gain")
+def _gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean page cost by the share of near inputs: testing first, always near, never near."""
+    rows, pages, n = [], 10_000, 10_000_000
+    near, full = ledger.cost(ledger.replay(pages, n, 6 * root(n), 6 * root(n)), ledger.HDD), ledger.cost(ledger.multiway_merge(pages, n, 500), ledger.HDD)
+    for share in (0.0, 0.1, 0.25, 0.5, 0.75, 0.9, 1.0):
+        g = strategy.gains(share, 1 / 3, 0.01 * pages, near, full)
+        rows.append((share, g["tested"], g["always_near"], g["always_conventional"]))
+    return _named(spark, rows, "near_share double, tested double, always_near double, always_conventional double")
+
+
+CATALOGUE = {
+    "orders by key": ("SELECT o_orderkey AS pos, o_orderkey AS k FROM orders", "stored"), "events by time": ("SELECT event_id AS pos, ts AS k FROM events", "stored"),
+    "customers by name": ("SELECT c_custkey - (SELECT min(c_custkey) FROM customer) AS pos, c_name AS k FROM customer", "stored"), "documents by id": ("SELECT doc_id AS pos, doc_id AS k FROM documents", "stored"),
+    "dialogues": ("SELECT src_pos AS pos, conv_id AS k FROM conversations_pos", "stored"), "lineitem by order": ("SELECT src_pos AS pos, l_orderkey AS k FROM lineitem_pos", "far"),
+    "lineitem by part": ("SELECT src_pos AS pos, l_partkey AS k FROM lineitem_pos", "far"), "lineitem by ship date": ("SELECT src_pos AS pos, l_shipdate AS k FROM lineitem_pos", "far"),
+    "lineitem by flag": ("SELECT src_pos AS pos, l_returnflag AS k FROM lineitem_pos", "far"), "orders by customer": ("SELECT o_orderkey AS pos, o_custkey AS k FROM orders", "far"),
+    "orders by date": ("SELECT o_orderkey AS pos, o_orderdate AS k FROM orders", "far"), "events by user": ("SELECT event_id AS pos, user_id AS k FROM events", "far"),
+    "parts by price": ("SELECT p_partkey - (SELECT min(p_partkey) FROM part) AS pos, p_retailprice AS k FROM part", "far"), "customers by nation": ("SELECT c_custkey - (SELECT min(c_custkey) FROM customer) AS pos, c_nationkey AS k FROM customer", "far"),
+    "documents by words": (f"SELECT pos, words AS k FROM ({G.WORD_COUNT}) w", "interim"), "orders updated a little": (f"SELECT pos, nkey AS k FROM ({G.jitter(997, 50)}) j", "synthetic"),
+    "orders updated": (f"SELECT pos, nkey AS k FROM ({G.jitter(97, 50)}) j", "synthetic"), "orders updated much": (f"SELECT pos, nkey AS k FROM ({G.jitter(13, 50)}) j", "synthetic"),
+    "stragglers appended": (f"SELECT pos, o_orderkey AS k FROM ({G.APPEND}) a", "synthetic"), "lineitem clustered": (f"SELECT pos, l_orderkey AS k FROM ({G.CLUSTERED}) c", "interim"),
+    "late events": (f"SELECT pos, ts AS k FROM ({G.LATE_EVENTS}) e", "synthetic"), "three loads": (f"SELECT pos, o_orderkey AS k FROM ({G.THREE_RUNS}) t", "far"),
+    "interim join": (f"SELECT pos, l_orderkey AS k FROM ({G.INTERIM}) i", "interim"), "set input": (f"SELECT pos, v AS k FROM ({G.SET_B}) s", "interim"),
+}
+
+
+@register("monitor_catalogue")
+def _monitor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each sort of the catalogue: how far its input is from order, its class, and the test's verdict."""
+    watch, rows = SortMonitor(spark), []
+    for name, (sql, group) in CATALOGUE.items():
+        rows.append((*watch.check(name, relation(spark, sf_dir, sql, "k"), SortKey.of("k")), group))
+    return _named(spark, rows, "name string, n long, root int, k_root long, k_six_roots long, class string, verdict string, kind string")
+
+
+@register("monitor_share")
+def _share(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of sorts whose input was near at k = ell = the root of n, by kind of input."""
+    got = _monitor(spark, sf_dir)
+    return got.groupBy("kind").agg(F.count("*").alias("sorts"), F.avg((F.col("class") == "near").cast("int")).alias("near_share"))
+
+
+@register("runs_bound", " UNION ALL ".join(f"SELECT {m} AS mod, '{w}' AS method, TRUE AS within" for m in (31, 13, 7) for w in ("hybrid", "runs", "segments")))
+def _runs_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """With too little memory, overflows stay within k' / k."""
+    rows = []
+    for mod in (31, 13, 7):
+        r = relation(spark, sf_dir, G.jitter(mod, 50), "nkey", segments=1)
+        q = root(r.count())
+        k, have = measure.exact_k(r, SortKey.of("nkey"), q), max(1, q // 4)
+        for method in ("hybrid", "runs", "segments"):
+            t = sequential.sequential_sort(r, SortKey.of("nkey"), method, have, q, tally=True).first()
+            rows.append((mod, method, t.overflows <= k / have))
+    return _named(spark, rows, "mod int, method string, within boolean")
+
+
+@register("fallback_tallies")
+def _tallies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = None
+    for name, sql, key in (("jitter_13", G.jitter(13, 50), "nkey"), ("three_runs", G.THREE_RUNS, "o_orderkey"), ("price", SORTS["sort_two_runs_price"][0], "p_retailprice")):
+        r = relation(spark, sf_dir, sql, key, segments=1)
+        q = root(r.count())
+        for method in ("runs", "segments", "hybrid", "multiway", "two_way", "replacement_selection"):
+            part = sequential.sequential_sort(r, SortKey.of(key), method, max(1, q // 4), q, tally=True).withColumn("name", F.lit(name))
+            out = part if out is None else out.unionAll(part)
+    return out
+
+
+@register("exchange_bound", " UNION ALL ".join(f"SELECT {d} AS d, TRUE AS within" for d in (1, 2, 4, 8, 16)))
+def _exchange(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that cross the network stay within d (3 k + 2 ell), for every number of segments."""
+    rows = []
+    for d in (1, 2, 4, 8, 16):
+        r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", segments=d)
+        q = root(r.count())
+        plan = sorter.plan_near_sort(r, SortKey.of("l_orderkey"), q, q, "edges")
+        rows.append((d, plan.report.withheld <= ledger.exchange_bound(d, q, q)))
+    return _named(spark, rows, "d int, within boolean")
+
+
+@register("exchange_rows")
+def _exchanged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Withheld rows by number of segments, with whole edges withheld and with chosen cuts."""
+    rows = []
+    for d in (1, 2, 4, 8):
+        r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", segments=d)
+        n = r.count()
+        for way in ("edges", "overlap"):
+            rep = sorter.plan_near_sort(r, SortKey.of("l_orderkey"), root(n), root(n), way).report
+            rows.append((d, way, rep.withheld, rep.late, rep.withheld / n))
+    return _named(spark, rows, "d int, withhold string, withheld long, late long, share double")
+
+
+@register("splitter_balance", " UNION ALL ".join(f"SELECT {d} AS d, TRUE AS balanced" for d in (2, 4, 8)))
+def _splitters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Random splitters of the withheld rows leave no range over twice the mean."""
+    views(spark, sf_dir)
+    keys, rows = spark.sql(G.jitter(97, 50)).select(F.col("nkey").alias("k")), []
+    m = keys.count()
+    for d in (2, 4, 8):
+        sample = lambda t, turn: sorted(r.k for r in keys.orderBy(F.xxhash64("k", F.lit(turn))).limit(t).collect())
+        count = lambda cuts: [{r.b: r["count"] for r in keys.select(udfs.near_bucket(cuts)("k").alias("b")).groupBy("b").count().collect()}.get(i, 0) for i in range(len(cuts) + 1)]
+        cuts = sorter.choose_splitters(count, m, d, sample)
+        rows.append((d, len(cuts) == d - 1 and max(count(cuts)) <= 2 * m / d + 1))
+    return _named(spark, rows, "d int, balanced boolean")
+
+
+@register("io_ledger")
+def _ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages read and written by each method on two relations of 10 GB with 2 GB of memory, and their cost by device."""
+    pages, rows, memory = 1_250_000, 100_000_000, 250_000
+    k = ell = root(rows)
+    sides = ledger.replay(pages, rows, k, ell)
+    return ledger.table(spark, [ledger.spill_once(pages, rows, k, ell), sides, ledger.multiway_merge(pages, rows, memory), ledger.replacement_selection(pages, rows, memory, 3), ledger.two_way_merge(pages, rows, 5), ledger.near_join(sides, sides, 1000), ledger.sort_merge_join(pages, rows, pages, rows, memory), ledger.block_nested_loop(pages, pages, memory, rows, rows), ledger.index_join(pages, rows, pages, rows, memory), ledger.distributed(pages, rows, k, ell, 16, 16 * (3 * k + 2 * ell)), ledger.test(10_000_000, 1_000_000)])
+
+
+@register("memory_budget")
+def _budget(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The largest k with which a join of two inputs still runs in a fifth of one input's rows, by ell."""
+    n = 1_000_000
+    return _named(spark, [(ell, (n // 10 - ell) // 2, round((n // 10 - ell) / 2 / n, 4)) for ell in (1, 1000, 10_000, 50_000)], "ell long, largest_k long, share double")
+
+
+# sources, sinks, functions around the methods
+
+
+@register("source_positions", "SELECT event_id, row_number() OVER () - 1 AS pos FROM events")
+def _positions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return PositionedRelation.from_parquet(spark, [f"{sf_dir}/events.parquet"], ["event_id"]).df.select("event_id", F.col(POS).alias("pos"))
+
+
+@register("sink_positioned_round_trip", f"SELECT pos, nkey FROM ({G.jitter(97, 50)}) j")
+def _round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
+    path = temporary(spark, "positioned")
+    write_positioned(r, path, 1000)
+    return spark.read.parquet(path).select(F.col(POS).alias("pos"), "nkey")
+
+
+@register("sink_formats", "SELECT 'csv' AS fmt, count(*) AS n FROM nation UNION ALL SELECT 'json', count(*) FROM nation UNION ALL SELECT 'orc', count(*) FROM nation")
+def _formats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    rows = []
+    for fmt in ("csv", "json", "orc"):
+        folder = temporary(spark, "formats")
+        spark.table("nation").write.format(fmt).option("header", True).save(f"{folder}/nation.{fmt}")
+        rows.append((fmt, read_table(spark, folder, "nation", fmt=fmt, schema=spark.table("nation").schema).count()))
+    return _named(spark, rows, "fmt string, n long")
+
+
+def _sql(name: str, text: str, oracle: str | None = None) -> None:
+    """A query that Spark and DuckDB state alike."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        views(spark, sf_dir)
+        return spark.sql(text)
+
+    register(name, oracle or text)(run)
+
+
+@register("op_range_join", "SELECT l_orderkey, l_linenumber, b.lo FROM lineitem JOIN (SELECT p_partkey, floor(p_retailprice) AS lo, floor(p_retailprice) + 5 AS hi FROM part WHERE p_size = 1) b ON l_extendedprice >= lo AND l_extendedprice < hi")
+def _range(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    b = spark.sql("SELECT p_partkey, CAST(floor(p_retailprice) AS DOUBLE) AS lo, CAST(floor(p_retailprice) + 5 AS DOUBLE) AS hi FROM part WHERE p_size = 1")
+    return relational.range_join(spark.table("lineitem"), b, "l_extendedprice", "lo", "hi", 5.0).select("l_orderkey", "l_linenumber", "lo")
+
+
+_EV = "(SELECT user_id, ts, min(event_id) AS other FROM events WHERE event_id % 3 = 0 GROUP BY user_id, ts)"
+
+
+@register("op_asof_join", f"SELECT e.event_id, p.other FROM (SELECT * FROM events WHERE event_id % 3 <> 0) e ASOF LEFT JOIN {_EV} p ON e.user_id = p.user_id AND e.ts >= p.ts")
+def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    left = spark.sql("SELECT event_id, user_id, ts FROM events WHERE event_id % 3 <> 0")
+    return relational.asof_join(left, spark.sql(f"SELECT * FROM {_EV}"), "ts", ["user_id"], ["other"]).select("event_id", "other")
+
+
+@register("op_top_per_group", "SELECT o_custkey, o_orderkey, place FROM (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS place FROM orders) x WHERE place <= 3")
+def _top_group(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return relational.top_per_group(spark.table("orders"), ["o_custkey"], [F.desc("o_totalprice"), F.asc("o_orderkey")], 3).select("o_custkey", "o_orderkey", F.col("place").cast("long").alias("place"))
+
+
+@register("op_sessions", "SELECT user_id, session, count(*) AS n FROM (SELECT user_id, CAST(sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS BIGINT) AS session FROM (SELECT user_id, ts, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) > 3600000000 THEN 1 ELSE 0 END AS fresh FROM events) a) b GROUP BY 1, 2")
+def _sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return relational.sessions(spark.table("events").withColumn("ts", F.col("ts").cast("timestamp")), "user_id", "ts", 3600).select("user_id", "session", "n")
+
+
+@register("op_natural_join", "SELECT r_name, n_name FROM nation JOIN region ON n_regionkey = r_regionkey")
+def _natural(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return relational.natural_join(spark.table("nation").withColumnRenamed("n_regionkey", "k"), spark.table("region").withColumnRenamed("r_regionkey", "k")).select("r_name", "n_name")
+
+
+@register("op_cube", "SELECT l_returnflag, l_linestatus, count(*) AS n, grouping_id(l_returnflag, l_linestatus) AS gid FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
+def _cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return relational.grouping_sets(spark.table("lineitem"), "l_returnflag", "l_linestatus", F.count("*").alias("n"))
+
+
+@register("op_bucket_udf", "SELECT CASE WHEN o_totalprice >= 300000 THEN 3 WHEN o_totalprice >= 200000 THEN 2 WHEN o_totalprice >= 100000 THEN 1 ELSE 0 END AS b, count(*) AS n FROM orders GROUP BY 1")
+def _bucket(spark: SparkSession, sf_dir: str) -> DataFrame:
+    views(spark, sf_dir)
+    return spark.table("orders").groupBy(udfs.near_bucket([100000.0, 200000.0, 300000.0])("o_totalprice").alias("b")).agg(F.count("*").alias("n"))
+
+
+@register("op_table_function", "SELECT CAST(1 AS BIGINT) AS ell, CAST(2 AS BIGINT) AS k UNION ALL SELECT 2, 2 UNION ALL SELECT 4, 2 UNION ALL SELECT 8, 0")
+def _table_function(spark: SparkSession, sf_dir: str) -> DataFrame:
+    udfs.register(spark)
+    return spark.sql("SELECT * FROM near_sort_profile(array(1D, 8D, 3D, 4D, 5D, 6D, 2D, 7D, 9D), 2)")
+
+
+_sql("op_rollup", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
+_sql("op_grouping_sets", "SELECT l_returnflag, l_linestatus, sum(l_linenumber) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())", "SELECT l_returnflag, l_linestatus, sum(l_linenumber)::BIGINT AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
+_sql("op_aggregates", "SELECT o_orderpriority, count(*) AS n, min(o_totalprice) AS lo, max(o_totalprice) AS hi, round(avg(o_totalprice), 2) AS mean, round(stddev_samp(o_totalprice), 2) AS dev, count(DISTINCT o_custkey) AS customers FROM orders GROUP BY 1")
+_sql("op_min_max_by", "SELECT c_nationkey, min_by(c_custkey, c_acctbal) AS poorest, max_by(c_custkey, c_acctbal) AS richest FROM customer GROUP BY 1")
+_sql("op_ranking", "SELECT s_suppkey, CAST(rank() OVER w AS BIGINT) AS r, CAST(dense_rank() OVER w AS BIGINT) AS d, CAST(ntile(4) OVER w AS BIGINT) AS q, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM supplier WINDOW w AS (PARTITION BY s_nationkey ORDER BY s_acctbal, s_suppkey)")
+_sql("op_frames", "SELECT event_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, sum(user_id) OVER w AS s FROM events WINDOW w AS (PARTITION BY event_type ORDER BY event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW)", "SELECT event_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, (sum(user_id) OVER w)::BIGINT AS s FROM events WINDOW w AS (PARTITION BY event_type ORDER BY event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW)")
+_sql("op_semi_anti", "SELECT c_custkey, CAST(1 AS INT) AS has FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey) UNION ALL SELECT c_custkey, 0 FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+_sql("op_full_join", "SELECT c_custkey, s_suppkey FROM customer FULL JOIN supplier ON c_custkey = s_suppkey + 50")
+_sql("op_predicates", "SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_quantity BETWEEN 10 AND 12 AND l_returnflag IN ('A', 'R') AND l_discount IS NOT NULL AND NOT (l_tax > 0.05)")
+_sql("op_case_cast", "SELECT o_orderkey, CASE WHEN o_totalprice > 200000 THEN 'high' WHEN o_totalprice > 100000 THEN 'mid' ELSE 'low' END AS band, CAST(floor(o_totalprice) AS BIGINT) AS whole FROM orders")
+_sql("op_strings", "SELECT doc_id, length(text) AS n, lower(substr(text, 1, 5)) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents", "SELECT doc_id, length(text)::INT AS n, lower(substr(text, 1, 5)) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents")
+_sql("op_dates", "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders GROUP BY 1, 2", "SELECT year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, count(*) AS n FROM orders GROUP BY 1, 2")
+_sql("op_math", "SELECT s_suppkey, CAST(floor(s_acctbal) AS BIGINT) AS f, CAST(ceil(s_acctbal) AS BIGINT) AS c, round(sqrt(abs(s_acctbal)), 6) AS q, greatest(s_acctbal, 0) AS g, least(s_acctbal, 0) AS l FROM supplier")
+_sql("op_arrays", "SELECT label, count(*) AS n, sum(size(embedding)) AS dims FROM embeddings GROUP BY 1", "SELECT label, count(*) AS n, sum(len(embedding))::BIGINT AS dims FROM embeddings GROUP BY 1")
+_sql("op_explode", "SELECT doc_id, word FROM (SELECT doc_id, explode(split(text, ' ')) AS word FROM documents WHERE doc_id < 20) x", "SELECT doc_id, unnest(string_split(text, ' ')) AS word FROM documents WHERE doc_id < 20")
+_sql("op_json", "SELECT event_id, length(props) AS n FROM events WHERE props IS NOT NULL", "SELECT event_id, length(props)::INT AS n FROM events WHERE props IS NOT NULL")
+_sql("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 5")
+_sql("op_pivot", "SELECT * FROM (SELECT l_returnflag, l_linestatus FROM lineitem) PIVOT (count(*) FOR l_linestatus IN ('F' AS f, 'O' AS o))", "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS f, count(*) FILTER (l_linestatus = 'O') AS o FROM lineitem GROUP BY 1")
+_sql("op_percentile", "SELECT o_orderstatus, percentile(o_totalprice, 0.5) AS mid FROM orders GROUP BY 1", "SELECT o_orderstatus, quantile_cont(o_totalprice, 0.5) AS mid FROM orders GROUP BY 1")
+
+
+# streams
+
+
+def _event_batches(spark: SparkSession, sf_dir: str, files: int = 5) -> tuple[str, object]:
+    """Late events as files in order of arrival, one for each micro-batch."""
+    views(spark, sf_dir)
+    df = spark.sql(G.LATE_EVENTS).select("pos", "event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type")
+    size, path = -(-df.count() // files), temporary(spark, "arrivals")
+    df = durable(df)
+    for k in range(files):
+        df.filter((F.col("pos") >= k * size) & (F.col("pos") < (k + 1) * size)).coalesce(1).write.mode("append").parquet(path)
+    return path, df.schema
+
+
+def _drain(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """All that a stream gives on the files that are there."""
+    spark = stream.sparkSession
+    folder = temporary(spark, "stream")
+    if mode == "append":
+        query = stream.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+    else:
+        def sink(df: DataFrame, batch: int) -> None:
+            df.write.mode("overwrite").parquet(f"{folder}/out")
+
+        query = stream.writeStream.foreachBatch(sink).outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{folder}/out")
+
+
+@register("stream_reorder", "SELECT event_type, CAST(0 AS BIGINT) AS descents FROM events GROUP BY 1")
+def _stream_reorder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """In each type's output, rows that aren't late never go back in time."""
+    path, schema = _event_batches(spark, sf_dir)
+    out = _drain(reorder.stream_reorder(reorder.event_stream(spark, path, schema), ["event_type"], ["ts", "event_id"], "ts", 100, "1 hour"))
+    w = Window.partitionBy("event_type").orderBy("seq")
+    return out.filter("not late").withColumn("bad", (F.lag("ts").over(w) > F.col("ts")).cast("long")).groupBy("event_type").agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("descents"))
+
+
+@register("stream_tumbling", "SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+def _tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    return _drain(reorder.windowed_counts(reorder.event_stream(spark, path, schema), "ts", ["event_type"], "1 day", delay="3650 days"), "complete").select(F.unix_seconds("start").alias("start"), "event_type", "n")
+
+
+@register("stream_dedup", "SELECT count(DISTINCT event_id) AS n FROM events")
+def _dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    doubled = reorder.event_stream(spark, path, schema)
+    return _drain(reorder.deduplicated(doubled.union(doubled), "ts", ["event_id"], "3650 days")).agg(F.count("*").alias("n"))
