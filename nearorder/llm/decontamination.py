@@ -38,7 +38,7 @@ BLOCK_CHARS = 4 << 20
 EDGE = " \t\n\x0b\x0c\r.,;:!?\"'()[]{}<>*#$%&|-_`~/\\"
 MIX = np.uint64(0x9E3779B97F4A7C15)
 TABLE_BITS = 20
-MEMO = 1 << 19
+MEMO = 1 << 17
 
 
 class Words(dict):

@@ -32,7 +32,9 @@ from nearorder.llm.common import Query, slices, table
 MARK = "▁"
 UNIT = re.compile(r"\n| *[^ \n]+| +")
 ALPHA, SHIFT, SEED = 1.0, 2.7, 1
-MAX_NODES = 2_000_000
+MAX_NODES = 1_000_000
+#: Bytes of text that are encoded at once.
+SLICE = 384 << 10
 
 
 class Model(NamedTuple):
@@ -253,7 +255,7 @@ def encode_documents(docs: DataFrame, model: Model, alpha: float = ALPHA, seed:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lattice, decoder = Lattice(shared.value, alpha), Decoder(shared.value)
-        for b in slices(batches, 1):
+        for b in slices(batches, 1, SLICE):
             texts = b.column(1).to_pylist()
             ids, sizes = encode(lattice, texts, b.column(0).to_pylist(), seed)
             ends = np.cumsum(sizes)

@@ -42,7 +42,7 @@ TOXIC_DOCS, CLEAN_DOCS = 1500, 3000
 INSULTS, LIKE, COMMON = 120, 80, 40
 ROUNDS, COST, RIDGE = 3, 1.0, 1e-3
 CUT = 0.3
-MEMO = 1 << 18
+MEMO = 1 << 17
 TABLE_BITS = 20
 
 OFFSETS = [c for c in combinations(range(1, REACH), ORDER - 1)]
