@@ -612,8 +612,13 @@ def _splitters(spark: SparkSession, sf_dir: str) -> DataFrame:
     keys, rows = spark.sql(G.jitter(97, 50)).select(F.col("nkey").alias("k")), []
     m = keys.count()
     for d in (2, 4, 8):
-        sample = lambda t, turn: sorted(r.k for r in keys.orderBy(F.xxhash64("k", F.lit(turn))).limit(t).collect())
-        count = lambda cuts: [{r.b: r["count"] for r in keys.select(udfs.near_bucket(cuts)("k").alias("b")).groupBy("b").count().collect()}.get(i, 0) for i in range(len(cuts) + 1)]
+        def sample(t: int, turn: int) -> list[int]:
+            return sorted(r.k for r in keys.orderBy(F.xxhash64("k", F.lit(turn))).limit(t).collect())
+
+        def count(cuts: list[int]) -> list[int]:
+            got = {r.b: r["count"] for r in keys.select(udfs.near_bucket(cuts)("k").alias("b")).groupBy("b").count().collect()}
+            return [got.get(i, 0) for i in range(len(cuts) + 1)]
+
         cuts = sorter.choose_splitters(count, m, d, sample)
         rows.append((d, len(cuts) == d - 1 and max(count(cuts)) <= 2 * m / d + 1))
     return _named(spark, rows, "d int, balanced boolean")
