@@ -65,10 +65,18 @@ def directory(rows: DataFrame, limit: int) -> tuple[DataFrame, list[int]]:
     for more in parts[1:]:
         cells = cells.unionByName(more)
     chains = cells.select("*", F.explode(F.sequence(F.lit(0), F.col("cell_depth"))).alias("depth")).withColumn("prefix", F.call_function("shiftright", F.col("cell"), F.col("cell_depth") - F.col("depth")))
-    sums = chains.groupBy("depth", "prefix").agg(F.sum("bytes").alias("shard_bytes"), F.sum("n").alias("shard_rows"))
-    fits = chains.join(sums, ["depth", "prefix"]).withColumn("ok", (F.col("shard_bytes") <= limit) | (F.col("depth") == F.col("cell_depth")))
-    one = F.min(F.when(F.col("ok"), F.struct("depth", "prefix", "shard_bytes", "shard_rows"))).alias("s")
-    return fits.groupBy("cell", "cell_depth").agg(one).select("cell", "cell_depth", "s.*"), depths
+    sums = durable(chains.groupBy("depth", "prefix").agg(F.sum("bytes").alias("shard_bytes"), F.max((F.col("depth") == F.col("cell_depth")).cast("int")).alias("last")))
+    # a shard fits, or can't split, and its parent is over the limit; a parent has two children at most
+    parents = sums.filter(F.col("shard_bytes") > limit).select((F.col("depth") + 1).alias("depth"), F.col("prefix").alias("up"))
+    shards = sums.withColumn("up", F.call_function("shiftright", F.col("prefix"), F.lit(1))).join(parents.withColumn("over", F.lit(True)), ["depth", "up"], "left")
+    shards = shards.filter((F.col("over") | (F.col("depth") == 0)) & ((F.col("shard_bytes") <= limit) | (F.col("last") == 1)))
+    # the cells below a shard, at the first cell depth from its own on
+    first = F.lit(depths[-1])
+    for d in reversed(depths[:-1]):
+        first = F.when(F.col("depth") <= d, F.lit(d)).otherwise(first)
+    shards = shards.withColumn("cell_depth", first).withColumn("below", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("cell_depth") - F.col("depth")))
+    low = F.call_function("shiftleft", F.col("prefix"), F.col("cell_depth") - F.col("depth"))
+    return shards.select("cell_depth", F.explode(F.sequence(low, low + F.col("below") - 1)).alias("cell"), "depth", "prefix", "shard_bytes"), depths
 
 
 def extendible_shards(df: DataFrame, limit: int = LIMIT, key: str = "doc_id", text: str = "text") -> DataFrame:
