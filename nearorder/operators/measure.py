@@ -146,3 +146,20 @@ def min_removals_udaf(ell: int) -> Column:
         return arrays.exact_k(key[pos.argsort(kind="stable")].tolist(), ell)
 
     return removals
+
+
+def zone_map(relation: PositionedRelation, key: SortKey, block: int = BLOCK) -> DataFrame:
+    """(block, low, high, rows, overlaps): key ranges of blocks of positions, and how many other blocks each one's range meets.
+
+    A cheap hint: blocks of a sorted file meet their neighbours at most; of a far one, most others.  Needs one scan of the
+    keys; for n / block rows, the overlaps follow from two sorted lists, without pairs.
+    """
+    zones = durable(_keyed(relation, key).groupBy(F.floor(F.col(POS) / block).alias("block")).agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count("*").alias("rows")))
+    # a block doesn't meet those that end below it and those that begin above it
+    marks = zones.select(F.col("low").alias("v"), F.lit(1).alias("kind"), "block").unionAll(zones.select(F.col("high"), F.lit(2), "block"))
+    w = Window.orderBy("v", "kind")
+    ended = F.sum((F.col("kind") == 2).cast("int")).over(w.rangeBetween(Window.unboundedPreceding, Window.currentRow))
+    begun = F.sum((F.col("kind") == 1).cast("int")).over(w.rangeBetween(Window.unboundedPreceding, Window.currentRow))
+    counted = marks.withColumn("ended", ended).withColumn("begun", begun)
+    per = counted.groupBy("block").agg(F.max(F.when(F.col("kind") == 1, F.col("ended"))).alias("ended"), F.max(F.when(F.col("kind") == 2, F.col("begun"))).alias("begun"))
+    return zones.join(per, "block").select("block", "low", "high", "rows", (F.col("begun") - F.col("ended") - 1).alias("overlaps"))

@@ -31,6 +31,7 @@ from nearorder.sources.positioned import POS, PositionedRelation, durable
 
 RANK = "__rank"
 MAX_WITHHELD = 1_000_000
+MAX_WITHHELD_BYTES = 256 << 20
 
 
 @dataclass
@@ -227,10 +228,6 @@ def _cuts(lines: DataFrame, cored: list[int], ends: dict, withhold: str) -> tupl
     return cuts, late.unionAll(bare).unionAll(wrong.select("me.pos")).distinct()
 
 
-def _skip_positions(rows: DataFrame) -> np.ndarray:
-    return np.sort(np.array([r[0] for r in rows.collect()], np.int64))
-
-
 def _not_in(values: np.ndarray, sorted_skip: np.ndarray) -> np.ndarray:
     if not len(sorted_skip):
         return np.ones(len(values), bool)
@@ -253,13 +250,24 @@ def near_sort(relation: PositionedRelation, key: SortKey, k: int, ell: int, on_f
     """(rows in order, report).  The DataFrame is ordered within partitions and by ``__rank`` over all."""
     try:
         plan = plan_near_sort(relation, key, k, ell, withhold, strict)
-        if plan.report.withheld > MAX_WITHHELD:
-            raise NearSortFailed(0, plan.report.withheld)
+        rows = _withheld_rows(relation, plan)
     except NearSortFailed as e:
         if on_fail == "raise":
             raise
         return full_sort(relation, key), SortReport(engine="spark", failed_at=e.position, late=e.late)
-    return _second_pass(relation, key, k, ell, plan), plan.report
+    return _second_pass(relation, key, k, ell, plan, rows), plan.report
+
+
+def _withheld_rows(relation: PositionedRelation, plan: Plan) -> pa.Table | None:
+    """The withheld rows with their payload, if both their number and their size allow a broadcast."""
+    if plan.report.withheld > MAX_WITHHELD:
+        raise NearSortFailed(0, plan.report.withheld)
+    if not plan.report.withheld:
+        return None
+    rows = durable(relation.df.join(F.broadcast(plan.withheld.withColumnRenamed("pos", POS)), POS, "left_semi").select(*relation.df.columns))
+    if (rows.agg(F.sum(F.length(F.to_json(F.struct(*rows.columns))))).first()[0] or 0) > MAX_WITHHELD_BYTES:
+        raise NearSortFailed(0, plan.report.withheld)
+    return rows.toArrow()
 
 
 def full_sort(relation: PositionedRelation, key: SortKey) -> DataFrame:
@@ -293,10 +301,9 @@ def _upper(code: np.ndarray, pos: np.ndarray, cut: tuple) -> int:
     return low
 
 
-def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, plan: Plan) -> DataFrame:
+def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, plan: Plan, rows: pa.Table | None) -> DataFrame:
     df, gaps, spark = relation.df, relation.gaps_split, relation.df.sparkSession
-    skip = _skip_positions(plan.withheld)
-    rows = df.join(F.broadcast(spark.createDataFrame([(int(p),) for p in skip], f"{POS} long")), POS, "left_semi").select(*df.columns).toArrow() if len(skip) else None
+    skip = np.sort(rows.column(POS).to_numpy()) if rows is not None else np.zeros(0, np.int64)
     if rows is not None:
         code = _key_codes(rows, key)
         order = np.lexsort((rows.column(POS).to_numpy(), code)) if code.dtype != object else np.array(sorted(range(len(code)), key=lambda i: (code[i], rows.column(POS)[i].as_py())), np.int64)
@@ -377,6 +384,54 @@ class _SecondPass:
             yield from rows.append_column(RANK, ranks).combine_chunks().to_batches(max_chunksize=1 << 14)
 
 
+def near_sort_tungsten(relation: PositionedRelation, key: SortKey, k: int, ell: int) -> tuple[DataFrame, SortReport]:
+    """The same result with Spark's own sorts, which may spill where the Arrow window can't: every row moves once, to the
+    task of its range, and the JVM sorts each range.  For windows that don't fit a task's memory."""
+    try:
+        plan = plan_near_sort(relation, key, k, ell)
+    except NearSortFailed as e:
+        return full_sort(relation, key), SortReport(engine="spark", failed_at=e.position, late=e.late)
+    skip = plan.withheld.withColumnRenamed("pos", POS)
+    skip = F.broadcast(skip) if plan.report.withheld <= MAX_WITHHELD else skip
+    kept = relation.df.join(skip, POS, "left_anti").select(*relation.df.columns)
+    moved = relation.df.join(skip, POS, "left_semi").select(*relation.df.columns)
+    spark = relation.df.sparkSession
+    # the segment of a row's range: cuts are one line for each segment
+    number = code_number(relation.df, key, [c for c, _ in plan.cuts], [p for _, p in plan.cuts])
+    both = number(kept).withColumn("__kept", F.lit(True)).unionByName(number(moved).withColumn("__kept", F.lit(False)))
+    both = durable(both)
+    sizes = {r["__range"]: r["count"] for r in both.groupBy("__range").count().collect()}
+    base, total = [], 0
+    for r in sorted(sizes):
+        base.append((r, total))
+        total += sizes[r]
+    where = F.broadcast(spark.createDataFrame(base or [(0, 0)], "__range int, __base long"))
+    place = F.row_number().over(Window.partitionBy("__range").orderBy(*key.order(), POS))
+    out = both.withColumn("__place", place).join(where, "__range").select(*relation.df.columns, (F.col("__place") - 1 + F.col("__base")).alias(RANK))
+    plan.report.engine = "tungsten"
+    return out, plan.report
+
+
+def code_number(df: DataFrame, key: SortKey, cut_codes: list, cut_pos: list):
+    """A function that adds __range to a DataFrame: how many (code, position) cuts lie below each row."""
+    shared = df.sparkSession.sparkContext.broadcast(list(zip(cut_codes, cut_pos, strict=True)))
+
+    def add(rows: DataFrame) -> DataFrame:
+        schema = T.StructType([*rows.schema.fields, T.StructField("__range", T.IntegerType())])
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                code, pos = _key_codes(b, key), b.column(b.schema.get_field_index(POS)).to_numpy()
+                at = np.zeros(b.num_rows, np.int32)
+                for c, p in shared.value:
+                    at += ((code > c) | ((code == c) & (pos > p))).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(at)], [*b.schema.names, "__range"])
+
+        return rows.mapInArrow(run, schema)
+
+    return add
+
+
 def choose_splitters(counts_of, m: int, d: int, sample_keys, slack: float = 2.0, tries: int = 8) -> list:
     """Splitters that cut m withheld rows into d ranges of at most ``slack`` m / d rows.
 

@@ -135,6 +135,11 @@ def write_sorted(df: DataFrame, path: str, fmt: str = "parquet") -> None:
     df.write.mode("errorifexists").format(fmt).save(path)
 
 
+def write_bucketed(df: DataFrame, table: str, by: str, buckets: int, order: list[str]) -> None:
+    """A table in hash buckets, sorted within: later joins on ``by`` with an equal bucketing need no exchange."""
+    df.write.bucketBy(buckets, by).sortBy(*order).mode("overwrite").saveAsTable(table)
+
+
 def write_slotted(relation: PositionedRelation, path: str, slots_per_block: int) -> None:
     """A sparse file: each row with the block and slot of its position."""
     block, slot = F.floor(F.col(POS) / slots_per_block).cast("long"), (F.col(POS) % slots_per_block).cast("int")

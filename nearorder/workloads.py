@@ -145,6 +145,13 @@ def _full(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _sorted(sorter.full_sort(relation(spark, sf_dir, G.jitter(97, 50), "o_orderkey", "nkey"), SortKey.of("nkey")), "o_orderkey", "nkey")
 
 
+@register("sort_tungsten", _rank_oracle(*_JITTER))
+def _tungsten(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = relation(spark, sf_dir, G.jitter(97, 50), "o_orderkey", "nkey")
+    q = root(r.count())
+    return _sorted(sorter.near_sort_tungsten(r, SortKey.of("nkey"), 6 * q, 6 * q)[0], "o_orderkey", "nkey")
+
+
 # measures of order
 
 
@@ -227,6 +234,14 @@ def _repaired(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _named(spark, [(measure.violating_rows(PositionedRelation(fixed), SortKey.of("nkey"), ell).count(),)], "left_over long")
 
 
+_ZONES = f"SELECT CAST(floor(pos / 500.0) AS BIGINT) AS block, min(nkey) AS low, max(nkey) AS high, count(*) AS n FROM ({G.jitter(97, 50)}) j GROUP BY 1"
+
+
+@register("zone_map", f"WITH z AS ({_ZONES}) SELECT a.block, a.low, a.high, count(*) - 1 AS overlaps FROM z a JOIN z b ON a.low <= b.high AND b.low <= a.high GROUP BY ALL")
+def _zones(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.zone_map(relation(spark, sf_dir, G.jitter(97, 50), "nkey"), SortKey.of("nkey"), 500).select("block", "low", "high", F.col("overlaps").cast("long").alias("overlaps"))
+
+
 # tests and profiles
 
 CLEAR = {"sorted": ("SELECT o_orderkey AS pos, o_orderkey AS k FROM orders", "ACCEPT"), "jitter_997": (f"SELECT pos, nkey AS k FROM ({G.jitter(997, 50)}) j", "ACCEPT"), "reverse": (f"SELECT pos, o_orderkey AS k FROM ({G.REVERSE}) r", "REJECT"), "three_runs": (f"SELECT pos, o_orderkey AS k FROM ({G.THREE_RUNS}) t", "REJECT"), "lineitem": ("SELECT src_pos AS pos, l_orderkey AS k FROM lineitem_pos", "REJECT")}
@@ -800,3 +815,41 @@ def _dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, schema = _event_batches(spark, sf_dir)
     doubled = reorder.event_stream(spark, path, schema)
     return _drain(reorder.deduplicated(doubled.union(doubled), "ts", ["event_id"], "3650 days")).agg(F.count("*").alias("n"))
+
+
+@register("stream_sliding", "SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) - 86400 * d AS start, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS d) x GROUP BY 1")
+def _sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    return _drain(reorder.windowed_counts(reorder.event_stream(spark, path, schema), "ts", [], "2 days", "1 day", "3650 days"), "complete").select(F.unix_seconds("start").alias("start"), "n")
+
+
+@register("stream_sessions", "SELECT user_id, count(*) AS n FROM (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM (SELECT user_id, ts, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) >= 3600000000 THEN 1 ELSE 0 END AS fresh FROM events) a) b GROUP BY user_id, session")
+def _stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    return _drain(reorder.session_counts(reorder.event_stream(spark, path, schema), "ts", ["user_id"], "1 hour", "3650 days"), "complete").select("user_id", "n")
+
+
+@register("stream_static_join", "SELECT event_type, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")
+def _stream_static(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    joined = reorder.event_stream(spark, path, schema).join(spark.table("customer"), F.col("user_id") == F.col("c_custkey"))
+    return _drain(joined.select("event_id", "event_type")).groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@register("stream_interval_join", "SELECT count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id % 2 = 0 AND b.event_id % 2 = 1 AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def _interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path, schema = _event_batches(spark, sf_dir)
+    left = reorder.event_stream(spark, path, schema).filter("event_id % 2 = 0").select("user_id", "event_id", "ts")
+    right = reorder.event_stream(spark, path, schema).filter("event_id % 2 = 1").select("user_id", F.col("event_id").alias("other"), F.col("ts").alias("other_ts"))
+    joined = reorder.interval_join(left, right, "user_id", "ts", "other_ts", "1 HOUR", "3650 days")
+    return _drain(joined.select("event_id", "other")).agg(F.count("*").alias("n"))
+
+
+@register("stream_order_counter", "SELECT CAST(5 AS BIGINT) AS batches, count(*) AS n FROM events")
+def _order_counter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How disordered each micro-batch is, counted as it arrives."""
+    path, schema = _event_batches(spark, sf_dir)
+    seen: list[tuple[int, int, int]] = []
+    query = reorder.event_stream(spark, path, schema).writeStream.foreachBatch(reorder.order_counter(seen, "ts", "pos")).option("checkpointLocation", temporary(spark, "counter")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return _named(spark, [(len(seen), sum(n for _, n, _ in seen))], "batches long, n long")
