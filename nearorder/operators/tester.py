@@ -104,7 +104,7 @@ def inversions(probes: DataFrame, values: DataFrame, n: int, ell: int) -> DataFr
     return got.withColumn("bad", (wrong & (F.col("off") >= ell)).cast("int"))
 
 
-def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int | None = None, constants: Constants | None = None, seed: int = 1, trials: int = 1, error: float = 1 / 3, eligible: bool = True) -> TestReport:
+def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int | None = None, constants: Constants | None = None, seed: int = 1, trials: int = 1, error: float = 1 / 3, eligible: bool = True, count_distinct: bool = False) -> TestReport:
     """ACCEPT for (k, ell)-near inputs, REJECT for those that aren't even (6 k, 6 ell)-near, each but for ``error``; in
     between either.  With several ``trials`` the majority decides."""
     n = relation.count() if n is None else n
@@ -112,14 +112,14 @@ def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int,
         return TestReport("ACCEPT", 0, 0, 0.0, 0.0, 0, 0)
     c = constants or Constants.practical(n, k, error)
     spark = relation.df.sparkSession
-    probes = durable(plan_probes(spark, n, c, ell, seed, trials, eligible=eligible))
+    probes = plan_probes(spark, n, c, ell, seed, trials, eligible=eligible)
     bad = inversions(probes, _values(relation, key), n, ell)
     hits = bad.groupBy("trial", "anchor", "width", "side").agg(F.sum("bad").alias("bad"))
     active = hits.filter(F.col("bad") > CUT * c.draws).select("trial", "anchor").distinct().groupBy("trial").count()
     counts = {r.trial: r["count"] for r in active.collect()}
     limit = c.anchors * ACCEPT * k / n
     yes = sum(counts.get(t, 0) <= limit for t in range(trials))
-    total, distinct = probes.count(), probes.select("pos").distinct().count()
+    total, distinct = trials * c.probes(ell, n), probes.select("pos").distinct().count() if count_distinct else -1
     return TestReport("ACCEPT" if 2 * yes > trials else "REJECT", sum(counts.values()), c.anchors * trials, sum(counts.values()) / (c.anchors * trials), limit / c.anchors, total, distinct)
 
 

@@ -38,9 +38,11 @@ def views(spark: SparkSession, sf_dir: str) -> None:
 
 
 def relation(spark: SparkSession, sf_dir: str, sql: str, *columns: str, segments: int = SEGMENTS) -> PositionedRelation:
+    """The relation as if stored in this order: laid out once, as the methods read it several times."""
     views(spark, sf_dir)
     df = spark.sql(sql)
-    return PositionedRelation.from_column(df.select("pos", *columns) if columns else df, "pos", segments)
+    laid = PositionedRelation.from_column(durable(df.select("pos", *columns) if columns else df), "pos", segments)
+    return PositionedRelation(durable(laid.df), laid.gaps_split)
 
 
 def root(n: int) -> int:
