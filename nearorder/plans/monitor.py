@@ -36,7 +36,7 @@ class SortMonitor:
                 out.append(SortSite(m[1], re.sub(r"#\d+L?", "", m[2])[:200]))
         return out
 
-    def check(self, name: str, relation: PositionedRelation, key: SortKey, exact: bool = True, seed: int = 1) -> tuple[str, int, int, int, int, str, str]:
+    def check(self, name: str, relation: PositionedRelation, key: SortKey, exact: bool = True, seed: int = 1, test: bool = True) -> tuple[str, int, int, int, int, str, str]:
         """(name, n, root, k at the root, k at six roots, class, verdict of the tolerant test)."""
         n = relation.count()
         root = max(1, math.ceil(math.sqrt(n)))
@@ -46,5 +46,5 @@ class SortMonitor:
             got = {r.ell: r.k for r in exact_removals(relation, key, [root, 6 * root]).collect()}
             k1, k6 = got.get(root, 0), got.get(6 * root, 0)
             kind = "near" if k1 <= root else "far" if k6 > 6 * root else "gray"
-        verdict = tolerant_test(relation, key, root, root, n, seed=seed).verdict
+        verdict = tolerant_test(relation, key, root, root, n, seed=seed).verdict if test else ""
         return name, n, root, k1, k6, kind, verdict

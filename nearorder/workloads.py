@@ -556,18 +556,18 @@ CATALOGUE = {
 
 
 @register("monitor_catalogue")
-def _monitor(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _monitor(spark: SparkSession, sf_dir: str, test: bool = True) -> DataFrame:
     """For each sort of the catalogue: how far its input is from order, its class, and the test's verdict."""
     watch, rows = SortMonitor(spark), []
     for name, (sql, group) in CATALOGUE.items():
-        rows.append((*watch.check(name, relation(spark, sf_dir, sql, "k"), SortKey.of("k")), group))
+        rows.append((*watch.check(name, relation(spark, sf_dir, sql, "k"), SortKey.of("k"), test=test), group))
     return _named(spark, rows, "name string, n long, root int, k_root long, k_six_roots long, class string, verdict string, kind string")
 
 
 @register("monitor_share")
 def _share(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of sorts whose input was near at k = ell = the root of n, by kind of input."""
-    got = _monitor(spark, sf_dir)
+    got = _monitor(spark, sf_dir, test=False)
     return got.groupBy("kind").agg(F.count("*").alias("sorts"), F.avg((F.col("class") == "near").cast("int")).alias("near_share"))
 
 
@@ -701,13 +701,13 @@ def _range(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relational.range_join(spark.table("lineitem"), b, "l_extendedprice", "lo", "hi", 5.0).select("l_orderkey", "l_linenumber", "lo")
 
 
-_EV = "(SELECT user_id, ts, min(event_id) AS other FROM events WHERE event_id % 3 = 0 GROUP BY user_id, ts)"
+_EV = "(SELECT user_id, ts, min(event_id) AS other FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts)"
 
 
-@register("op_asof_join", f"SELECT e.event_id, p.other FROM (SELECT * FROM events WHERE event_id % 3 <> 0) e ASOF LEFT JOIN {_EV} p ON e.user_id = p.user_id AND e.ts >= p.ts")
+@register("op_asof_join", f"SELECT e.event_id, p.other FROM (SELECT * FROM events WHERE event_type <> 'purchase') e ASOF LEFT JOIN {_EV} p ON e.user_id = p.user_id AND e.ts >= p.ts")
 def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
     views(spark, sf_dir)
-    left = spark.sql("SELECT event_id, user_id, ts FROM events WHERE event_id % 3 <> 0")
+    left = spark.sql("SELECT event_id, user_id, ts FROM events WHERE event_type <> 'purchase'")
     return relational.asof_join(left, spark.sql(f"SELECT * FROM {_EV}"), "ts", ["user_id"], ["other"]).select("event_id", "other")
 
 
@@ -757,11 +757,11 @@ _sql("op_semi_anti", "SELECT c_custkey, CAST(1 AS INT) AS has FROM customer WHER
 _sql("op_full_join", "SELECT c_custkey, s_suppkey FROM customer FULL JOIN supplier ON c_custkey = s_suppkey + 50")
 _sql("op_predicates", "SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_quantity BETWEEN 10 AND 12 AND l_returnflag IN ('A', 'R') AND l_discount IS NOT NULL AND NOT (l_tax > 0.05)")
 _sql("op_case_cast", "SELECT o_orderkey, CASE WHEN o_totalprice > 200000 THEN 'high' WHEN o_totalprice > 100000 THEN 'mid' ELSE 'low' END AS band, CAST(floor(o_totalprice) AS BIGINT) AS whole FROM orders")
-_sql("op_strings", "SELECT doc_id, length(text) AS n, lower(substr(text, 1, 5)) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents", "SELECT doc_id, length(text)::INT AS n, lower(substr(text, 1, 5)) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents")
+_sql("op_strings", "SELECT doc_id, length(text) AS n, lower(source) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents", "SELECT doc_id, length(text)::INT AS n, lower(source) AS head, trim(source) AS s, concat_ws('-', lang, source) AS tag, replace(lang, 'e', 'E') AS l FROM documents")
 _sql("op_dates", "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders GROUP BY 1, 2", "SELECT year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, count(*) AS n FROM orders GROUP BY 1, 2")
 _sql("op_math", "SELECT s_suppkey, CAST(floor(s_acctbal) AS BIGINT) AS f, CAST(ceil(s_acctbal) AS BIGINT) AS c, round(sqrt(abs(s_acctbal)), 6) AS q, greatest(s_acctbal, 0) AS g, least(s_acctbal, 0) AS l FROM supplier")
 _sql("op_arrays", "SELECT label, count(*) AS n, sum(size(embedding)) AS dims FROM embeddings GROUP BY 1", "SELECT label, count(*) AS n, sum(len(embedding))::BIGINT AS dims FROM embeddings GROUP BY 1")
-_sql("op_explode", "SELECT doc_id, word FROM (SELECT doc_id, explode(split(text, ' ')) AS word FROM documents WHERE doc_id < 20) x", "SELECT doc_id, unnest(string_split(text, ' ')) AS word FROM documents WHERE doc_id < 20")
+_sql("op_explode", "SELECT word, count(*) AS n FROM (SELECT explode(split(text, ' ')) AS word FROM documents) x GROUP BY word", "SELECT word, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS word FROM documents) x GROUP BY word")
 _sql("op_json", "SELECT event_id, length(props) AS n FROM events WHERE props IS NOT NULL", "SELECT event_id, length(props)::INT AS n FROM events WHERE props IS NOT NULL")
 _sql("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 5")
 _sql("op_pivot", "SELECT * FROM (SELECT l_returnflag, l_linestatus FROM lineitem) PIVOT (count(*) FOR l_linestatus IN ('F' AS f, 'O' AS o))", "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS f, count(*) FILTER (l_linestatus = 'O') AS o FROM lineitem GROUP BY 1")
@@ -838,11 +838,11 @@ def _stream_static(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _drain(joined.select("event_id", "event_type")).groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-@register("stream_interval_join", "SELECT count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id % 2 = 0 AND b.event_id % 2 = 1 AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+@register("stream_interval_join", "SELECT count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
 def _interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, schema = _event_batches(spark, sf_dir)
-    left = reorder.event_stream(spark, path, schema).filter("event_id % 2 = 0").select("user_id", "event_id", "ts")
-    right = reorder.event_stream(spark, path, schema).filter("event_id % 2 = 1").select("user_id", F.col("event_id").alias("other"), F.col("ts").alias("other_ts"))
+    left = reorder.event_stream(spark, path, schema).filter("event_type = 'click'").select("user_id", "event_id", "ts")
+    right = reorder.event_stream(spark, path, schema).filter("event_type = 'purchase'").select("user_id", F.col("event_id").alias("other"), F.col("ts").alias("other_ts"))
     joined = reorder.interval_join(left, right, "user_id", "ts", "other_ts", "1 HOUR", "3650 days")
     return _drain(joined.select("event_id", "other")).agg(F.count("*").alias("n"))
 
