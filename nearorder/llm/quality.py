@@ -34,20 +34,23 @@ def _span(first: int, last: Column) -> Column:
 
 
 def hashed(df: DataFrame, *keep: str) -> DataFrame:
-    """``keep`` and wh: the hashes of the words of text, in order."""
-    return df.select(*keep, F.transform(words(F.col("text")), lambda w: F.xxhash64(w)).alias("wh"))
+    """``keep``, wh: the hashes of the words of text, in order, and pairs: those of neighbours."""
+    return df.select(*keep, F.transform(words(F.col("text")), lambda w: F.xxhash64(w)).alias("wh")).select(*keep, "wh", joined("wh", 1).alias("pairs"))
 
 
-def buckets() -> Column:
-    """Buckets of all words and word pairs of wh."""
-    one = F.transform("wh", lambda h: F.pmod(h, F.lit(BUCKETS)).cast("int"))
-    two = F.transform(_span(1, F.size("wh") - 1), lambda i: F.pmod(F.xxhash64(F.get(F.col("wh"), i - 1), F.get(F.col("wh"), i)), F.lit(BUCKETS)).cast("int"))
-    return F.concat(one, two)
+def joined(column: str, apart: int) -> Column:
+    """Hashes of each element with the one ``apart`` places on."""
+    x = F.col(column)
+    return F.transform(_span(0, F.size(x) - 1 - apart), lambda i: F.xxhash64(F.get(x, i), F.get(x, i + apart)))
+
+
+def bucket(h: Column) -> Column:
+    return F.pmod(h, F.lit(BUCKETS)).cast("int")
 
 
 def bucket_counts(df: DataFrame) -> list[int]:
     """Counts of all n-grams of all rows by bucket: summed map-side, at most BUCKETS rows reach the driver."""
-    got = hashed(df).select(F.explode(buckets()).alias("b")).groupBy("b").count().collect()
+    got = hashed(df).select(F.explode(F.concat("wh", "pairs")).alias("h")).select(bucket(F.col("h")).alias("b")).groupBy("b").count().collect()
     out = [0] * BUCKETS
     for b, n in got:
         out[b] = n
@@ -72,18 +75,18 @@ def repeated_words() -> Column:
 
 
 def base_measures(df: DataFrame, *keep: str) -> DataFrame:
-    """``keep``, wh and the base measures of each text."""
+    """``keep``, wh, pairs and the base measures of each text."""
     text = F.coalesce("text", F.lit(""))
     df = df.select(*keep, text.alias("text"), words(text).alias("ws"), F.filter(F.split(text, "\n"), lambda x: F.length(F.translate(x, SPACE_CHARS, "")) > 0).alias("lines"))
-    df = df.withColumn("wh", F.transform("ws", lambda w: F.xxhash64(w)))
-    window = lambda i: F.xxhash64(*(F.get(F.col("wh"), i + k) for k in range(WINDOW)))
-    df = df.withColumn("win", F.transform(_span(0, F.size("wh") - WINDOW), window))
+    df = df.withColumn("wh", F.transform("ws", lambda w: F.xxhash64(w))).withColumn("pairs", joined("wh", 1))
+    # a window of eight words is two of four, and these are two pairs each
+    df = df.withColumn("fours", joined("pairs", 2)).withColumn("win", joined("fours", 4))
     marked, at, repeats = repeated_words()
     # most texts repeat nothing, which the distinct count shows without a sort
     twice = F.size(F.array_distinct("win")) < F.size("win")
     df = df.withColumn("marked", F.when(twice, marked)).withColumn("at", F.when(twice, at))
     return df.select(
-        *keep, "wh",
+        *keep, "wh", "pairs",
         F.size("ws").cast("long").alias("n_words"),
         F.length(F.translate("text", SPACE_CHARS, "")).cast("long").alias("word_chars"),
         (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
@@ -103,9 +106,9 @@ def quality_rules(docs: DataFrame, labels: DataFrame, threshold: float = THRESHO
     target = bucket_counts(docs.join(bounded(trusted, MAX_BROADCAST_IDS), "doc_id", "left_semi").select("text"))
     ratio = doubles(log_ratios(target, raw))
     df = base_measures(docs.select("doc_id", "text"), "doc_id")
-    out = [c for c in df.columns if c != "wh"]
-    df = df.select(*out, buckets().alias("grams"))
-    score = F.aggregate("grams", F.lit(0.0), lambda a, b: a + F.get(ratio, b)) / F.greatest(F.size("grams"), F.lit(1))
+    out = [c for c in df.columns if c not in ("wh", "pairs")]
+    part = lambda column: F.aggregate(column, F.lit(0.0), lambda a, h: a + F.get(ratio, bucket(h)))
+    score = (part("wh") + part("pairs")) / F.greatest(F.size("wh") + F.size("pairs"), F.lit(1))
     df = df.withColumn("score", F.round(score, 6)).withColumn("base_failed", failed())
     return df.select(*out, "base_failed", "score", (~F.col("base_failed") & (F.col("score") >= threshold)).alias("kept"))
 
