@@ -4,8 +4,11 @@ A page is read once by the standard library's parser.  Its events fill lines: a
 ends.  Elements that are never article text (navigation, forms, scripts, hidden ones, and those whose class, id or role
 says advert, comment, notice and the like) are skipped as a whole.  Each line has a ratio of its text to its tags; links'
 text counts as tags.  The ratios are smoothed with a Gaussian along the page, and split into two clusters (two means
-on a log scale).  Lines of the high cluster are content.  So that no short line of an article is lost, all lines
-of the innermost containers that hold content lines are kept too, unless they consist of links.
+on a log scale).  Lines of the high cluster are content.  So that no short line of an article is lost, a line is kept
+too, unless it consists of links, if its box holds content.  Boxes are the containers.  One holds content if a line of its
+own is content, if it is an article, main or section and any line in it is, or if the box around it holds content (but
+body hands its content to table cells alone, as the page's other parts lie in it, too).  List items, definitions, details
+and table cells of one line are lines of the box around them.
 
 Defined results: a null html is empty; an empty or textless page gives an empty text and 0; unclosed and stray tags are
 closed as browsers do; white space within a line becomes one space; nothing is cut, whatever the length; repeated rows
@@ -15,6 +18,7 @@ each get theirs; other columns are ignored; an empty table gives no rows.
 from __future__ import annotations
 
 import re
+from collections import Counter
 from collections.abc import Iterator
 from html.parser import HTMLParser
 
@@ -28,6 +32,8 @@ from nearorder.llm.common import Query, slices, table
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 CONTAINER = frozenset("article aside body div dd details figure footer form header html li main nav section td".split())
+#: Containers that are no boxes of their own, those that hold content if anything in them does, and the page itself.
+FLOW, WHOLE, PAGE = frozenset("dd details li".split()), frozenset("article main section".split()), frozenset(["", "html", "body"])
 SKIP = frozenset("applet aside audio button canvas datalist dialog embed footer form frame frameset head iframe input map menu nav noembed noframes noscript object option script select style svg template textarea title video".split())
 SELF_CLOSING = {"p": BLOCK, "li": frozenset({"li"}), "dt": frozenset({"dt", "dd"}), "dd": frozenset({"dt", "dd"}), "option": frozenset({"option"}), "tr": frozenset({"tr"}), "td": frozenset({"td", "th", "tr"}), "th": frozenset({"td", "th", "tr"}), "head": frozenset({"body"})}
 MARKS = frozenset(
@@ -53,7 +59,8 @@ class Reader(HTMLParser):
         super().__init__(convert_charrefs=True)
         self.lines = [Line(0)]
         self.open: list[tuple[str, bool, int]] = [("", False, 0)]  # name, skipped, container
-        self.boxes = self.links = 0
+        self.boxes: list[tuple[str, int]] = [("", 0)]  # name, box around it
+        self.links = 0
 
     def _turn(self) -> None:
         box = self.open[-1][2]
@@ -88,9 +95,9 @@ class Reader(HTMLParser):
                 self._turn()
             return
         box = self.open[-1][2]
-        if tag in CONTAINER:
-            self.boxes += 1
-            box = self.boxes
+        if tag in CONTAINER and tag not in FLOW:
+            self.boxes.append((tag, box))
+            box = len(self.boxes) - 1
         # a site's header is skipped, an article's keeps its title
         inside = any(name in ("article", "main") for name, _, _ in self.open)
         self.open.append((tag, skipped or tag in SKIP or (tag == "header" and not inside) or self._marked(tag, attrs), box))
@@ -149,6 +156,30 @@ def threshold(values: np.ndarray) -> float:
     return (low + high) / 2
 
 
+def join_cells(boxes: list[tuple[str, int]], lines: list[Line]) -> None:
+    """Gives the line of a table cell that holds no more than it to the box around."""
+    held = Counter(x.box for x in lines)
+    around = {b for _, b in boxes}
+    for x in lines:
+        if boxes[x.box][0] == "td" and held[x.box] == 1 and x.box not in around:
+            x.box = boxes[x.box][1]
+
+
+def content_boxes(boxes: list[tuple[str, int]], own: set[int]) -> set[int]:
+    """The boxes that hold content, if those in ``own`` have content lines."""
+    out, seen = set(own), {0}
+    for b in own:
+        while b not in seen:
+            seen.add(b)
+            if boxes[b][0] in WHOLE:
+                out.add(b)
+            b = boxes[b][1]
+    for b, (name, up) in enumerate(boxes):  # a box comes after the one around it
+        if up in out and (boxes[up][0] not in PAGE or name == "td"):
+            out.add(b)
+    return out
+
+
 def main_text(html: str | None) -> str:
     reader = Reader()
     reader.feed(html or "")
@@ -160,7 +191,8 @@ def main_text(html: str | None) -> str:
     plain = np.array([max(0, len(t) - x.linked) for x, t in lines], float)
     ratio = np.log1p(smoothed(plain / np.array([max(1, x.tags) for x, _ in lines])))
     content = ratio >= threshold(ratio)
-    boxes = {x.box for (x, _), c in zip(lines, content, strict=True) if c}
+    join_cells(reader.boxes, [x for x, _ in lines])
+    boxes = content_boxes(reader.boxes, {x.box for (x, _), c in zip(lines, content, strict=True) if c})
     kept = [t for (x, t), c, p in zip(lines, content, plain, strict=True) if x.box in boxes and (c or 2 * p >= len(t))]
     return " ".join(kept)
 

@@ -325,6 +325,27 @@ def test_main_text_without_semantic_tags():
     assert text.startswith("Some sentence") and "Tiny." in text and "Imprint" not in text and "One" not in text
 
 
+def test_short_lines_of_an_article_stay():
+    para, items = "<p>" + "A long paragraph of the article goes on with many words. " * 6 + "</p>", [f"Item no {k:03d}." for k in range(14)]
+    short = {
+        "list": "<ul>" + "".join(f"<li>{x}</li>" for x in items) + "</ul>",
+        "list of paragraphs": "<ol>" + "".join(f"<li><p>{x}</p>" for x in items) + "</ol>",
+        "table": "<table>" + "".join(f"<tr><th>{k}</th><td>{x}</td><td>{k}</td></tr>" for k, x in enumerate(items)) + "</table>",
+        "cells of lines": "<table>" + "".join(f"<tr><td><p>{x}</p><p>{k}</p></td></tr>" for k, x in enumerate(items)) + "</table>",
+        "definitions": "<dl>" + "".join(f"<dt>{k}<dd>{x}" for k, x in enumerate(items)) + "</dl>",
+        "section": "<section><div>" + "".join(f"<p>{x}</p>" for x in items) + "</div></section>",
+        "details": "<details><summary>More</summary><div>" + "".join(f"<p>{x}</p>" for x in items) + "</div></details>",
+    }
+    side = "<div>" + "<p>Side.</p>" * 14 + "</div><div>" + "<p><a href=1>Link</a></p>" * 8 + "</div>"
+    for name, part in short.items():
+        for start, end in (("<article>", "</article>"), ("<main><section>", "</section></main>"), ("<div>", "</div>"), ("<article><div>", "</div></article>")):
+            text = html_text.main_text(f"<html><body><nav><a href=1>Menu</a></nav>{side}{start}<h1>Title</h1>{para * 3}{part}{para * 3}{end}</body></html>")
+            assert all(x in text for x in items), (name, start)
+            assert "Side." not in text, (name, start)
+    apart = f"<article><section>{para * 3}</section><section>{short['table']}</section><section>{short['list']}</section></article>"
+    assert all(html_text.main_text(apart).count(x) == 2 for x in items)
+
+
 def test_html_edges(spark):
     rows = [(1, "u", None), (2, None, ""), (None, "u", "<p>one &amp; two"), (3, "u", "no tags at all"), (3, "u", "no tags at all"), (4, "u", "<script>x"), (5, "u", "<p>" + "long " * 50000), (6, "u", "</p></div><b><i>x")]
     pages = spark.createDataFrame([(*r, "t") for r in rows], "page_id long, url string, html string, text string")
