@@ -3,10 +3,13 @@
 A mask picks some positions of a window of words, and skips the others.  Windows of benchmark items and of documents
 whose picked words are equal share a seed hash, even if words at skipped positions were replaced.  Around each shared
 seed, the texts are compared word by word along the seed's diagonal, both ways, to find the stretch with the best score
-(a match +1, a substitution -``PENALTY``).  A document is contaminated by an item if the stretch holds at least ``LEAST``
-matching words, or nearly all of a shorter item, and at least ``SHARE`` of it matches.
+(a match +1, a substitution -``PENALTY``).  A document is contaminated by an item if some stretch of the diagonal around a
+seed holds at least ``LEAST`` matching words, or nearly all of a shorter item, and at least ``SHARE`` of it matches.  The
+best-scoring stretch is reported if it suffices; else the one with the most matches among those with that share.
 
-The masks are fixed.  Together they find any copy with one replaced word in it, and copies with several (see the tests).
+The masks are fixed, with more of them for items under ``FEW`` words.  A stretch that suffices always holds a seed: for up
+to 24 words all placements of the replaced words were counted out, and of a longer one cut into pieces of 12 to 24 words
+some piece has no greater share of replaced words than the whole.
 Benchmark items are a query set of checked size: their seed table is broadcast in blocks of ``BLOCK_CHARS`` characters,
 and each further block costs one more scan, so its size is bounded.  Documents are scanned once a block and never
 shuffled or collected; what leaves a task is one row for each contaminated pair.
@@ -32,6 +35,7 @@ from nearorder.llm.common import Query, slices, table
 
 # The masks (1: the word at this position counts).
 MASKS = ("11111", "1101011", "110010011")
+FEW, FEW_MASKS = 11, ("1111", "10111", "11101", "11011")
 #: The fewest matching words of a stretch, the fewest words of an item that can match at all, the share that matches.
 LEAST, SHORT, SHARE, PENALTY = 13, 5, 0.8, 2
 BLOCK_CHARS = 4 << 20
@@ -94,8 +98,8 @@ def build_seeds(rows: list[tuple[int | None, str | None]]) -> Seeds:
             ids.append(i)
             items.append(np.array([vocabulary.setdefault(w, len(vocabulary) + 1) for w in ws], np.int64))
     hashes, places, there = [], [], []
-    for m in MASKS:
-        own = [seed_hashes(item, m) for item in items]
+    for m in MASKS + FEW_MASKS:
+        own = [seed_hashes(item if m in MASKS or len(item) < FEW else item[:0], m) for item in items]
         h = np.concatenate([*own, np.zeros(0, np.uint64)])
         at = np.array([np.repeat(np.arange(len(own)), list(map(len, own))), np.concatenate([*map(np.arange, map(len, own)), np.zeros(0, np.int64)])], np.int64).T
         order = np.argsort(h, kind="stable")
@@ -114,16 +118,32 @@ def best_stretch(same: np.ndarray, at: int) -> tuple[int, int]:
     return at - int(left.argmax()), at + int(right.argmax()) + 1
 
 
+def widest_stretch(same: np.ndarray, at: int) -> tuple[int, int]:
+    """[a, b) of the stretch with the most matches that contains place ``at``, a match, and has a share of ``SHARE``."""
+    total = np.concatenate([[0], np.cumsum(100 * same - round(100 * SHARE))])
+    matches = np.concatenate([[0], np.cumsum(same)])
+    ahead = np.maximum.accumulate(total[:at:-1])  # the most that total reaches from an end on, last end first
+    skipped = np.searchsorted(ahead, total[: at + 1], "left")
+    ends = len(same) - skipped  # the last end for each start
+    a = int(np.where(ends > at, matches[ends] - matches[: at + 1], 0).argmax())
+    there = a + np.flatnonzero(same[a : ends[a]])
+    return int(there[0]), int(there[-1]) + 1
+
+
 def verify(doc: np.ndarray, item: np.ndarray, p: int, q: int) -> tuple[int, int, int] | None:
     """(first word in doc, length, matching words) of the overlap around doc[p] ~ item[q], if it suffices."""
     back = min(p, q)
     n = back + min(len(doc) - p, len(item) - q)
     same = doc[p - back : p - back + n] == item[q - back : q - back + n]
-    first, last = best_stretch(same, back)
-    hits, length = int(same[first:last].sum()), last - first
-    if hits < min(LEAST, int(np.ceil(SHARE * len(item)))) or hits < SHARE * length:
+    least = min(LEAST, int(np.ceil(SHARE * len(item))))
+    if int(same.sum()) < least:
         return None
-    return p - back + first, length, hits
+    for stretch in (best_stretch, widest_stretch):
+        first, last = stretch(same, back)
+        hits, length = int(same[first:last].sum()), last - first
+        if hits >= least and 100 * hits >= round(100 * SHARE) * length:
+            return p - back + first, length, hits
+    return None
 
 
 def overlaps(texts: list[str | None], seeds: Seeds, words: Words) -> Iterator[tuple[int, int, tuple[int, int, int]]]:
@@ -132,8 +152,10 @@ def overlaps(texts: list[str | None], seeds: Seeds, words: Words) -> Iterator[tu
     gap = np.zeros(max(map(len, MASKS)), np.int64)
     starts = np.cumsum([0, *(len(d) + len(gap) for d in docs)])
     flat = np.concatenate([x for d in docs for x in (d, gap)] or [gap])
-    found = []
-    for mask, hashes, places, there in zip(MASKS, seeds.hashes, seeds.places, seeds.there, strict=True):
+    found = [np.zeros((0, 4), np.int64)]
+    for mask, hashes, places, there in zip(MASKS + FEW_MASKS, seeds.hashes, seeds.places, seeds.there, strict=True):
+        if not len(hashes):
+            continue
         h = seed_hashes(flat, mask)
         at = np.flatnonzero(there[(h >> np.uint64(64 - TABLE_BITS)).astype(np.int64)] & (h != 0))
         lo, hi = np.searchsorted(hashes, h[at], "left"), np.searchsorted(hashes, h[at], "right")

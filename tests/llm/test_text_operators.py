@@ -1,5 +1,6 @@
 """op1, op3, op4, op8, op9, op10 and the pipeline: exact round trips, brute force, held-out accuracy, edge cases."""
 
+import itertools
 import math
 import random
 import re
@@ -103,6 +104,36 @@ def test_decontamination_substitutions():
     assert not list(decontamination.overlaps([" ".join(rnd.choice(words) for _ in range(5000))], seeds, known))
 
 
+@pytest.mark.parametrize("n", [*range(5, 17), 18])
+def test_decontamination_finds_all_copies_of_short_items(n):
+    """Every placement of as many replaced words as the rule allows."""
+    words = [f"w{k}" for k in range(n)]
+    seeds = decontamination.build_seeds([(0, "some other item of the benchmark with many words of its own"), (7, " ".join(words))])
+    known = decontamination.Words(seeds.vocabulary)
+    least = min(decontamination.LEAST, math.ceil(decontamination.SHARE * n))
+    changed = min(n - least, n // 5)
+    places = list(itertools.combinations(range(n), changed))
+    texts = ["x " * 20 + " ".join("other" if k in at else w for k, w in enumerate(words)) + " y" * 20 for at in places]
+    found = {d: got for d, i, got in decontamination.overlaps(texts, seeds, known) if seeds.ids[i] == 7}
+    assert len(found) == len(places)
+    for d, (first, length, hits) in found.items():
+        assert hits >= least and hits >= decontamination.SHARE * length
+        assert hits == sum(a == b for a, b in zip(texts[d].split()[first : first + length], words[first - 20 :], strict=False))
+    cut = words[: least - 1]  # one word too few
+    assert not list(decontamination.overlaps(["x " * 20 + " ".join(cut) + " y" * 20], seeds, known))
+
+
+def test_widest_stretch_against_brute_force():
+    rng = np.random.default_rng(3)
+    for _ in range(400):
+        same = rng.random(rng.integers(1, 40)) < 0.8
+        at = int(rng.integers(len(same)))
+        same[at] = True
+        a, b = decontamination.widest_stretch(same, at)
+        want = max(int(same[i:j].sum()) for i in range(at + 1) for j in range(at + 1, len(same) + 1) if 5 * same[i:j].sum() >= 4 * (j - i))
+        assert same[a:b].sum() == want and 5 * want >= 4 * (b - a)
+
+
 def test_decontamination_against_brute_force(spark, sf):
     docs, bench = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
     norm = lambda t: [w for w in (x.lower().strip(decontamination.EDGE) for x in (t or "").split()) if w]
