@@ -94,8 +94,12 @@ def order_counter(batches: list[tuple[int, int, int]], key: str, pos: str):
     from pyspark.sql import Window
 
     def sink(df: DataFrame, batch: int) -> None:
-        w = Window.partitionBy(F.floor(F.col(pos) / 65536)).orderBy(pos)
-        n, bad = df.withColumn("__bad", (F.lag(key).over(w) > F.col(key)).cast("long")).agg(F.count("*"), F.sum("__bad")).first()
-        batches.append((batch, n, bad or 0))
+        rows = df.withColumn("__block", F.floor(F.col(pos) / 65536))
+        w = Window.partitionBy("__block").orderBy(pos)
+        inner = rows.withColumn("__bad", (F.lag(key).over(w) > F.col(key)).cast("long"))
+        ends = inner.groupBy("__block").agg(F.count("*").alias("n"), F.sum("__bad").alias("bad"), F.min_by(key, pos).alias("first"), F.max_by(key, pos).alias("last"))
+        edge = (F.lag("last").over(Window.orderBy("__block")) > F.col("first")).cast("long")  # a row for each block
+        n, bad = ends.select("n", (F.coalesce("bad", F.lit(0)) + F.coalesce(edge, F.lit(0))).alias("bad")).agg(F.sum("n"), F.sum("bad")).first()
+        batches.append((batch, n or 0, bad or 0))
 
     return sink

@@ -847,11 +847,27 @@ def _interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _drain(joined.select("event_id", "other")).agg(F.count("*").alias("n"))
 
 
-@register("stream_order_counter", "SELECT CAST(5 AS BIGINT) AS batches, count(*) AS n FROM events")
-def _order_counter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """How disordered each micro-batch is, counted as it arrives."""
+def _counted_batches(spark: SparkSession, sf_dir: str) -> list[tuple[int, int, int]]:
     path, schema = _event_batches(spark, sf_dir)
     seen: list[tuple[int, int, int]] = []
     query = reorder.event_stream(spark, path, schema).writeStream.foreachBatch(reorder.order_counter(seen, "ts", "pos")).option("checkpointLocation", temporary(spark, "counter")).trigger(availableNow=True).start()
     query.awaitTermination()
+    return seen
+
+
+@register("stream_order_counter", "SELECT CAST(5 AS BIGINT) AS batches, count(*) AS n FROM events")
+def _order_counter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many micro-batches and rows the counter has seen."""
+    seen = _counted_batches(spark, sf_dir)
     return _named(spark, [(len(seen), sum(n for _, n, _ in seen))], "batches long, n long")
+
+
+_BATCH_DESCENTS = f"""SELECT batch, count(*) AS n, CAST(count(*) FILTER (before > ts) AS BIGINT) AS descents FROM (
+SELECT batch, ts, lag(ts) OVER (PARTITION BY batch ORDER BY pos) AS before FROM (
+SELECT pos, ts, CAST(pos // CAST(ceil(count(*) OVER () / 5.0) AS BIGINT) AS BIGINT) AS batch FROM ({G.LATE_EVENTS}) e) x) y GROUP BY batch"""
+
+
+@register("stream_order_descents", _BATCH_DESCENTS)
+def _order_descents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How disordered each micro-batch is, counted as it arrives."""
+    return _named(spark, _counted_batches(spark, sf_dir), "batch long, n long, descents long")
