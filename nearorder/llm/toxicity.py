@@ -8,9 +8,9 @@ scored without them; the greater margin counts.
 
 Training, on the driver, from a sample of labelled documents of bounded number (``TOXIC_DOCS``, ``CLEAN_DOCS``, in the
 order of a hash): units are compared with landmark units (insults by their document counts, clean words that resemble
-these, common words); the Nystroem map turns the kernel rows into vectors; a linear SVM separates units of clean
-sentences from witnesses of toxic ones (a toxic document is a bag of sentences of which some holds an insult, so
-witnesses and SVM are found in turn).  A document's score is a logistic function of its units' greatest margin and of how
+these, common words); the Nystroem map turns the kernel rows into vectors; a linear SVM separates clean
+words from witnesses of toxic documents (a toxic document is a bag of words of which some is an insult, so
+witnesses and SVM are found in turn).  No sentence is cut, and no unit spans a word border but runs of single letters.  A document's score is a logistic function of its units' greatest margin and of how
 many margins are positive.
 
 As the SVM is linear in the kernel, its value of a unit is a sum over the unit's own subsequences of fixed weights, so
