@@ -207,13 +207,23 @@ def _removals(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@register("removals_by_group", "SELECT g, count(*) AS n FROM (SELECT o_orderkey % 50 AS g FROM orders) x GROUP BY g")
-def _grouped_removals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The grouped aggregate on many small groups; the twin holds its group sizes, tests hold its values."""
+def _group_removals(spark: SparkSession, sf_dir: str) -> DataFrame:
     views(spark, sf_dir)
     df = spark.sql(f"SELECT pos % 50 AS g, pos, nkey FROM ({G.jitter(97, 50)}) j")
     out = df.groupBy("g").agg(measure.min_removals_udaf(3)("pos", "nkey").alias("k"))
-    return out.join(df.groupBy("g").count(), "g").filter("k >= 0").select("g", F.col("count").alias("n"))
+    return out.join(df.groupBy("g").agg(F.count("*").alias("n")), "g").select("g", "n", "k")
+
+
+@register("removals_by_group", "SELECT g, count(*) AS n FROM (SELECT o_orderkey % 50 AS g FROM orders) x GROUP BY g")
+def _grouped_removals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sizes of the groups of removals_by_group_k that have a k; the twin holds them."""
+    return _group_removals(spark, sf_dir).filter("k >= 0").select("g", "n")
+
+
+@register("removals_by_group_k")
+def _grouped_removals_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The grouped aggregate on many small groups: size and fewest removals of each; a test holds the values."""
+    return _group_removals(spark, sf_dir)
 
 
 _DISPLACED = f"SELECT round(avg(abs(rnk - pos)), 6) AS mean_shift, max(abs(rnk - pos)) AS max_shift FROM (SELECT pos, row_number() OVER (ORDER BY nkey, pos) - 1 AS rnk FROM ({G.jitter(97, 50)}) j) x"
