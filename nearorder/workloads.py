@@ -6,6 +6,7 @@ position.
 
 from __future__ import annotations
 
+import gc
 import math
 from collections.abc import Callable
 
@@ -26,6 +27,7 @@ QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SEGMENTS = 4
+CURVE_SEEDS = 30
 #: Prefix of the SQL twins: DuckDB numbers stored rows as Spark does.
 STORED = "WITH lineitem_pos AS (SELECT *, row_number() OVER () - 1 AS src_pos FROM lineitem) "
 
@@ -380,8 +382,12 @@ def _curve(spark: SparkSession, sf_dir: str) -> DataFrame:
         n = r.count()
         q = root(n)
         k = measure.exact_k(r, SortKey.of("nkey"), q)
-        yes = sum(tester.tolerant_test(r, SortKey.of("nkey"), q, q, n, seed=s).verdict == "ACCEPT" for s in range(3))
-        rows.append((mod, k, q, round(k / q, 3), yes / 3))
+        yes = 0
+        for seed in range(CURVE_SEEDS):
+            yes += tester.tolerant_test(r, SortKey.of("nkey"), q, q, n, seed=seed).verdict == "ACCEPT"
+            gc.collect()  # a test's broadcasts go with the objects that name them; else small drivers fill up
+            spark.sparkContext._jvm.System.gc()
+        rows.append((mod, k, q, round(k / q, 3), yes / CURVE_SEEDS))
     return _named(spark, rows, "mod int, exact_k long, k long, ratio double, accepted double")
 
 
