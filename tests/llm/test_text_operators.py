@@ -5,6 +5,7 @@ import math
 import random
 import re
 from collections import Counter, defaultdict
+from html import unescape
 
 import numpy as np
 import pytest
@@ -345,6 +346,85 @@ PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>v
 <footer>&copy; somebody</footer><!-- end --></body></html>"""
 
 
+def article_of(html):
+    """The text of a given page's article, read with patterns: blocks and breaks are white space, other tags nothing."""
+    inner = re.search(r"<article>(.*?)</article>", html, re.S)[1]
+    return " ".join(unescape(re.sub(r"<[^>]+>", "", re.sub(r"</?(p|h1|br)\b[^>]*>", " ", inner))).split())
+
+
+VARIANTS = {
+    "as they are": lambda h: h,
+    "classes stripped": lambda h: re.sub(r' class="[^"]*"', "", h),
+    "classes swapped": lambda h: h.replace("<article>", '<article class="ad">').replace('<div class="ad">', '<div class="content">'),
+    "no telling names": lambda h: re.sub(r"<(/?)(nav|footer|article)\b", r"<\1div", re.sub(r' class="[^"]*"', "", h)),
+}
+
+
+@pytest.fixture(scope="module")
+def given_pages(sf):
+    import duckdb
+
+    return [h for (h,) in duckdb.sql(f"SELECT html FROM '{sf.replace('0.001', '0.01')}/pages.parquet'").fetchall()]
+
+
+@pytest.mark.parametrize("name", VARIANTS)
+def test_given_pages(given_pages, name):
+    right = sum(html_text.main_text(VARIANTS[name](h)) == article_of(h) for h in given_pages)
+    assert right >= (0.93 if name == "no telling names" else 1) * len(given_pages)
+
+
+def test_clusters_select_the_text(given_pages, monkeypatch):
+    """With every line in the high cluster and every region chosen, no page comes out right; without names nearly all do."""
+    with monkeypatch.context() as m:
+        m.setattr(html_text, "FOR", 1.0)
+        m.setattr(html_text, "AGAINST", 1.0)
+        m.setattr(html_text, "LEAST", 0.0)
+        assert sum(html_text.main_text(h) == article_of(h) for h in given_pages) >= 0.9 * len(given_pages)
+    monkeypatch.setattr(html_text, "threshold", lambda values: 0.0)
+    assert sum(html_text.main_text(h) == article_of(h) for h in given_pages) == 0
+
+
+def test_smoothing_and_threshold_against_brute_force():
+    rng = np.random.default_rng(4)
+    for _ in range(200):
+        n = int(rng.integers(1, 30))
+        ratio, box = np.round(rng.random(n) * 100), np.sort(rng.integers(0, 4, n))
+        kernel = lambda d: math.exp(-(d**2) / (2 * html_text.SIGMA**2))
+        near = [[j for j in range(n) if abs(i - j) <= html_text.REACH and box[i] == box[j]] for i in range(n)]
+        want = [sum(kernel(i - j) * ratio[j] for j in js) / sum(kernel(i - j) for j in js) for i, js in enumerate(near)]
+        assert np.allclose(html_text.smoothed(ratio, box), want)
+        v = np.unique(ratio)
+        if len(v) > 1 and v[-1] >= 2 * v[0]:
+            square = lambda x: float(((x - x.mean()) ** 2).sum())
+            best = min(square(ratio[ratio < c]) + square(ratio[ratio >= c]) for c in v[1:])
+            cut = html_text.threshold(ratio)
+            assert square(ratio[ratio < cut]) + square(ratio[ratio >= cut]) == pytest.approx(best)
+        else:
+            assert html_text.threshold(ratio) == v[0]
+
+
+def test_layouts():
+    para = "<p>" + "A long paragraph of the article goes on with many words. " * 5 + "</p>"
+    menu, side = "<ul>" + "".join(f"<li><a href={k}>Menu entry {k}</a></li>" for k in range(9)) + "</ul>", "<div>" + "<p>Teaser text, short.</p><p><a href=1>Read more</a></p>" * 4 + "</div>"
+    comments = "<div class=comments>" + "<p>A reader says that the article is interesting, and goes on about it for a while.</p>" * 3 + "</div>"
+    story = f"<h1>Title</h1>{para * 4}<p>Short end.</p>"
+    want = html_text.main_text(f"<article>{story}</article>")
+    assert want.startswith("Title A long") and want.endswith("Short end.")
+    pages = {
+        "wrapped": f"<body><div><div>{menu}</div><div>{side}<div>{story}</div></div><div>Imprint of the site</div></div></body>",
+        "comments in main": f"<body><main>{story}{comments}<aside>{para}</aside></main></body>",
+        "comments after": f"<body><div>{menu}</div><div>{story}</div>{comments}</body>",
+        "page in a form": f"<body><form><div>{menu}</div><div>{story}</div><div>Imprint of the site</div></form></body>",
+        "notice first": f"<body><div class=cookie-notice>{'We use cookies to make it better. ' * 6}</div><div>{story}</div></body>",
+        "bare body": f"<body>{menu}{story}{side}</body>",
+        "sections": f"<body><div>{menu}</div><div><div><h1>Title</h1>{para}</div><div>{para * 2}</div><div>{para}<p>Short end.</p></div></div><div>Imprint</div></body>",
+    }
+    for name, page in pages.items():
+        assert html_text.main_text(page) == want, name
+    # nothing but evidence against it, and little of it
+    assert html_text.main_text(f"<body><nav>{menu}</nav><div class=ad>Buy this now.</div><article></article><footer>&copy; Site</footer></body>") == ""
+
+
 def test_main_text():
     want = "A & B First paragraph with bold <text> and a link. More of it here in the same paragraph. Short. Item one of a list in the article Item two of it Last paragraph, again long enough to be content."
     assert html_text.main_text(PAGE) == want
