@@ -1,8 +1,11 @@
 """Streams: putting late events back in order, and the usual windowed operators around it.
 
 ``stream_reorder`` is the sorter's window on a stream: for each group it holds up to ``window`` rows in state and lets the
-smallest out; a row below what was let out before goes to the same output, marked late (the stream's set of late rows).
-When the watermark has passed a group's rows, all that it still holds is let out.
+smallest out, and rows older than the group's newest by the delay; a row below what was let out before goes to the same
+output, marked late (the stream's set of late rows).  No row is dropped: Spark's watermark, which would drop old rows
+before the window sees them, isn't used.  A stream that ends, or a group that gets no more rows, leaves its newest rows in
+the state: ``held_rows`` reads them from the checkpoint, numbered on, so that the stream's output and these are all rows,
+each once.
 """
 
 from __future__ import annotations
@@ -11,56 +14,82 @@ import io
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 
-def stream_reorder(stream: DataFrame, by: list[str], order: list[str], event_time: str, window: int, delay: str) -> DataFrame:
-    """``stream`` with ``seq`` (place in its group's output) and ``late``.  Rows are ordered by ``order``."""
-    fields = stream.schema.fields
-    out = T.StructType([*fields, T.StructField("seq", T.LongType()), T.StructField("late", T.BooleanType())])
-    state_type = T.StructType([T.StructField("held", T.BinaryType()), T.StructField("last", T.BinaryType()), T.StructField("seq", T.LongType())])
-    names = [f.name for f in fields]
+STATE = T.StructType([T.StructField("held", T.BinaryType()), T.StructField("last", T.BinaryType()), T.StructField("seq", T.LongType())])
+
+
+def _pack(df: pd.DataFrame) -> bytes | None:
+    if not len(df):
+        return None
+    buffer = io.BytesIO()
+    df.to_parquet(buffer, index=False)
+    return buffer.getvalue()
+
+
+def _unpack(raw: bytes | None, names: list[str]) -> pd.DataFrame:
+    return pd.read_parquet(io.BytesIO(raw)) if raw else pd.DataFrame(columns=names)
+
+
+def _below(rows: pd.DataFrame, mark: pd.DataFrame, order: list[str]) -> pd.Series:
+    """Which rows come before the first row of ``mark``; nulls come last, as in sort_values."""
+    out, equal = pd.Series(False, rows.index), pd.Series(True, rows.index)
+    for c in order:
+        m = mark[c].iloc[0]
+        out |= equal & (rows[c].notna() if pd.isna(m) else (rows[c] < m).fillna(False))
+        equal &= rows[c].isna() if pd.isna(m) else (rows[c] == m).fillna(False)
+    return out
+
+
+def _numbered(rows: pd.DataFrame, seq: int, names: list[str]) -> pd.DataFrame:
+    return rows.assign(seq=range(seq, seq + len(rows)), late=False)[[*names, "seq", "late"]]
 
-    def pack(df: pd.DataFrame) -> bytes:
-        buffer = io.BytesIO()
-        df.to_parquet(buffer, index=False)
-        return buffer.getvalue()
 
-    def unpack(raw: bytes | None) -> pd.DataFrame:
-        return pd.read_parquet(io.BytesIO(raw)) if raw else pd.DataFrame(columns=names)
+def _reordered(schema: T.StructType) -> T.StructType:
+    return T.StructType([*schema.fields, T.StructField("seq", T.LongType()), T.StructField("late", T.BooleanType())])
+
+
+def stream_reorder(stream: DataFrame, by: list[str], order: list[str], event_time: str, window: int, delay: str) -> DataFrame:
+    """``stream`` with ``seq`` (place in its group's output; -1 if late) and ``late``.  Rows are ordered by ``order``."""
+    names, wait = stream.columns, pd.Timedelta(delay)
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         held_raw, last_raw, seq = state.get if state.exists else (None, None, 0)
-        held, last = unpack(held_raw), unpack(last_raw)
-        if state.hasTimedOut:
-            rows = held.sort_values(order, kind="stable")
-            state.remove()
-            if len(rows):
-                yield rows.assign(seq=range(seq, seq + len(rows)), late=False)[[*names, "seq", "late"]]
-            return
-        got = pd.concat([b for b in batches], ignore_index=True)
-        if len(last):
-            mark = tuple(last.iloc[0][order])
-            is_late = got[order].apply(lambda r: tuple(r) < mark, axis=1)
+        held = _unpack(held_raw, names)
+        got = pd.concat(list(batches), ignore_index=True)
+        if last_raw:
+            is_late = _below(got, _unpack(last_raw, names), order)
             late, got = got[is_late], got[~is_late]
             if len(late):
                 yield late.assign(seq=-1, late=True)[[*names, "seq", "late"]]
         pool = (pd.concat([held, got], ignore_index=True) if len(held) else got).sort_values(order, kind="stable")
-        cut = max(0, len(pool) - window)
+        times = pd.to_datetime(pool[event_time])
+        young = (times > times.max() - wait).to_numpy()
+        cut = max(0, len(pool) - window, int(young.argmax()) if young.any() else 0)
         ready, held = pool.iloc[:cut], pool.iloc[cut:]
         if len(ready):
-            yield ready.assign(seq=range(seq, seq + len(ready)), late=False)[[*names, "seq", "late"]]
-            last = ready.iloc[-1:]
-        state.update((pack(held), pack(last) if len(last) else None, seq + len(ready)))
-        if len(held):
-            latest = int(pd.to_datetime(held[event_time]).max().timestamp() * 1000) + 1
-            state.setTimeoutTimestamp(max(latest, state.getCurrentWatermarkMs() + 1))
-
-    marked = stream.withWatermark(event_time, delay)
-    return marked.groupBy(*by).applyInPandasWithState(step, out, state_type, "append", GroupStateTimeout.EventTimeTimeout)
+            yield _numbered(ready, seq, names)
+        state.update((_pack(held), _pack(ready.iloc[-1:]) or last_raw, seq + len(ready)))
+
+    return stream.groupBy(*by).applyInPandasWithState(step, _reordered(stream.schema), STATE, "append", GroupStateTimeout.NoTimeout)
+
+
+def held_rows(spark: SparkSession, checkpoint: str, schema: T.StructType, order: list[str]) -> DataFrame:
+    """What a ``stream_reorder`` that has ended (or stopped) still holds, in the same columns as its output."""
+    names = schema.names
+
+    def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            for raw, seq in zip(b["held"], b["seq"], strict=True):
+                if raw:
+                    yield _numbered(_unpack(bytes(raw), names).sort_values(order, kind="stable"), int(seq), names)
+
+    state = spark.read.format("statestore").load(checkpoint).select("value.groupState.*").select("held", "seq")
+    return state.mapInPandas(rows, _reordered(schema))
 
 
 def event_stream(spark, path: str, schema: T.StructType, files_per_batch: int = 1) -> DataFrame:

@@ -798,10 +798,10 @@ def _event_batches(spark: SparkSession, sf_dir: str, files: int = 5) -> tuple[st
     return path, df.schema
 
 
-def _drain(stream: DataFrame, mode: str = "append") -> DataFrame:
+def _drain(stream: DataFrame, mode: str = "append", folder: str | None = None) -> DataFrame:
     """All that a stream gives on the files that are there."""
     spark = stream.sparkSession
-    folder = temporary(spark, "stream")
+    folder = folder or temporary(spark, "stream")
     if mode == "append":
         query = stream.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     else:
@@ -813,13 +813,33 @@ def _drain(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{folder}/out")
 
 
-@register("stream_reorder", "SELECT event_type, CAST(0 AS BIGINT) AS descents FROM events GROUP BY 1")
+def _reordered(spark: SparkSession, sf_dir: str, window: int) -> DataFrame:
+    """The stream's output and what it held at its end.  The delay is endless, so that only the window lets rows out."""
+    (path, schema), folder = _event_batches(spark, sf_dir), temporary(spark, "reorder")
+    order = ["ts", "event_id"]
+    out = _drain(reorder.stream_reorder(reorder.event_stream(spark, path, schema), ["event_type"], order, "ts", window, "3650 days"), folder=folder)
+    return out.unionByName(reorder.held_rows(spark, f"{folder}/state", schema, order)).select("event_type", "event_id", "seq", "late")
+
+
+def _reorder_sql(window: int, files: int = 5) -> str:
+    """What the window lets out after each file, file by file: all but the greatest ``window`` rows of those that weren't late."""
+    parts = [f"e AS (SELECT event_type, event_id, ts, pos // CAST(ceil(count(*) OVER () / {files}.0) AS BIGINT) AS batch FROM ({G.LATE_EVENTS}) x)", "mark0 AS (SELECT DISTINCT event_type, NULL::TIMESTAMP AS ts, NULL::BIGINT AS event_id FROM e)", "kept0 AS (SELECT * FROM e WHERE FALSE)"]
+    for k in range(files):
+        parts.append(f"kept{k + 1} AS (SELECT * FROM kept{k} UNION ALL SELECT e.* FROM e JOIN mark{k} m USING (event_type) WHERE batch = {k} AND (m.ts IS NULL OR (e.ts, e.event_id) >= (m.ts, m.event_id)))")
+        parts.append(f"mark{k + 1} AS (SELECT t.event_type, m.ts, m.event_id FROM mark0 t LEFT JOIN (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY ts DESC, event_id DESC) AS back FROM kept{k + 1}) m ON t.event_type = m.event_type AND back = {window + 1})")
+    return f"WITH {', '.join(parts)} SELECT event_type, event_id, CASE WHEN k.event_id IS NULL THEN -1 ELSE k.seq END AS seq, k.event_id IS NULL AS late FROM e LEFT JOIN (SELECT event_type, event_id, row_number() OVER (PARTITION BY event_type ORDER BY ts, event_id) - 1 AS seq FROM kept{files}) k USING (event_type, event_id)"
+
+
+@register("stream_reorder", "SELECT event_type, event_id, row_number() OVER (PARTITION BY event_type ORDER BY ts, event_id) - 1 AS seq, FALSE AS late FROM events")
 def _stream_reorder(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """In each type's output, rows that aren't late never go back in time."""
-    path, schema = _event_batches(spark, sf_dir)
-    out = _drain(reorder.stream_reorder(reorder.event_stream(spark, path, schema), ["event_type"], ["ts", "event_id"], "ts", 100, "1 hour"))
-    w = Window.partitionBy("event_type").orderBy("seq")
-    return out.filter("not late").withColumn("bad", (F.lag("ts").over(w) > F.col("ts")).cast("long")).groupBy("event_type").agg(F.coalesce(F.sum("bad"), F.lit(0)).alias("descents"))
+    """With a window as large as the disorder every event comes out in order, none late."""
+    return _reordered(spark, sf_dir, 2000)
+
+
+@register("stream_reorder_late", _reorder_sql(100))
+def _stream_reorder_late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """With a smaller window some events are late; every event comes out once, the others in order."""
+    return _reordered(spark, sf_dir, 100)
 
 
 @register("stream_tumbling", "SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
