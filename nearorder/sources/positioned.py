@@ -20,11 +20,14 @@ POS = "__pos"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """Where intermediate data goes: the folder named by ``spark.checkpoint.dir``, which all executors share."""
-    context = spark.sparkContext
+    """Where intermediate data goes: the folder named by ``spark.checkpoint.dir``, which all executors share.  Only where
+    driver and executors are one process may it be unset; then it's a temporary one."""
+    context, named = spark.sparkContext, spark.conf.get("spark.checkpoint.dir", None)
     if not context.getCheckpointDir():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
-    return spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
+        if not named and not context.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir isn't set: a cluster needs a folder that driver and executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
+    return named or context.getCheckpointDir()
 
 
 def durable(df: DataFrame) -> DataFrame:
