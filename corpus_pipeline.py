@@ -5,6 +5,13 @@
 3. benchmark decontamination: documents that overlap a benchmark item go.
 4. secret scans: found secrets are replaced in the text; n_chars follows.
 5. SentencePiece: the texts' ids, and whether decoding gives the text back.
+
+A stage's folder is removed once the next one has been written; the last one, which the result reads, stays.
+
+Defined results: a document with a null or empty text is judged by its lack of words, linked with the others of its kind
+in stage 2, and has null or no ids if it's kept; repeated rows count once after stage 2; rows with a null doc_id go
+through like others; an empty table gives an empty result with the same columns; other columns of ``documents`` are kept
+up to stage 4, whatever their names.
 """
 
 from __future__ import annotations
@@ -53,9 +60,17 @@ STAGES: list[tuple[str, Stage]] = [
 ORACLE_SQL = None  # tested stage by stage against brute force
 
 
+def _remove(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs, folder = table(spark, sf_dir, "documents"), os.path.join(shared_folder(spark), f"pipeline-{uuid.uuid4().hex}")
+    docs, folder, before = table(spark, sf_dir, "documents"), os.path.join(shared_folder(spark), f"pipeline-{uuid.uuid4().hex}"), None
     for name, stage in STAGES:
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
         docs = spark.read.parquet(f"{folder}/{name}")
+        if before:
+            _remove(spark, before)
+        before = f"{folder}/{name}"
     return docs
