@@ -33,6 +33,8 @@ MARK = "▁"
 UNIT = re.compile(r"\n| *[^ \n]+| +")
 ALPHA, SHIFT, SEED = 1.0, 2.7, 1
 MAX_NODES = 1_000_000
+#: Shares are whole multiples of 1 / PARTS.
+PARTS = 1 << 36
 #: Bytes of text that are encoded at once.
 SLICE = 384 << 10
 
@@ -163,8 +165,10 @@ class Lattice:
         src, dst, code, value = src[order], dst[order], code[order], value[order]
         heads = np.flatnonzero(np.r_[True, dst[1:] != dst[:-1]])
         runs = np.diff(np.r_[heads, len(dst)])
-        sums = np.cumsum(value)
-        share = sums - np.repeat(sums[heads] - value[heads], runs)
+        # in whole parts, so that a unit's running sums don't depend on the units before it
+        parts = np.rint(value * PARTS).astype(np.int64)
+        sums = np.cumsum(parts)
+        share = (sums - np.repeat(sums[heads] - parts[heads], runs)) / PARTS
         share[np.r_[heads[1:], len(dst)] - 1] = 1.0
         a, n = self.arcs, len(dst)
         for name in ("share", "code", "back"):
