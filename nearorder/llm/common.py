@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -11,6 +10,8 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearorder.sources.positioned import durable, shared_folder  # noqa: F401
+
 #: The white space of all word definitions here: space and U+0009 to U+000D.
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 SPACE_RUN = r"[\x20\x09-\x0D]+"
@@ -27,20 +28,6 @@ def words(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), SPACE_RUN), lambda w: w != "")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share, named by ``spark.checkpoint.dir``; else (tests) one of its own."""
-    context = spark.sparkContext
-    if not context.getCheckpointDir():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
-    return spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
-
-
-def durable(df: DataFrame) -> DataFrame:
-    """``df`` cut off from its lineage, written to the folder that all executors share."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
-
-
 def bounded(df: DataFrame, max_rows: int) -> DataFrame:
     """``df`` with a broadcast hint if a count proves that it has ``max_rows`` rows at most; else unhinted."""
     return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df

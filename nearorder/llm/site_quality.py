@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nearorder.llm.common import Query, bounded, slices, table
+from nearorder.llm.common import Query, bounded, durable, slices, table
 
 TRAIN_ROWS = 20_000
 UNIT = 1_000_000
@@ -122,8 +122,8 @@ def _strength(mean: float, sites: int, rows: int, squares: float) -> float:
 
 
 def site_sums(scored: DataFrame) -> tuple[DataFrame, dict[str, float]]:
-    """(host, path, sums and counts of both) and the global mean and prior strengths."""
-    paths = scored.groupBy("host", "path").agg(F.sum("p").alias("path_p"), F.count("*").alias("path_n"))
+    """(host, path, sums and counts of both) and the global mean and prior strengths.  ``scored`` is read once."""
+    paths = durable(scored.groupBy("host", "path").agg(F.sum("p").alias("path_p"), F.count("*").alias("path_n")))
     hosts = paths.groupBy("host").agg(F.sum("path_p").alias("host_p"), F.sum("path_n").alias("host_n"))
     sites = paths.join(hosts, "host")
     # a few sums over all sites are all that the driver needs
@@ -136,14 +136,23 @@ def site_sums(scored: DataFrame) -> tuple[DataFrame, dict[str, float]]:
     return sites, {"mean": mean, "k_host": round(_strength(mean, a.k, a.n, a.pp - a.n * mean**2), 4), "k_path": round(_strength(mean, b.k - a.k + 1, a.n, b.s), 4)}
 
 
-def judge(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """All columns of ``docs``, with __document, __host, __path, __score (probabilities) and __kept."""
+def judge(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD, texts: bool = True) -> DataFrame:
+    """All columns of ``docs``, with __document, __host, __path, __score (probabilities) and __kept.
+
+    Texts are measured twice, for the sites and for the verdicts; without ``texts`` (the text column then is left out)
+    once, as the probabilities are kept instead."""
     weights = fit(docs.select("doc_id", "text"), labels)
     if weights is None:
+        docs = docs if texts else docs.drop("text")
         return docs.select("*", *(F.lit(None).cast("double").alias(c) for c in ("__document", "__host", "__path", "__score")), F.lit(True).alias("__kept"))
     site = [F.coalesce("source", F.lit("")).alias("host"), F.coalesce("lang", F.lit("")).alias("path")]
-    sites, g = site_sums(with_probability(docs.select("text", *site), weights).select("host", "path", F.col("__p").alias("p")))
-    df = with_probability(docs, weights)
+    if texts:
+        df = with_probability(docs, weights)
+        scored = with_probability(docs.select("text", "source", "lang"), weights)
+    else:
+        df = scored = durable(with_probability(docs, weights).drop("text"))
+        docs = docs.drop("text")
+    sites, g = site_sums(scored.select(*site, F.col("__p").alias("p")))
     sites = sites.select(F.col("host").alias("__h"), F.col("path").alias("__q"), *(F.col(c).alias(f"__{c}") for c in ("path_p", "path_n", "host_p", "host_n")))
     df = df.join(bounded(sites, MAX_SITES), (F.coalesce("source", F.lit("")) == F.col("__h")) & (F.coalesce("lang", F.lit("")) == F.col("__q")))
     p = F.col("__p") / UNIT
@@ -162,7 +171,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD)
 
 def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang", "source")
-    out = judge(docs, table(spark, sf_dir, "labels", "doc_id", "quality"))
+    out = judge(docs, table(spark, sf_dir, "labels", "doc_id", "quality"), texts=False)
     return out.select("doc_id", F.round("__document", 6).alias("document_posterior"), F.round("__host", 6).alias("host_posterior"), F.round("__path", 6).alias("path_posterior"), F.round("__score", 6).alias("score"), F.col("__kept").alias("kept"))
 
 

@@ -76,6 +76,23 @@ def test_draws_follow_the_lattice(model):
         assert all(abs(seen[p] / n - w / total) < 0.012 for p, w in weights.items())
 
 
+def test_shares_depend_on_the_unit_alone(model):
+    units = [" word", " these", "thing", " to", " reproducible", "ßx", "a" * 40]
+    together, alone = segmentation.Lattice(model), {}
+    together.numbers([f" {a}{b}" for a in "abcdefgh" for b in units] + units)
+    for u in units:
+        single = segmentation.Lattice(model)
+        single.numbers([u])
+        at = together.base[together.number[u]]
+        first = together.first[at + 1 : at + 1 + len(u)]
+        n = len(single.share[: single.arcs])
+        begin = int(first.min())
+        alone[u] = single.share[:n].tolist()
+        # arcs of a unit are neighbours in either lattice
+        assert together.share[begin : begin + n].tolist() == alone[u]
+        assert together.code[begin : begin + n].tolist() == single.code[:n].tolist()
+
+
 def test_best_ids_are_those_of_the_model(model):
     """Our pieces are the model's: decoding by the library gives the same text."""
     import sentencepiece
@@ -270,6 +287,42 @@ def test_site_posteriors_against_brute_force(spark):
     assert got["a", "x"] == (1_700_000, 2, 1_800_000, 3) and got["c", "z"] == (990_000, 1, 990_000, 1)
 
 
+def test_sites_decide_doubtful_documents(spark, sf):
+    """Texts between good and bad: the same text is kept on a good site, and rejected on a bad one; clear ones aren't moved."""
+    sf = sf.replace("0.001", "0.01")
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    known = docs.join(labels, "doc_id").select("doc_id", "text", "quality").orderBy("doc_id").collect()
+    weights = site_quality.fit(docs, labels)
+    p = lambda t: 1 / (1 + math.exp(-float(site_quality.spread(np.array(site_quality.measures(t))) @ np.array(weights))))
+    doubtful = []
+    for good in (r.text for r in known if r.quality == 1 and 30 < len(r.text.split()) < 200):
+        ws = good.split()
+        for share in range(1, 60):
+            text = " ".join(w + "###" if k * 60 % len(ws) < share * len(ws) // 60 else w for k, w in enumerate(ws))
+            if 0.4 < p(text) < 0.6:
+                doubtful.append(text)
+                break
+        if len(doubtful) == 12:
+            break
+    assert len(doubtful) >= 6
+    good, bad = ([r.text for r in known if r.quality == q][:60] for q in (1, 0))
+    rows = []
+    for host, texts in (("fine.example", good), ("junk.example", bad)):
+        for lang in ("en", "de"):
+            rows += [(10**6 + len(rows) + k, t, lang, host, "clear") for k, t in enumerate(texts)]
+            rows += [(2 * 10**6 + len(rows) + k, t, lang, host, "doubtful") for k, t in enumerate(doubtful)]
+    planted = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, kind string")
+    # the classifier is fitted on the given documents; none of the planted ones has a label
+    both = planted.unionByName(docs.select("doc_id", "text", "lang", F.lit("mixed.example").alias("source"), F.lit("given").alias("kind")))
+    got = site_quality.judge(both, labels).filter("kind <> 'given'").collect()
+    kept = lambda host, kind: [r["__kept"] for r in got if r.source == host and r.kind == kind]
+    assert np.mean(kept("fine.example", "doubtful")) >= 0.95 and np.mean(kept("junk.example", "doubtful")) <= 0.05
+    assert np.mean(kept("fine.example", "clear")) >= 0.95 and np.mean(kept("junk.example", "clear")) <= 0.05
+    assert any((r["__document"] >= 0.5) != r["__kept"] for r in got if r.kind == "doubtful")
+    small = site_quality.judge(both, labels, texts=False)
+    assert "text" not in small.columns and Counter((r.doc_id, r["__kept"], round(r["__score"], 9)) for r in small.filter("kind <> 'given'").collect()) == Counter((r.doc_id, r["__kept"], round(r["__score"], 9)) for r in got)
+
+
 def test_site_quality_edges(spark, sf):
     docs = spark.createDataFrame([(i, t, None if k % 2 else "en", None if k % 3 else "s", "z") for k, (i, t) in enumerate(ODD)], "doc_id long, text string, lang string, source string, host string")
     labels = spark.read.parquet(f"{sf}/labels.parquet")
