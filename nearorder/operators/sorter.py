@@ -10,7 +10,9 @@ The withheld rows are fetched with their payload, put in order, and dealt to the
 Pass two reads whole rows, leaves out the withheld ones, replays the window and interleaves the segment's slice.  The
 result is lazy and in order within partitions; ``__rank`` is the global place.
 
-Withheld rows are broadcast up to ``MAX_WITHHELD``; beyond it, or if a window fails, the fall-back is Spark's full sort.
+Withheld rows up to ``MAX_WITHHELD`` and ``MAX_WITHHELD_BYTES`` are ordered on the driver and broadcast.  Beyond it they are
+exchanged (exchange.py): random splitters cut them into ranges, a task orders each, and segments read their slices from
+the shared folder.  If a window fails, the fall-back is Spark's full sort.
 """
 
 from __future__ import annotations
@@ -203,8 +205,8 @@ def _plain(code):
 def _cuts(lines: DataFrame, cored: list[int], ends: dict, withhold: str) -> tuple[list[tuple], DataFrame]:
     """The cut after each cored segment but the last, and the positions to withhold."""
     spark = lines.sparkSession
-    late = lines.filter("kind = 'late'").select("pos")
-    bare = lines.filter(F.col("kind").isin("head", "tail")).filter(~F.col("seg").isin(cored)).select("pos") if len(ends["first"]) else lines.filter("kind = 'head' or kind = 'tail'").select("pos")
+    late = lines.filter("kind = 'late'").select("pos", "code")
+    bare = lines.filter(F.col("kind").isin("head", "tail")).join(F.broadcast(spark.createDataFrame([(c,) for c in cored], "seg long")), "seg", "left_anti").select("pos", "code")
     if not cored:  # a file too short for any core: the first segment takes all that is withheld
         return [], late.unionAll(bare)
     code_type = lines.schema["code"].dataType.simpleString()
@@ -214,7 +216,7 @@ def _cuts(lines: DataFrame, cored: list[int], ends: dict, withhold: str) -> tupl
     me, hi, lo = (F.struct(F.col(c).alias("code"), F.col(p).alias("pos")) for c, p in (("code", "pos"), ("hi_code", "hi_pos"), ("lo_code", "lo_pos")))
     edge = edge.select("border", "kind", me.alias("me"), hi.alias("hi"), lo.alias("lo"))
     if withhold == "edges":
-        return [ends["last"][s] for s in cored[:-1]], late.unionAll(bare).unionAll(edge.select("me.pos"))
+        return [ends["last"][s] for s in cored[:-1]], late.unionAll(bare).unionAll(edge.select("me.pos", "me.code"))
     edge = durable(edge)
     # cost of a cut: first rows of the right segment up to it, and last rows of the left one over it
     up_to = Window.partitionBy("border").orderBy("me")
@@ -225,7 +227,7 @@ def _cuts(lines: DataFrame, cored: list[int], ends: dict, withhold: str) -> tupl
     chosen = border.join(best, "border", "left").select("border", F.coalesce("cut", hi).alias("cut"))
     wrong = edge.join(F.broadcast(chosen), "border").filter(((F.col("kind") == "tail") & (F.col("me") > F.col("cut"))) | ((F.col("kind") == "head") & (F.col("me") <= F.col("cut"))))
     cuts = [(_plain(r.cut.code), r.cut.pos) for r in chosen.orderBy("border").collect()]
-    return cuts, late.unionAll(bare).unionAll(wrong.select("me.pos")).distinct()
+    return cuts, late.unionAll(bare).unionAll(wrong.select("me.pos", "me.code"))
 
 
 def _not_in(values: np.ndarray, sorted_skip: np.ndarray) -> np.ndarray:
@@ -245,29 +247,51 @@ class _Slice:
     base: dict[int, int]
     skip: np.ndarray
 
+    def of(self, seg: int) -> _Slice:
+        return self
 
-def near_sort(relation: PositionedRelation, key: SortKey, k: int, ell: int, on_fail: str = "spark", withhold: str = "overlap", strict: bool = True, rank: bool = True) -> tuple[DataFrame, SortReport]:
-    """(rows in order, report).  The DataFrame is ordered within partitions and by ``__rank`` over all."""
+
+def near_sort(relation: PositionedRelation, key: SortKey, k: int, ell: int, on_fail: str = "spark", withhold: str = "overlap", strict: bool = True, exchange: str = "auto", capacity: str = "total") -> tuple[DataFrame, SortReport]:
+    """(rows in order, report).  The DataFrame is ordered within partitions and by ``__rank`` over all.
+
+    ``exchange``: 'auto' broadcasts the withheld rows if they are few, 'files' never does.  ``capacity``: k and ell bound
+    the whole input's disorder ('total'), or are meant for the whole but spread evenly, so that each segment gets its share
+    of k ('per_segment'); the checks find out if that was wrong.
+    """
     try:
+        if capacity == "per_segment":
+            k = max(1, -(-k // max(1, relation.df.rdd.getNumPartitions())))
         plan = plan_near_sort(relation, key, k, ell, withhold, strict)
-        rows = _withheld_rows(relation, plan)
     except NearSortFailed as e:
         if on_fail == "raise":
             raise
         return full_sort(relation, key), SortReport(engine="spark", failed_at=e.position, late=e.late)
-    return _second_pass(relation, key, k, ell, plan, rows), plan.report
+    rows = withheld_rows(relation, plan)
+    if exchange == "auto" and small(rows, plan):
+        slices = _dealt(key, plan, rows.toArrow() if rows is not None else None)
+    else:
+        from nearorder.operators.exchange import exchanged
+
+        slices = exchanged(relation, key, plan, rows)
+    return _second_pass(relation, key, k, ell, slices), plan.report
 
 
-def _withheld_rows(relation: PositionedRelation, plan: Plan) -> pa.Table | None:
-    """The withheld rows with their payload, if both their number and their size allow a broadcast."""
-    if plan.report.withheld > MAX_WITHHELD:
-        raise NearSortFailed(0, plan.report.withheld)
+def withheld_rows(relation: PositionedRelation, plan: Plan) -> DataFrame | None:
+    """The withheld rows with their payload; of a stored relation only the row groups that hold some are read."""
     if not plan.report.withheld:
         return None
-    rows = durable(relation.df.join(F.broadcast(plan.withheld.withColumnRenamed("pos", POS)), POS, "left_semi").select(*relation.df.columns))
-    if (rows.agg(F.sum(F.length(F.to_json(F.struct(*rows.columns))))).first()[0] or 0) > MAX_WITHHELD_BYTES:
-        raise NearSortFailed(0, plan.report.withheld)
-    return rows.toArrow()
+    if relation.layout is not None:
+        return durable(relation.layout.fetch(relation.df.sparkSession, plan.withheld, relation.df.columns)[0].select(*relation.df.columns))
+    places = plan.withheld.select(F.col("pos").alias(POS))
+    places = F.broadcast(places) if plan.report.withheld <= MAX_WITHHELD else places
+    return durable(relation.df.join(places, POS, "left_semi").select(*relation.df.columns))
+
+
+def small(rows: DataFrame | None, plan: Plan) -> bool:
+    """Whether withheld rows may be broadcast, by their number and by their size."""
+    if rows is None:
+        return True
+    return plan.report.withheld <= MAX_WITHHELD and (rows.agg(F.sum(F.length(F.to_json(F.struct(*rows.columns))))).first()[0] or 0) <= MAX_WITHHELD_BYTES
 
 
 def full_sort(relation: PositionedRelation, key: SortKey) -> DataFrame:
@@ -301,38 +325,51 @@ def _upper(code: np.ndarray, pos: np.ndarray, cut: tuple) -> int:
     return low
 
 
-def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, plan: Plan, rows: pa.Table | None) -> DataFrame:
-    df, gaps, spark = relation.df, relation.gaps_split, relation.df.sparkSession
+def order_of(code: np.ndarray, pos: np.ndarray) -> np.ndarray:
+    """The order by code, then position."""
+    by_pos = np.argsort(pos, kind="stable")
+    return by_pos[np.argsort(code[by_pos], kind="stable")]
+
+
+def _dealt(key: SortKey, plan: Plan, rows: pa.Table | None) -> _Slice:
+    """Each withheld row goes to the segment between whose cuts it lies."""
     skip = np.sort(rows.column(POS).to_numpy()) if rows is not None else np.zeros(0, np.int64)
+    code, pos = np.zeros(0, np.int64), np.zeros(0, np.int64)
     if rows is not None:
-        code = _key_codes(rows, key)
-        order = np.lexsort((rows.column(POS).to_numpy(), code)) if code.dtype != object else np.array(sorted(range(len(code)), key=lambda i: (code[i], rows.column(POS)[i].as_py())), np.int64)
-        rows, code = rows.take(order), code[order]
-    else:
-        code = np.zeros(0, np.int64)
-    # each withheld row goes to the segment between whose cuts it lies
-    pos = rows.column(POS).to_numpy() if rows is not None else np.zeros(0, np.int64)
+        code, pos = _key_codes(rows, key), rows.column(POS).to_numpy()
+        order = order_of(code, pos)
+        rows, code, pos = rows.take(order), code[order], pos[order]
     places = [0, *(_upper(code, pos, c) for c in plan.cuts), len(code)]
     targets = plan.cored or plan.segs[:1]
     take = {s: (a, z) for s, a, z in zip(targets, places, places[1:], strict=False)}
     starts = np.array(plan.segs, np.int64)
     gone = np.bincount(np.searchsorted(starts, skip, "right") - 1, minlength=len(starts)) if len(starts) else np.zeros(0, np.int64)
-    base, total = {}, 0
-    kept = {s: n - int(g) for s, n, g in zip(plan.segs, plan.sizes, gone, strict=True)}
-    for s in [*targets, *(s for s in plan.segs if s not in targets)]:
+    return _Slice(rows, code, take, first_ranks(plan, dict(zip(plan.segs, gone.tolist(), strict=True)), {s: z - a for s, (a, z) in take.items()}), skip)
+
+
+def first_ranks(plan: Plan, gone: dict[int, int], taken: dict[int, int]) -> dict[int, int]:
+    """Where each segment's ranks begin, if it loses ``gone`` and takes ``taken`` rows."""
+    base, total, size = {}, 0, dict(zip(plan.segs, plan.sizes, strict=True))
+    targets = plan.cored or plan.segs[:1]
+    for s in [*targets, *(s for s in plan.segs if s not in set(targets))]:
         base[s] = total
-        a, z = take.get(s, (0, 0))
-        total += kept[s] + z - a
-    shared = spark.sparkContext.broadcast(_Slice(rows, code, take, base, skip))
+        total += size[s] - gone.get(s, 0) + taken.get(s, 0)
+    return base
+
+
+def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, slices) -> DataFrame:
+    df, gaps, spark = relation.df, relation.gaps_split, relation.df.sparkSession
+    shared = spark.sparkContext.broadcast(slices)
     schema = T.StructType([*df.schema.fields, T.StructField(RANK, T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        s, state = shared.value, None
+        state = None
         for fresh, b in _segments(batches, gaps):
             if fresh:
                 if state is not None:
                     yield from state.close()
-                state = _SecondPass(s, b, key, k, ell)
+                seg = b.column(b.schema.get_field_index(POS))[0].as_py()
+                state = SecondPass(shared.value.of(seg), seg, key, k, ell)
             yield from state.feed(b)
         if state is not None:
             yield from state.close()
@@ -340,14 +377,13 @@ def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, p
     return df.mapInArrow(run, schema)
 
 
-class _SecondPass:
+class SecondPass:
     """Replay of a segment's window, with its slice of the withheld rows interleaved."""
 
-    def __init__(self, s: _Slice, b: pa.RecordBatch, key: SortKey, k: int, ell: int) -> None:
-        seg = b.column(b.schema.get_field_index(POS))[0].as_py()
+    def __init__(self, s: _Slice, seg: int, key: SortKey, k: int, ell: int) -> None:
         self.s, self.key, self.window = s, key, ChunkedWindow(k, ell, strict=False)
         self.at, self.end = s.take.get(seg, (0, 0))
-        self.rank, self.held = s.base[seg], None
+        self.rank, self.held = s.base.get(seg, 0), None
 
     def feed(self, b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         pos = b.column(b.schema.get_field_index(POS)).to_numpy()
@@ -375,9 +411,7 @@ class _SecondPass:
             mine = self.s.rows.slice(self.at, to - self.at)
             both = pa.concat_tables([rows, mine.cast(rows.schema) if rows.num_rows else mine])
             code, pos = np.concatenate([code, self.s.codes[self.at : to]]), np.concatenate([pos, mine.column(POS).to_numpy()])
-            by_pos = np.argsort(pos, kind="stable")
-            order = by_pos[np.argsort(code[by_pos], kind="stable")]
-            rows, self.at = both.take(order), to
+            rows, self.at = both.take(order_of(code, pos)), to
         if rows.num_rows:
             ranks = pa.array(np.arange(self.rank, self.rank + rows.num_rows))
             self.rank += rows.num_rows
@@ -391,7 +425,7 @@ def near_sort_tungsten(relation: PositionedRelation, key: SortKey, k: int, ell:
         plan = plan_near_sort(relation, key, k, ell)
     except NearSortFailed as e:
         return full_sort(relation, key), SortReport(engine="spark", failed_at=e.position, late=e.late)
-    skip = plan.withheld.withColumnRenamed("pos", POS)
+    skip = plan.withheld.select(F.col("pos").alias(POS))
     skip = F.broadcast(skip) if plan.report.withheld <= MAX_WITHHELD else skip
     kept = relation.df.join(skip, POS, "left_anti").select(*relation.df.columns)
     moved = relation.df.join(skip, POS, "left_semi").select(*relation.df.columns)

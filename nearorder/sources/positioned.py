@@ -12,10 +12,14 @@ import tempfile
 import uuid
 from collections.abc import Sequence
 from dataclasses import dataclass, replace
+from typing import TYPE_CHECKING
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+if TYPE_CHECKING:
+    from nearorder.sources.layout import Layout
+
 POS = "__pos"
 
 
@@ -54,6 +58,8 @@ class PositionedRelation:
     gaps_split: bool = False
     #: The keys that the rows are known to be ordered by, if any.
     ordering: tuple[str, ...] = ()
+    #: Where the rows lie in files (see layout.py), if the relation is stored in files of its own.
+    layout: Layout | None = None
 
     @property
     def columns(self) -> list[str]:
@@ -108,7 +114,7 @@ class PositionedRelation:
     def where(self, predicate: str, densify: bool = True) -> PositionedRelation:
         """Some of the rows in the same relative order.  Numbered anew, fewer rows never need more removals; else the
         positions keep their gaps, as a sparse file has them."""
-        kept = replace(self, df=self.df.filter(predicate))
+        kept = replace(self, df=self.df.filter(predicate), layout=None)
         if not densify:
             return replace(kept, gaps_split=False)
         return PositionedRelation.from_column(dense(kept.df), POS, max(1, self.df.rdd.getNumPartitions()))

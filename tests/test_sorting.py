@@ -19,6 +19,7 @@ from nearorder.operators import measure, merging, sequential, sorter, tester
 from nearorder.operators.window_pass import NearSortFailed
 from nearorder.plans import ledger, strategy
 from nearorder.plans.monitor import SortMonitor
+from nearorder.sources import layout
 from nearorder.sources.positioned import POS, PositionedRelation, dense, write_positioned, write_slotted
 
 
@@ -264,3 +265,32 @@ def test_splitters():
     assert len(cuts) == 7 and max(count(cuts)) <= 2 * len(values) / 8 + 1
     with pytest.raises(RuntimeError):
         sorter.choose_splitters(lambda cuts: [len(values)] + [0] * len(cuts), len(values), 8, draw)
+
+
+@pytest.mark.parametrize("d", [1, 3, 8])
+@pytest.mark.parametrize("kind", ["long", "string"])
+def test_exchange_without_the_driver(spark, d, kind):
+    rnd = random.Random(d)
+    keys = [i + rnd.randrange(-4, 5) for i in range(900)]
+    for _ in range(12):
+        keys[rnd.randrange(900)] = rnd.randrange(900)
+    k, want = arrays.exact_k(keys, 10), wanted(keys)
+    r = stored(spark, [f"{x + 100:06d}" if kind == "string" else x for x in keys], d, kind)
+    for relation_ in (r, layout.stored(r, rows_per_group=50)):
+        for withhold in ("edges", "overlap"):
+            df, report = sorter.near_sort(relation_, SortKey.of("k"), k, 10, on_fail="raise", exchange="files", withhold=withhold)
+            assert ranks(df) == want and report.engine == "near"
+    df, report = sorter.near_sort(r, SortKey.of("k"), 8 * k, 10, capacity="per_segment")
+    assert ranks(df) == want
+
+
+def test_layout_reads_ranges_and_positions(spark):
+    r = layout.stored(stored(spark, list(range(1000)), 4), rows_per_group=100)
+    assert r.layout.rows == 1000 and len(r.layout.segments) == 4 and len(r.layout.groups) >= 10
+    for lo, hi in ((0, 1000), (37, 611), (250, 251), (999, 1000), (5, 5), (990, 2000)):
+        got = [x for b in r.layout.read(lo, hi, ["k"]) for x in b.column(0).to_pylist()]
+        assert got == list(range(lo, min(hi, 1000)))
+    at = [3, 4, 4, 250, 999, 5000]
+    rows, groups = r.layout.fetch(spark, spark.createDataFrame([(p,) for p in at], "pos long"), ["k"])
+    assert sorted(x.k for x in rows.collect()) == [3, 4, 250, 999]
+    assert groups.count() <= 4
