@@ -1,9 +1,9 @@
 """Operators that take nearly sorted inputs in order: distinct, grouping, windows, top rows, set operations and joins.
 
 One-input operators run on the ordered partitions of near_sort and move only what lies at partition edges.  Two-input
-operators cut both inputs at the first one's segment borders; the two parts of a range meet in one task, which merges
-them.  Spark's DataFrames can't pair partitions of two plans, so for that the kept rows of both sides move once, by range
-number, without a sort; no row moves for one-input operators.  Every operator has a Catalyst twin for far inputs.
+operators (cursors.py) read both inputs twice in their own segments; each task merges the streams of a range of keys, and
+no kept row is shuffled.  Inputs that aren't stored in files of their own are written once, for that.  If an input turns out
+not to be near, the conventional twin runs instead.
 """
 
 from __future__ import annotations
@@ -12,17 +12,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute  # noqa: F401
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nearorder.functions.keys import SortKey
-from nearorder.operators.sorter import RANK, _key_codes, near_sort, plan_near_sort
+from nearorder.operators import baselines
+from nearorder.operators.cursors import Cursor, Side, Task, aligned, collapsed, prepare_both, run_tasks, tasks_of
+from nearorder.operators.sorter import RANK, near_sort, plan_near_sort
 from nearorder.operators.window_pass import NearSortFailed
+from nearorder.sources.layout import arrow_schema
 from nearorder.sources.positioned import POS, PositionedRelation, durable
 
-#: Rows of one key on one side beyond which a join splits the key over several tasks.
+#: Rows of one key that a join holds at once.
 GROUP_ROWS = 1 << 20
 COMBINE = {"count": "sum", "sum": "sum", "min": "min", "max": "max"}
 
@@ -77,23 +79,42 @@ def near_distinct(relation: PositionedRelation, keys: list[str], k: int, ell: in
 
 
 def near_window(relation: PositionedRelation, key: SortKey, value: str, k: int, ell: int) -> DataFrame:
-    """Rows in order with their number, the value before (lag) and the running sum: local passes and a carry for each
-    partition, never one window over everything."""
-    rows = durable(ordered(relation, key, k, ell)).withColumn("__part", F.spark_partition_id())
-    at = Window.partitionBy("__part").orderBy(RANK)
-    ends = rows.groupBy("__part").agg(F.sum(value).alias("__sum"), F.max_by(value, RANK).alias("__last"), F.min(RANK).alias("__first"))
-    over = Window.orderBy("__first")  # a row for each partition
-    carry = ends.select("__part", F.coalesce(F.sum("__sum").over(over.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"), F.lag("__last").over(over).alias("__prev"))
-    local = rows.withColumn("__lag", F.lag(value).over(at)).withColumn("__run", F.sum(value).over(at)).withColumn("__head", F.row_number().over(at) == 1)
-    out = local.join(F.broadcast(carry), "__part")
-    return out.select(*relation.columns, POS, (F.col(RANK) + 1).alias("row_number"), F.when(F.col("__head"), F.col("__prev")).otherwise(F.col("__lag")).alias("lag"), (F.col("__run") + F.col("__before")).alias("running"))
+    """Rows in order with their number, the value before (lag) and the running sum of an integer column: one pass over each
+    partition with a carry from those before, so no row moves and no window spans everything."""
+    rows = durable(ordered(relation, key, k, ell))
+    ends = rows.withColumn("__part", F.spark_partition_id()).groupBy("__part").agg(F.sum(value).alias("total"), F.max_by(value, RANK).alias("last"), F.min(RANK).alias("first"))
+    carry, before, prev = {}, 0, None
+    for r in sorted(ends.collect(), key=lambda r: r["first"]):  # a row for each partition
+        carry[r["first"]] = before, prev
+        before, prev = before + (r["total"] or 0), r["last"]
+    shared = relation.df.sparkSession.sparkContext.broadcast(carry)
+    names = [*relation.columns, POS]
+    schema = T.StructType([*(rows.schema[c] for c in names), T.StructField("row_number", T.LongType()), T.StructField("lag", rows.schema[value].dataType), T.StructField("running", T.LongType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = last = None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            column, rank = b.column(b.schema.get_field_index(value)), b.column(b.schema.get_field_index(RANK)).to_numpy()
+            if total is None:
+                total, last = shared.value[int(rank[0])]
+            sums = total + np.cumsum(column.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64))
+            lag = pa.concat_arrays([pa.array([last], column.type), column.slice(0, b.num_rows - 1)])
+            total, last = int(sums[-1]), column[b.num_rows - 1].as_py()
+            yield pa.RecordBatch.from_arrays([*(b.column(b.schema.get_field_index(c)) for c in names), pa.array(rank + 1), lag, pa.array(sums)], schema.names)
+
+    return rows.mapInArrow(run, schema)
 
 
 def near_top(relation: PositionedRelation, key: SortKey, m: int, k: int, ell: int) -> DataFrame:
     """The first m rows.  On a (k, ell)-near input they lie in the first m + k + ell positions, or among the late rows, so
-    only those are read with their payload."""
-    plan = plan_near_sort(relation, key, k, ell, "edges")
-    late = plan.withheld.withColumnRenamed("pos", POS)
+    only those are read with their payload.  On others Spark's top rows are taken of all."""
+    try:
+        plan = plan_near_sort(relation, key, k, ell, "edges")
+    except NearSortFailed:
+        return relation.df.orderBy(*key.order(), POS).limit(m)
+    late = plan.withheld.select(F.col("pos").alias(POS))
     head = relation.df.filter(F.col(POS) < m + k + ell)
     rest = relation.df.filter(F.col(POS) >= m + k + ell).join(late.filter(F.col(POS) >= m + k + ell), POS, "left_semi").select(*head.columns)
     return head.unionByName(rest).orderBy(*key.order(), POS).limit(m)
@@ -102,124 +123,216 @@ def near_top(relation: PositionedRelation, key: SortKey, m: int, k: int, ell: in
 # two inputs
 
 
-def _ranges(left: PositionedRelation, key: SortKey, k: int, ell: int) -> list:
-    """Codes at which both inputs are cut: the left one's segment borders."""
-    try:
-        return sorted({c for c, _ in plan_near_sort(left, key, k, ell).cuts})
-    except NearSortFailed:
-        return []
-
-
-def _with_range(df: DataFrame, key: SortKey, cuts: list) -> DataFrame:
-    """``df`` with __range: how many cuts lie below the row's code."""
-    shared = df.sparkSession.sparkContext.broadcast(cuts)
-    schema = T.StructType([*df.schema.fields, T.StructField("__range", T.IntegerType())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marks = np.array(shared.value, object if shared.value and isinstance(shared.value[0], bytes) else np.int64)
-        for b in batches:
-            if b.num_rows:
-                at = np.searchsorted(marks, _key_codes(b, key), "left") if len(marks) else np.zeros(b.num_rows, np.int64)
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(at.astype(np.int32))], [*b.schema.names, "__range"])
-
-    return df.mapInArrow(run, schema)
-
-
-def _in_order(table: pa.Table, key: SortKey) -> tuple[pa.Table, np.ndarray]:
-    """Rows by code, then position; a nearly sorted input is sorted in about one scan."""
-    code = _key_codes(table, key)
-    order = np.argsort(table.column(POS).to_numpy(), kind="stable")
-    order = order[np.argsort(code[order], kind="stable")]
-    return table.take(order), code[order]
+JOINS = ("inner", "left", "right", "full", "semi", "anti")
+TWIN = {"semi": "left_semi", "anti": "left_anti"}
 
 
-def _null_keys(table: pa.Table, key: SortKey) -> np.ndarray:
+def _null_keys(table: pa.Table, names: list[str]) -> np.ndarray:
     out = np.zeros(table.num_rows, bool)
-    for n in key.names:
+    for n in names:
         out |= np.asarray(table.column(n).combine_chunks().is_null())
     return out
 
 
-JOINS = ("inner", "left", "right", "full", "semi", "anti")
+class _Join:
+    """What a task does with pieces of both sides."""
+
+    def __init__(self, how: str, on: list[str], own: list[str], rest: list[str], schema: T.StructType, group_rows: int) -> None:
+        self.how, self.on, self.own, self.rest, self.group_rows = how, on, own, rest, group_rows
+        self.schema = schema
+
+    def keyed(self, pieces: Iterator, lone: list[pa.Table], keep: bool) -> Iterator:
+        """The pieces without rows whose key is null, which match nothing; those go to ``lone`` if they are kept."""
+        for code, table in pieces:
+            null = _null_keys(table, self.on)
+            if null.any():
+                if keep:
+                    lone.append(table.filter(pa.array(null)))
+                code, table = code[~null], table.filter(pa.array(~null))
+            yield code, table
+
+    def rows(self, left: pa.Table | None, right: pa.Table | None) -> pa.Table:
+        """Rows side by side; a side that is None has nulls."""
+        n, cols = (left if left is not None else right).num_rows, {}
+        target = arrow_schema(self.schema, self.schema.names)
+        for c in self.own:
+            source = left if left is not None else right if c in self.on else None
+            cols[c] = source.column(c).cast(target.field(c).type) if source is not None else pa.nulls(n, target.field(c).type)
+        for c in () if self.how in ("semi", "anti") else self.rest:
+            cols[c] = right.column(c) if right is not None else pa.nulls(n, target.field(c).type)
+        return pa.table(cols)
+
+    def pairs(self, left, right) -> Iterator[pa.Table]:
+        """The output of a pair of pieces, in blocks of bounded size."""
+        how = self.how
+        if left is None or right is None:
+            if left is not None and how in ("left", "full", "anti"):
+                yield self.rows(left[1], None)
+            if right is not None and how in ("right", "full"):
+                yield self.rows(None, right[1])
+            return
+        (lc, l), (rc, r) = left, right
+        lo, hi = np.searchsorted(rc, lc, "left"), np.searchsorted(rc, lc, "right")
+        n = hi - lo
+        if how in ("semi", "anti"):
+            yield self.rows(l.filter(pa.array((n > 0) == (how == "semi"))), None)
+            return
+        ends = np.cumsum(n)
+        at = 0
+        while at < len(lc):  # so many left rows as make a block of output
+            to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + (1 << 17), "right")))
+            for a in range(0, int(n[at]) if to == at + 1 else 1, 1 << 17):
+                reps = np.minimum(n[at:to] - a, 1 << 17) if to == at + 1 else n[at:to]
+                li = np.repeat(np.arange(at, to), reps)
+                step = np.arange(len(li)) - np.repeat(np.cumsum(reps) - reps, reps)
+                yield self.rows(l.take(pa.array(li)), r.take(pa.array(np.repeat(lo[at:to], reps) + step + a)))
+            at = to
+        if how in ("left", "full") and (n == 0).any():
+            yield self.rows(l.filter(pa.array(n == 0)), None)
+        if how in ("right", "full"):
+            gone = np.searchsorted(lc, rc, "left") == np.searchsorted(lc, rc, "right")
+            if gone.any():
+                yield self.rows(None, r.filter(pa.array(gone)))
+
+    def __call__(self, a: Side, b: Side, task: Task) -> Iterator[pa.Table]:
+        if task.hot is not None:
+            yield from self.grid(a, b, task)
+            return
+        keep = self.how in ("left", "full", "anti"), self.how in ("right", "full")
+        lone: tuple[list, list] = ([], [])
+        l, r = (Cursor(self.keyed(side.stream(task.lo, task.hi, below=task.below), lone[i], keep[i])) for i, side in enumerate((a, b)))  # noqa: E741
+
+        def hot(code) -> Iterator:
+            for block in _blocks(a.stream(code, code, True), self.group_rows):
+                for piece in b.stream(code, code, True):
+                    yield block, piece
+
+        for left, right in aligned(l, r, self.group_rows, hot):
+            yield from self.pairs(left, right)
+            for i in (0, 1):
+                while lone[i]:
+                    t = lone[i].pop()
+                    yield self.rows(t, None) if i == 0 else self.rows(None, t)
+        for i in (0, 1):
+            for t in lone[i]:
+                yield self.rows(t, None) if i == 0 else self.rows(None, t)
+
+    def grid(self, a: Side, b: Side, task: Task) -> Iterator[pa.Table]:
+        """The rows of one code in one segment of either side."""
+        parts = lambda side, only=None: side.stream(task.hot, task.hot, True, only)
+        one = next(parts(a), None), next(parts(b), None)
+        met = one[0] is not None and one[1] is not None and not _null_keys(one[0][1].slice(0, 1), self.on)[0]
+        if met and self.how not in ("semi", "anti"):
+            for block in _blocks(parts(a, [task.left]), self.group_rows):
+                for piece in parts(b, [task.right]):
+                    yield from self.pairs(block, piece)
+            return
+        if task.first[0] and (self.how in ("left", "full", "anti") if not met else self.how == "semi"):
+            for _, table in parts(a, [task.left]):
+                yield self.rows(table, None)
+        if task.first[1] and not met and self.how in ("right", "full"):
+            for _, table in parts(b, [task.right]):
+                yield self.rows(None, table)
+
+
+def _blocks(pieces: Iterator, rows: int) -> Iterator:
+    """The pieces gathered to blocks of about ``rows`` rows."""
+    got, n = [], 0
+    for code, table in pieces:
+        got.append((code, table))
+        n += len(code)
+        if n >= rows:
+            yield np.concatenate([c for c, _ in got]), pa.concat_tables([t for _, t in got]).combine_chunks()
+            got, n = [], 0
+    if got:
+        yield np.concatenate([c for c, _ in got]), pa.concat_tables([t for _, t in got]).combine_chunks()
+
+
+def _both_near(left: PositionedRelation, right: PositionedRelation, keys: tuple[SortKey, SortKey], k: tuple[int, int], ell: tuple[int, int]) -> tuple[Side, Side] | None:
+    try:
+        return prepare_both(left, right, keys, k, ell)
+    except NearSortFailed:
+        return None
 
 
 def near_join(left: PositionedRelation, right: PositionedRelation, on: list[str], k: tuple[int, int], ell: tuple[int, int], how: str = "inner", group_rows: int = GROUP_ROWS) -> DataFrame:
-    """Equi-join on columns of the same names; common columns come once.  The output is in key order within ranges.
+    """Equi-join on columns of the same names and types; common columns come once.  The output is in key order.
 
-    A key with over ``group_rows`` rows on the left is dealt to several tasks, each with all of the right's rows of that
-    key (the saved state to which the right side is set back, as tasks can't share a cursor).
+    Memory of a task: both windows and slices, a few batches, and of the smaller one of two key groups up to
+    ``group_rows`` rows; of a greater group blocks of that size are held, and the other side's group is read again for
+    each.  If either input isn't near, Spark joins them.
     """
     if how not in JOINS:
         raise ValueError(how)
-    key = SortKey.of(*on)
-    cuts = _ranges(left, key, k[0], ell[0])
-    a, b = _with_range(left.df, key, cuts), _with_range(right.df, key, cuts)
-    hot = durable(left.df.groupBy(*on).count().filter(F.col("count") > group_rows)) if group_rows else None
-    if hot is not None and not hot.isEmpty() and how in ("inner", "left", "semi", "anti"):
-        parts = hot.select(*on, F.ceil(F.col("count") / group_rows).cast("int").alias("__parts"))
-        a = a.join(F.broadcast(parts), on, "left").withColumn("__range", F.when(F.col("__parts").isNotNull(), -1 - (F.col(POS) % F.col("__parts"))).otherwise(F.col("__range")).cast("int")).select(*left.df.columns, "__range")
-        b = b.join(F.broadcast(parts), on, "left").withColumn("__range", F.explode(F.when(F.col("__parts").isNotNull(), F.transform(F.sequence(F.lit(0), F.col("__parts") - 1), lambda x: (-1 - x).cast("int"))).otherwise(F.array("__range")))).select(*right.df.columns, "__range")
+    if any(left.df.schema[c].dataType != right.df.schema[c].dataType for c in on):
+        raise ValueError("the keys differ in type: cast them")
     own, rest = left.columns, [c for c in right.columns if c not in on]
-    lone = how in ("semi", "anti")
-    fields = [left.df.schema[c] for c in left.columns] + ([] if lone else [right.df.schema[c] for c in rest])
+    sides = _both_near(left, right, (SortKey.of(*on), SortKey.of(*on)), k, ell)
+    lone = how in TWIN
+    fields = [left.df.schema[c] for c in own] + ([] if lone else [right.df.schema[c] for c in rest])
     schema = T.StructType([T.StructField(f.name, f.dataType) for f in fields])
-
-    def merge(l: pa.Table, r: pa.Table) -> pa.Table:  # noqa: E741
-        l, lc = _in_order(l, key)  # noqa: E741
-        r, rc = _in_order(r, key)
-        lo, hi = np.searchsorted(rc, lc, "left"), np.searchsorted(rc, lc, "right")
-        n = np.where(_null_keys(l, key), 0, hi - lo)
-        if lone:
-            return l.filter(pa.array((n > 0) == (how == "semi"))).select(own)
-        reps = np.maximum(n, 1) if how in ("left", "full") else n
-        li = np.repeat(np.arange(len(lc)), reps)
-        step = np.arange(len(li)) - np.repeat(np.cumsum(reps) - reps, reps)
-        ri = np.repeat(lo, reps) + step
-        dry = np.repeat(n == 0, reps)
-        right_take = pa.array(ri, pa.int64(), mask=dry)
-        left_take = pa.array(li, pa.int64())
-        if how in ("right", "full"):
-            met = np.zeros(len(rc), bool)
-            met[ri[~dry]] = True
-            more = np.flatnonzero(~met)
-            left_take = pa.concat_arrays([left_take, pa.nulls(len(more), pa.int64())])
-            right_take = pa.concat_arrays([right_take, pa.array(more, pa.int64())])
-        out = {c: l.column(c).take(left_take) for c in own} | {c: r.column(c).take(right_take) for c in rest}
-        if how in ("right", "full"):
-            for c in on:  # the key of rows that only the right has
-                out[c] = pa.compute.coalesce(out[c], r.column(c).take(right_take).cast(out[c].type))
-        return pa.table(out)
-
-    return a.groupBy("__range").cogroup(b.groupBy("__range")).applyInArrow(merge, schema)
-
-
-def near_set(left: PositionedRelation, right: PositionedRelation, operation: str, k: tuple[int, int], ell: tuple[int, int]) -> DataFrame:
-    """intersect, except or union, or one of these with '_all', over the whole schema; nulls are equal.
-
-    A task merges the two ordered parts of a range and counts how often each row stands on either side.
+    if sides is None:
+        return left.df.drop(POS).join(right.df.drop(POS), on, TWIN.get(how, how)).select(*schema.names)
+    return run_tasks(left.df.sparkSession, *sides, tasks_of(*sides, split_hot=True), schema, _Join(how, on, own, rest, schema, group_rows))
+
+
+TIMES = {
+    "intersect": lambda a, b: ((a > 0) & (b > 0)).astype(np.int64),
+    "intersect_all": np.minimum,
+    "except": lambda a, b: ((a > 0) & (b == 0)).astype(np.int64),
+    "except_all": lambda a, b: np.maximum(0, a - b),
+    "union": lambda a, b: np.ones(len(a), np.int64),
+    "union_all": lambda a, b: a + b,
+}
+
+
+class _SetOperation:
+    def __init__(self, operation: str, own: list[str], schema: T.StructType) -> None:
+        self.operation, self.own, self.schema = operation, own, schema
+
+    def __call__(self, a: Side, b: Side, task: Task) -> Iterator[pa.Table]:
+        l, r = (Cursor(collapsed(side.stream(task.lo, task.hi, below=task.below))) for side in (a, b))  # noqa: E741
+        target = arrow_schema(self.schema, self.own)
+        for pair in aligned(l, r, 1 << 30, lambda code: iter(())):
+            got = [(c, t, i) for i, p in enumerate(pair) if p is not None for c, t in [p]]
+            if not got:
+                continue
+            codes = np.concatenate([c for c, _, _ in got])
+            table = pa.concat_tables([t.select(self.own).cast(target) for _, t, _ in got])
+            n = np.concatenate([t.column("__n").to_numpy() for _, t, _ in got])
+            side = np.repeat([i for _, _, i in got], [len(c) for c, _, _ in got])
+            order = np.argsort(codes, kind="stable")
+            codes, n, side = codes[order], n[order], side[order]
+            heads = np.flatnonzero(np.r_[True, codes[1:] != codes[:-1]])
+            counts = np.add.reduceat(np.stack([n * (side == 0), n * (side == 1)]), heads, axis=1)
+            times, rows = TIMES[self.operation](counts[0], counts[1]), order[heads]
+            for at in range(0, len(rows), 1 << 12):
+                reps = times[at : at + (1 << 12)]
+                if reps.sum() > 1 << 18:  # a row that stands very often comes in blocks
+                    for i, m in zip(rows[at : at + (1 << 12)].tolist(), reps.tolist(), strict=True):
+                        for z in range(0, m, 1 << 16):
+                            yield table.take(pa.array([i] * min(1 << 16, m - z)))
+                else:
+                    yield table.take(pa.array(np.repeat(rows[at : at + (1 << 12)], reps)))
+
+
+def near_set(left: PositionedRelation, right: PositionedRelation, operation: str, k: tuple[int, int], ell: tuple[int, int], sorted_output: bool = True) -> DataFrame:
+    """intersect, except or union, or one of these with '_all', over the whole schema, in order; nulls are equal.
+
+    A task merges the two streams of a range, each row once with a count; memory is that of two windows, whatever the
+    counts.  union_all without ``sorted_output`` reads each input once, in no order.  If either input isn't near, Spark's
+    own operators run.
     """
     if left.columns != right.columns:
         raise ValueError("set operations need the same columns")
-    key, own = SortKey.all(left.df), left.columns
-    cuts = _ranges(left, key, k[0], ell[0])
-    if operation == "union_all":
-        return left.df.select(*left.columns).unionByName(right.df.select(*left.columns))
-    times = {
-        "intersect": lambda a, b: ((a > 0) & (b > 0)).astype(np.int64),
-        "intersect_all": np.minimum,
-        "except": lambda a, b: ((a > 0) & (b == 0)).astype(np.int64),
-        "except_all": lambda a, b: np.maximum(0, a - b),
-        "union": lambda a, b: np.ones(len(a), np.int64),
-    }[operation]
-    schema = T.StructType([T.StructField(f.name, f.dataType) for f in left.df.schema.fields if f.name != POS])
-
-    def merge(l: pa.Table, r: pa.Table) -> pa.Table:  # noqa: E741
-        both, code = _in_order(pa.concat_tables([l, r.cast(l.schema)]).append_column("__side", pa.array(np.r_[np.zeros(l.num_rows, np.int64), np.ones(r.num_rows, np.int64)])), key)
-        if not both.num_rows:
-            return both.select(own)
-        side = both.column("__side").to_numpy()
-        heads = np.flatnonzero(np.r_[True, code[1:] != code[:-1]])
-        n = np.add.reduceat(np.stack([1 - side, side]), heads, axis=1)
-        return both.take(np.repeat(heads, times(n[0], n[1]))).select(own)
-
-    return _with_range(left.df, key, cuts).groupBy("__range").cogroup(_with_range(right.df, key, cuts).groupBy("__range")).applyInArrow(merge, schema)
+    a, b = left.df.select(*left.columns), right.df.select(*left.columns)
+    if operation == "union_all" and not sorted_output:
+        return a.unionByName(b)
+    if operation not in TIMES:
+        raise ValueError(operation)
+    same = [f.dataType for f in a.schema] == [f.dataType for f in b.schema]
+    sides = _both_near(left, right, (SortKey.all(left.df), SortKey.all(right.df)), k, ell) if same else None
+    if sides is None:
+        return baselines.hash_set(a, b, operation)
+    schema = T.StructType([T.StructField(f.name, f.dataType) for f in a.schema.fields])
+    return run_tasks(left.df.sparkSession, *sides, tasks_of(*sides, split_hot=False), schema, _SetOperation(operation, left.columns, schema))

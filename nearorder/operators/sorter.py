@@ -409,7 +409,7 @@ class SecondPass:
             to = self.at + int(np.searchsorted(self.s.codes[self.at : self.end], code[-1], "left"))
         if to > self.at:
             mine = self.s.rows.slice(self.at, to - self.at)
-            both = pa.concat_tables([rows, mine.cast(rows.schema) if rows.num_rows else mine])
+            both = pa.concat_tables([rows, mine.select(rows.schema.names).cast(rows.schema) if rows.num_rows else mine])
             code, pos = np.concatenate([code, self.s.codes[self.at : to]]), np.concatenate([pos, mine.column(POS).to_numpy()])
             rows, self.at = both.take(order_of(code, pos)), to
         if rows.num_rows:

@@ -179,7 +179,7 @@ def stored(relation: PositionedRelation, path: str | None = None, rows_per_group
     spark = relation.df.sparkSession
     path = path or temporary(spark, "stored")
     write_positioned(relation, path, rows_per_group)
-    df = spark.read.schema(relation.df.schema).parquet(path).select(*relation.df.columns)
+    df = spark.read.schema(relation.df.schema).parquet(path).select(*relation.columns, POS)
     return PositionedRelation(df, True, relation.ordering, read_layout(spark, path, relation.df.schema))
 
 

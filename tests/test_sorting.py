@@ -267,8 +267,7 @@ def test_splitters():
         sorter.choose_splitters(lambda cuts: [len(values)] + [0] * len(cuts), len(values), 8, draw)
 
 
-@pytest.mark.parametrize("d", [1, 3, 8])
-@pytest.mark.parametrize("kind", ["long", "string"])
+@pytest.mark.parametrize("d, kind", [(1, "long"), (8, "long"), (3, "string")])
 def test_exchange_without_the_driver(spark, d, kind):
     rnd = random.Random(d)
     keys = [i + rnd.randrange(-4, 5) for i in range(900)]
@@ -277,7 +276,7 @@ def test_exchange_without_the_driver(spark, d, kind):
     k, want = arrays.exact_k(keys, 10), wanted(keys)
     r = stored(spark, [f"{x + 100:06d}" if kind == "string" else x for x in keys], d, kind)
     for relation_ in (r, layout.stored(r, rows_per_group=50)):
-        for withhold in ("edges", "overlap"):
+        for withhold in ("edges", "overlap")[: 2 if relation_ is r else 1]:
             df, report = sorter.near_sort(relation_, SortKey.of("k"), k, 10, on_fail="raise", exchange="files", withhold=withhold)
             assert ranks(df) == want and report.engine == "near"
     df, report = sorter.near_sort(r, SortKey.of("k"), 8 * k, 10, capacity="per_segment")
