@@ -5,24 +5,35 @@ can be fetched in file order.  An anchor row is active if, at some width, over 2
 the wrong order with it.  The share of active anchors separates (k, ell)-near inputs (at most 5 k active rows) from those
 that aren't even (6 k, 6 ell)-near (at least 6 k).  Rows beyond the ends count as in order.
 
-Probes are a DataFrame, fetched by one equi-join of positions with a scan of the key column alone.  A gate compares the
-probes with the rows: where they'd be more, the scan is the dominating cost, and pass one of the sort, which is its own
-certificate, is the better test.
+Probes are a DataFrame.  Of a stored relation (layout.py) only the row groups that hold probed positions are read, each
+once and only the key column; of others the key column is scanned.  Up to ``LOOKUP`` probed keys are looked up from a
+broadcast; beyond it two equi-joins by position compare them.  A gate (strategy.py) compares the row groups that would be
+touched with all of them: where most would be, pass one of the sort, which is its own certificate, is the better test.
+
+The practical constants don't give a proven error: 40 draws can't always tell a share of 1/4 from 2/7.  What they do on
+given inputs over 30 seeds is what ``test_curve`` measures.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from nearorder.functions.keys import SortKey
+from nearorder.functions.keys import SortKey, codes
+from nearorder.sources.layout import Layout
 from nearorder.sources.positioned import POS, PositionedRelation, durable
 
 CUT, NEAR_SHARE, FAR_SHARE = 2 / 7, 1 / 4, 1 / 3
 ACCEPT = 5.5
+#: The most keys that are looked up from a broadcast (16 bytes each).
+LOOKUP = 4_000_000
 
 
 class DensityTooLow(Exception):
@@ -72,6 +83,10 @@ class TestReport:
     limit: float
     probes: int
     distinct: int
+    #: Row groups that hold probed positions, all of them, and the key column's bytes in the former; -1 if not stored.
+    touched: int = -1
+    groups: int = -1
+    read_bytes: int = -1
 
 
 def _draw(salt: Column | int, *parts: Column, below: Column) -> Column:
@@ -91,19 +106,74 @@ def plan_probes(spark: SparkSession, n: int, c: Constants, ell: int, seed: int,
     return both.select("trial", "anchor", "apos", "width", "side", "off", (F.col("apos") + F.col("side") * F.col("off")).alias("pos"))
 
 
-def _values(relation: PositionedRelation, key: SortKey) -> DataFrame:
-    value = F.col(key.names[0]) if len(key.names) == 1 else F.struct(*key.names)
-    return relation.df.select(F.col(POS).alias("pos"), value.alias("value"))
+def _value(key: SortKey) -> Column:
+    return F.col(key.names[0]) if len(key.names) == 1 else F.struct(*key.names)
+
 
+@dataclass
+class Source:
+    """Where probed keys come from: (pos, value), and the relation's layout if it has one."""
 
-def inversions(probes: DataFrame, values: DataFrame, n: int, ell: int) -> DataFrame:
-    """``probes`` with bad: the probed row stands in the wrong order with its anchor, at ``ell`` or more places."""
+    values: DataFrame
+    rows: int
+    layout: Layout | None = None
+    key: SortKey | None = None
+    touched: int = -1
+    read_bytes: int = -1
+
+    @classmethod
+    def of(cls, relation: PositionedRelation, key: SortKey, n: int) -> Source:
+        return cls(relation.df.select(F.col(POS).alias("pos"), _value(key).alias("value")), n, relation.layout, key)
+
+    def probed(self, positions: DataFrame, most: int) -> DataFrame:
+        """(pos, value) of the positions (pos), of which there are ``most`` at the most."""
+        if self.layout is None:
+            return self.values if most >= self.rows else self.values.join(F.broadcast(positions) if most <= LOOKUP else positions, "pos", "left_semi")
+        spark = self.values.sparkSession
+        groups = self.layout.groups
+        got, touched = self.layout.fetch(spark, positions, self.key.names)
+        numbers = [r.g for r in touched.collect() if 0 <= r.g]  # a line for each row group
+        self.touched, self.read_bytes = len(numbers), sum(groups[g].bytes([*self.key.names, POS]) for g in numbers)
+        return got.select(F.col(POS).alias("pos"), _value(self.key).alias("value"))
+
+
+def inversions(probes: DataFrame, source: Source, n: int, ell: int, most: int) -> DataFrame:
+    """``probes`` (``most`` of them, and anchors) that exist, with bad: the probed row stands in the wrong order with its
+    anchor, at ``ell`` or more places."""
     inside = probes.filter((F.col("pos") >= 0) & (F.col("pos") < n))
+    places = inside.select("pos").unionAll(inside.select("apos")).distinct()
+    values = source.probed(places, most)
+    if min(most, source.rows) <= LOOKUP:
+        return _looked_up(inside, values, ell)
     got = inside.join(values, "pos").join(values.select(F.col("pos").alias("apos"), F.col("value").alias("avalue")), "apos")
     wrong = F.when(F.col("side") == 1, F.col("avalue") > F.col("value")).otherwise(F.col("value") > F.col("avalue"))
     return got.withColumn("bad", (wrong & (F.col("off") >= ell)).cast("int"))
 
 
+def _looked_up(probes: DataFrame, values: DataFrame, ell: int) -> DataFrame:
+    table = values.toArrow()  # bounded by LOOKUP
+    pos, code = table.column("pos").to_numpy(), codes([table.column("value").combine_chunks()], [True])
+    order = np.argsort(pos, kind="stable")
+    rank = np.unique(code, return_inverse=True)[1].astype(np.int64)  # only the order of keys counts
+    shared = probes.sparkSession.sparkContext.broadcast((pos[order], rank[order]))
+    schema = T.StructType([*probes.schema.fields, T.StructField("bad", T.IntegerType())])
+    at = {c: probes.columns.index(c) for c in ("apos", "pos", "side", "off")}
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        there, ranks = shared.value
+        for b in batches:
+            if not b.num_rows or not len(there):
+                continue
+            x = {c: b.column(k).to_numpy() for c, k in at.items()}
+            mine, other = (np.minimum(np.searchsorted(there, x[c]), len(there) - 1) for c in ("apos", "pos"))
+            ok = (there[mine] == x["apos"]) & (there[other] == x["pos"])
+            step = np.sign(ranks[mine] - ranks[other])
+            bad = (step == x["side"]) & (x["off"] >= ell)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(bad.astype(np.int32))], schema.names).filter(pa.array(ok))
+
+    return probes.mapInArrow(compare, schema)
+
+
 def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int | None = None, constants: Constants | None = None, seed: int = 1, trials: int = 1, error: float = 1 / 3, eligible: bool = True, count_distinct: bool = False) -> TestReport:
     """ACCEPT for (k, ell)-near inputs, REJECT for those that aren't even (6 k, 6 ell)-near, each but for ``error``; in
     between either.  With several ``trials`` the majority decides."""
@@ -112,15 +182,15 @@ def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int,
         return TestReport("ACCEPT", 0, 0, 0.0, 0.0, 0, 0)
     c = constants or Constants.practical(n, k, error)
     spark = relation.df.sparkSession
-    probes = plan_probes(spark, n, c, ell, seed, trials, eligible=eligible)
-    bad = inversions(probes, _values(relation, key), n, ell)
+    probes, source = plan_probes(spark, n, c, ell, seed, trials, eligible=eligible), Source.of(relation, key, n)
+    bad = inversions(probes, source, n, ell, trials * (c.probes(ell, n) + c.anchors))
     hits = bad.groupBy("trial", "anchor", "width", "side").agg(F.sum("bad").alias("bad"))
     active = hits.filter(F.col("bad") > CUT * c.draws).select("trial", "anchor").distinct().groupBy("trial").count()
     counts = {r.trial: r["count"] for r in active.collect()}
     limit = c.anchors * ACCEPT * k / n
     yes = sum(counts.get(t, 0) <= limit for t in range(trials))
     total, distinct = trials * c.probes(ell, n), probes.select("pos").distinct().count() if count_distinct else -1
-    return TestReport("ACCEPT" if 2 * yes > trials else "REJECT", sum(counts.values()), c.anchors * trials, sum(counts.values()) / (c.anchors * trials), limit / c.anchors, total, distinct)
+    return TestReport("ACCEPT" if 2 * yes > trials else "REJECT", sum(counts.values()), c.anchors * trials, sum(counts.values()) / (c.anchors * trials), limit / c.anchors, total, distinct, source.touched, len(relation.layout.groups) if relation.layout else -1, source.read_bytes)
 
 
 def simple_test(relation: PositionedRelation, key: SortKey, eps: float, ell: int, seed: int = 1) -> TestReport:
@@ -136,7 +206,7 @@ def estimate_profile(relation: PositionedRelation, key: SortKey, k_hat: int, c:
     constants = constants or replace(Constants.practical(max(1, n), k_hat), growth=2.0)
     spark = relation.df.sparkSession
     probes = plan_probes(spark, max(1, n), constants, 1, seed, ladder=True)
-    return _profile(inversions(probes, _values(relation, key), n, 1), c, n, constants.anchors, 2 * constants.draws, spark, F.col("off"))
+    return _profile(inversions(probes, Source.of(relation, key, n), n, 1, 2 * constants.probes(0, max(1, n)) + constants.anchors), c, n, constants.anchors, 2 * constants.draws, spark, F.col("off"))
 
 
 def _profile(bad: DataFrame, c: int, n: int, anchors: int, draws: int | None, spark: SparkSession, off: Column) -> DataFrame:
@@ -159,8 +229,7 @@ def estimate_profile_sparse(slotted: DataFrame, slot_pos: str, key: SortKey, k_h
     """The profile of a file with missing rows: ``slot_pos`` numbers the places, of which ``slots`` exist and at least a share
     ``density`` is filled.  Missing anchors are replaced by further draws; missing probes don't count; an offset is
     scaled by the share of its width's probes that exist, to tell how many rows it spans."""
-    value = F.col(key.names[0]) if len(key.names) == 1 else F.struct(*key.names)
-    values = slotted.select(F.col(slot_pos).alias("pos"), value.alias("value"))
+    values = slotted.select(F.col(slot_pos).alias("pos"), _value(key).alias("value"))
     n = slotted.count()
     constants = constants or replace(Constants.practical(max(1, n), k_hat), growth=2.0)
     spark, want = slotted.sparkSession, constants.anchors
@@ -173,7 +242,7 @@ def estimate_profile_sparse(slotted: DataFrame, slot_pos: str, key: SortKey, k_h
     probes = plan_probes(spark, slots, replace(constants, anchors=tries), 1, seed, ladder=True).join(F.broadcast(there.select("anchor")), "anchor", "left_semi")
     inside = probes.filter((F.col("pos") >= 0) & (F.col("pos") < slots))
     share = inside.join(values.select("pos", F.lit(1).alias("there")), "pos", "left").groupBy("anchor", "width", "side").agg((F.sum(F.coalesce("there", F.lit(0))) / F.count("*")).alias("share"))
-    bad = inversions(probes, values, slots, 1).join(share, ["anchor", "width", "side"])
+    bad = inversions(probes, Source(values, n), slots, 1, 2 * constants.probes(0, slots) + want).join(share, ["anchor", "width", "side"])
     return _profile(bad, c, n, want, None, spark, F.greatest(F.lit(1.0), F.col("off") * F.col("share")))
 
 
@@ -202,7 +271,7 @@ def monotone_spot_check(relation: PositionedRelation, key: SortKey, eps: float,
         mid = F.floor((F.col("lo") + F.col("hi")) / 2)
         state = state.select("anchor", "apos", F.when(mid <= F.col("apos"), mid).otherwise(F.col("lo")).alias("lo"), F.when(mid <= F.col("apos"), F.col("hi")).otherwise(mid).alias("hi"), F.concat("path", F.array(mid)).alias("path"))
     probes = state.select("anchor", "apos", F.explode(F.array_distinct("path")).alias("pos")).withColumn("off", F.abs(F.col("pos") - F.col("apos"))).withColumn("side", F.when(F.col("pos") >= F.col("apos"), 1).otherwise(-1)).filter("off > 0")
-    return inversions(probes, _values(relation, key), n, 1).filter("bad > 0").isEmpty()
+    return inversions(probes, Source.of(relation, key, n), n, 1, m * (depth + 1)).filter("bad > 0").isEmpty()
 
 
 def clustered_test(relation: PositionedRelation, key: SortKey, k: int, ell: int, block_rows: int, blocks: int = 64, per_block: int = 16, seed: int = 1) -> TestReport:
@@ -217,7 +286,7 @@ def clustered_test(relation: PositionedRelation, key: SortKey, k: int, ell: int,
     block = _draw(seed, F.lit("b"), F.floor(F.col("anchor") / per_block), below=F.lit(whole)) * block_rows
     apos = F.least(block + _draw(seed, F.lit("i"), F.col("anchor"), below=F.lit(block_rows)), F.lit(n - 1))
     probes = probes.withColumn("apos", apos).withColumn("pos", F.col("apos") + F.col("side") * F.col("off"))
-    bad = inversions(probes, _values(relation, key), n, ell)
+    bad = inversions(probes, Source.of(relation, key, n), n, ell, c.probes(ell, n) + c.anchors)
     active = bad.groupBy("anchor", "width", "side").agg(F.sum("bad").alias("bad")).filter(F.col("bad") > CUT * c.draws).select("anchor").distinct()
     by_block = active.groupBy(F.floor(F.col("anchor") / per_block).alias("b")).count().collect()  # a row for each block
     shares = [r["count"] / per_block for r in by_block] + [0.0] * (blocks - len(by_block))

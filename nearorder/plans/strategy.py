@@ -77,13 +77,15 @@ def parameters(relation: PositionedRelation, key: SortKey, n: int, source: str =
     return root, root
 
 
-def plan_order(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int, mode: str = "test", blocks: int | None = None, cache: VerdictCache | None = None, cache_key: tuple = (), seed: int = 1, constants: Constants | None = None) -> Choice:
-    """``mode``: 'test'; 'always' and 'never' near-sort (no test); 'gate' tests only if that touches fewer blocks than there are."""
+def plan_order(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int, mode: str = "gate", blocks: int | None = None, cache: VerdictCache | None = None, cache_key: tuple = (), seed: int = 1, constants: Constants | None = None) -> Choice:
+    """``mode``: 'gate' tests only if that touches less than half of the row groups; 'test' always; 'always' and 'never'
+    near-sort without a test."""
     if mode == "always":
         return Choice("near", TOLERANCE * k, TOLERANCE * ell, "without a test")
     if mode == "never":
         return Choice("conventional", k, ell, "without a test")
     c = constants or Constants.practical(n, k)
+    blocks = blocks or (len(relation.layout.groups) if relation.layout else None)
     if mode == "gate" and touched_blocks(c.probes(ell, n), blocks or max(1, n // 20_000)) >= 0.5 * (blocks or max(1, n // 20_000)):
         return Choice("near", TOLERANCE * k, TOLERANCE * ell, "the test would touch most blocks; pass one certifies itself")
     full_key = (*cache_key, key, k, ell)

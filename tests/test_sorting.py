@@ -145,6 +145,16 @@ def test_tests_and_profiles(spark, tables):
         r = relation(spark, sql, "k")
         assert all(tester.tolerant_test(r, key, 50, 50, seed=s).verdict == verdict for s in range(3))
         assert tester.clustered_test(r, key, 50, 50, 100).verdict == verdict
+        # the same verdict and counts by joins, from touched row groups, and from the broadcast keys
+        one, kept = tester.tolerant_test(r, key, 50, 50), layout.stored(r, rows_per_group=100)
+        two, tester.LOOKUP = tester.tolerant_test(kept, key, 50, 50), 0
+        try:
+            three = tester.tolerant_test(r, key, 50, 50)
+        finally:
+            tester.LOOKUP = 4_000_000
+        assert one == three and (one.active, one.verdict) == (two.active, two.verdict) and 0 < two.touched <= two.groups
+        few = tester.tolerant_test(kept, key, 50, 50, constants=tester.Constants(2, 2, 8.0))
+        assert few.touched < few.groups and 0 < few.read_bytes < kept.layout.bytes(["k", POS])
     assert tester.monotone_spot_check(relation(spark, cases["ACCEPT"], "k"), key, 0.02)
     one = tester.tolerant_test(relation(spark, cases["REJECT"], "k", d=1), key, 50, 50)
     assert one == tester.tolerant_test(relation(spark, cases["REJECT"], "k", d=5), key, 50, 50)  # draws don't depend on partitions
@@ -222,7 +232,7 @@ def test_strategy(spark, tables):
     r, key, cache = relation(spark, "SELECT o_orderkey AS pos, o_orderkey AS k FROM orders", "k"), SortKey.of("k"), strategy.VerdictCache()
     n = r.count()
     for _ in range(2):
-        choice = strategy.plan_order(r, key, 50, 50, n, cache=cache, cache_key=("orders",))
+        choice = strategy.plan_order(r, key, 50, 50, n, "test", cache=cache, cache_key=("orders",))
         assert choice.way == "near" and "k=300" in choice.explain()
     assert cache.hits == 1
     far = relation(spark, f"SELECT pos, o_orderkey AS k FROM ({G.REVERSE}) r", "k")
