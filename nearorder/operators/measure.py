@@ -111,6 +111,21 @@ def exact_removals(relation: PositionedRelation, key: SortKey, ells: list[int],
     return rows.coalesce(1).mapInArrow(whole, "ell long, k long")
 
 
+def removal_cover(relation: PositionedRelation, key: SortKey, ell: int, max_rows: int = 200_000) -> DataFrame:
+    """(__pos) of a smallest set of rows whose removal leaves no violation at ``ell``; one task, quadratic at worst."""
+    rows, names, up = relation.df.select(*key.names, POS), key.names, [u for _, u in key.columns]
+    if rows.limit(max_rows + 1).count() > max_rows:
+        raise ValueError(f"over {max_rows} rows: pass one of the near-sort gives a set of late rows")
+
+    def cover(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if got := list(batches):
+            table = pa.Table.from_batches(got).sort_by(POS)
+            gone = arrays.removal_set(codes([table.column(n).combine_chunks() for n in names], up).tolist(), ell)
+            yield pa.RecordBatch.from_arrays([table.column(POS).combine_chunks().take(pa.array(gone, pa.int64()))], [POS])
+
+    return rows.coalesce(1).mapInArrow(cover, f"{POS} long")
+
+
 def exact_k(relation: PositionedRelation, key: SortKey, ell: int) -> int:
     got = exact_removals(relation, key, [ell]).first()
     return got.k if got else 0

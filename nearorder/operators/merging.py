@@ -37,8 +37,12 @@ def ordered(relation: PositionedRelation, key: SortKey, k: int, ell: int, on_fai
 
 
 def near_group(relation: PositionedRelation, keys: list[str], aggs: dict[str, tuple[str, str]], k: int, ell: int) -> DataFrame:
-    """Groups of ``keys`` with ``aggs`` (name -> (count, sum, min or max; column)).  A group ends where the key changes, so
-    a task holds one state; only groups at a partition's edges are joined with those of its neighbours."""
+    """Groups of ``keys`` with ``aggs`` (name -> (count, sum, avg, min or max; column)).  A group ends where the key changes,
+    so a task holds one state; only groups at a partition's edges are joined with those of its neighbours."""
+    if means := {n: c for n, (f, c) in aggs.items() if f == "avg"}:
+        parts = {n: a for n, a in aggs.items() if n not in means} | {f"__sum_{n}": ("sum", c) for n, c in means.items()} | {f"__count_{n}": ("count", c) for n, c in means.items()}
+        out = near_group(relation, keys, parts, k, ell)
+        return out.select(*keys, *((F.col(f"__sum_{n}") / F.nullif(F.col(f"__count_{n}"), F.lit(0))).alias(n) if n in means else n for n in aggs))
     rows = ordered(relation.select(*dict.fromkeys([*keys, *(c for _, c in aggs.values() if c != "*")])), SortKey.of(*keys), k, ell)
     rows = rows.select(*keys, *((F.lit(1).cast("long") if f == "count" and c == "*" else F.col(c).isNotNull().cast("long") if f == "count" else F.col(c)).alias(n) for n, (f, c) in aggs.items()))
     kinds = {n: COMBINE[f] for n, (f, _) in aggs.items()}

@@ -20,9 +20,11 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -183,9 +185,12 @@ class Plan:
 def plan_near_sort(relation: PositionedRelation, key: SortKey, k: int, ell: int, withhold: str = "overlap", strict: bool = True) -> Plan:
     """Pass one and the checks.  Raises NearSortFailed if a window overflowed or the cores don't follow each other."""
     lines = durable(first_pass(relation, key, k, ell, strict))
-    # the driver gets at most two lines for each segment
-    marks = lines.filter(F.col("kind").isin("first", "last", "bare", "failed")).orderBy("seg", "kind").collect()
-    if failed := [m for m in marks if m.kind == "failed"]:
+    at_once = lines.count() <= MAX_WITHHELD
+    # edges come to the driver only if they are few; the marks are two lines for each segment
+    table = lines.toArrow() if at_once else None
+    ends_of = F.col("kind").isin("first", "last", "bare", "failed")
+    marks = [Mark(*r) for r in (zip(*(table.column(c).to_pylist() for c in Mark._fields), strict=True) if at_once else lines.filter(ends_of).select(*Mark._fields).collect()) if r[0] not in ("head", "tail", "late")]
+    if failed := sorted(m for m in marks if m.kind == "failed"):
         raise NearSortFailed(failed[0].pos, failed[0].n)
     segs, size = sorted({m.seg for m in marks}), {m.seg: m.n for m in marks}
     ends = {kind: {m.seg: (_plain(m.code), m.pos) for m in marks if m.kind == kind} for kind in ("first", "last")}
@@ -193,11 +198,60 @@ def plan_near_sort(relation: PositionedRelation, key: SortKey, k: int, ell: int,
     if any(ends["last"][a] > ends["first"][b] for a, b in zip(cored, cored[1:], strict=False)):
         raise NearSortFailed(cored[0], 0)
     report = SortReport(len(segs), sum(size.values()), 0, 0, max((m.peak for m in marks), default=0))
-    cuts, out = _cuts(lines, cored, ends, withhold)
-    report.late, report.withheld = lines.filter("kind = 'late'").count(), out.count()
+    if at_once:
+        cuts, out = _cuts_at_once(table, cored, ends, withhold)
+        report.late, report.withheld = pc.sum(pc.equal(table.column("kind"), "late")).as_py() or 0, out.num_rows
+        out = lines.sparkSession.createDataFrame(out) if out.num_rows else lines.filter("false").select("pos", "code")
+    else:
+        cuts, out = _cuts(lines, cored, ends, withhold)
+        report.late, report.withheld = lines.filter("kind = 'late'").count(), out.count()
     return Plan(segs, [size[s] for s in segs], cored, cuts, out, report)
 
 
+class Mark(NamedTuple):
+    kind: str
+    seg: int
+    pos: int
+    n: int
+    peak: int
+    code: object
+
+
+def _cuts_at_once(lines: pa.Table, cored: list[int], ends: dict, withhold: str) -> tuple[list[tuple], pa.Table]:
+    """What ``_cuts`` does, on the driver."""
+    kind, seg = np.array(lines.column("kind").to_pylist(), object), lines.column("seg").to_numpy()
+    pos, code = lines.column("pos").to_numpy(), lines.column("code").to_numpy(zero_copy_only=False) if len(lines) else np.zeros(0, np.int64)
+    edge, gone, cuts = (kind == "head") | (kind == "tail"), kind == "late", []
+    gone = gone | (edge & ~np.isin(seg, cored))
+    order = np.argsort(seg, kind="stable")
+    low, high = np.searchsorted(seg[order], cored, "left"), np.searchsorted(seg[order], cored, "right")
+    rows = {s: order[a:z] for s, a, z in zip(cored, low.tolist(), high.tolist(), strict=True)}
+    for a, b in zip(cored, cored[1:], strict=False):
+        tails, heads = rows[a][kind[rows[a]] == "tail"], rows[b][kind[rows[b]] == "head"]
+        if withhold == "edges":
+            cuts.append(ends["last"][a])
+            gone[tails] = gone[heads] = True
+            continue
+        both = np.concatenate([tails, heads])
+        both = both[order_of(code[both], pos[both])]
+        is_tail = kind[both] == "tail"
+        cost = np.cumsum(~is_tail) + is_tail.sum() - np.cumsum(is_tail)
+        inside = [i for i, r in enumerate(both.tolist()) if ends["last"][a] <= (_plain(code[r]), pos[r]) < ends["first"][b]] if isinstance(ends["last"][a][0], bytes) else np.flatnonzero(_inside(code[both], pos[both], ends["last"][a], ends["first"][b]))
+        cut = ends["last"][a]
+        if len(inside):
+            best = both[inside[int(cost[inside].argmin())]]
+            cut = (code[best] if isinstance(code[best], bytes) else int(code[best])), int(pos[best])
+        cuts.append(cut)
+        upto = _upper(code[both], pos[both], cut)
+        gone[both[upto:][is_tail[upto:]]] = True
+        gone[both[:upto][~is_tail[:upto]]] = True
+    return cuts, lines.filter(pa.array(gone.astype(bool))).select(["pos", "code"])
+
+
+def _inside(code: np.ndarray, pos: np.ndarray, low: tuple, high: tuple) -> np.ndarray:
+    return ((code > low[0]) | ((code == low[0]) & (pos >= low[1]))) & ((code < high[0]) | ((code == high[0]) & (pos < high[1])))
+
+
 def _plain(code):
     return bytes(code) if isinstance(code, bytearray) else code
 

@@ -93,17 +93,69 @@ def _draw(salt: Column | int, *parts: Column, below: Column) -> Column:
     return F.pmod(F.xxhash64(F.lit(salt) if isinstance(salt, int) else salt, *parts), below)
 
 
+def _mixed(*parts) -> np.ndarray:
+    """A 64-bit hash of whole numbers, elementwise."""
+    with np.errstate(over="ignore"):
+        x = np.uint64(0)
+        for p in parts:
+            x = (x ^ np.asarray(p).astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(0x632BE59BD9B4E019)
+            x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+            x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+            x = x ^ (x >> np.uint64(31))
+        return x
+
+
+@dataclass(frozen=True)
+class Draws:
+    """The probes of anchors, as functions of the seed and the anchor's number alone."""
+
+    n: int
+    c: Constants
+    ell: int
+    seed: int
+    ladder: bool
+    eligible: bool
+
+    @property
+    def shape(self) -> tuple[int, list[int], int]:
+        """(least offset, widths, draws a width and side)."""
+        return (1 if self.ladder or not self.eligible else self.ell), self.c.widths(0 if self.ladder else self.ell, self.n), self.c.draws * (2 if self.ladder else 1)
+
+    def of(self, ids: np.ndarray) -> dict[str, np.ndarray]:
+        """Columns trial, anchor, apos, width, side, off, pos; one row a probe."""
+        low, widths, draws = self.shape
+        trial, anchor = ids // self.c.anchors, ids % self.c.anchors
+        apos = (_mixed(self.seed, 1, trial, anchor) % np.uint64(self.n)).astype(np.int64)
+        i, w, d = (x.reshape(-1) for x in np.meshgrid(np.arange(len(ids)), np.array(widths, np.int64), np.arange(draws), indexing="ij"))
+        off = low + (_mixed(self.seed, 2, trial[i], anchor[i], w, d) % np.maximum(w - low + 1, 1).astype(np.uint64)).astype(np.int64)
+        side = np.repeat(np.array([1, -1], np.int64), len(i))
+        cols = {"trial": trial[i], "anchor": anchor[i], "apos": apos[i], "width": w}
+        cols = {c: np.tile(x, 2) for c, x in cols.items()} | {"side": side, "off": np.tile(off, 2)}
+        return cols | {"pos": cols["apos"] + side * cols["off"]}
+
+    def anchors_a_batch(self) -> int:
+        _, widths, draws = self.shape
+        return max(1, (1 << 18) // (len(widths) * draws))
+
+    def batches(self, ids: np.ndarray) -> Iterator[dict[str, np.ndarray]]:
+        step = self.anchors_a_batch()
+        for a in range(0, len(ids), step):
+            yield self.of(ids[a : a + step])
+
+
+PROBE = "trial long, anchor long, apos long, width long, side long, off long, pos long"
+
+
 def plan_probes(spark: SparkSession, n: int, c: Constants, ell: int, seed: int, trials: int = 1, ladder: bool = False, eligible: bool = True) -> DataFrame:
     """(trial, anchor, apos, width, side, off, pos): one row a probe."""
-    low = 1 if ladder or not eligible else ell
-    widths = c.widths(0 if ladder else ell, n)
-    base = spark.range(trials * c.anchors).select((F.col("id") / c.anchors).cast("int").alias("trial"), (F.col("id") % c.anchors).alias("anchor"))
-    base = base.withColumn("apos", _draw(seed, F.lit("a"), F.col("trial"), F.col("anchor"), below=F.lit(n)))
-    scaled = base.withColumn("width", F.explode(F.array(*map(F.lit, widths))))
-    drawn = scaled.withColumn("draw", F.explode(F.sequence(F.lit(0), F.lit(c.draws * (2 if ladder else 1) - 1))))
-    off = low + _draw(seed, F.lit("o"), F.col("trial"), F.col("anchor"), F.col("width"), F.col("draw"), below=F.greatest(F.col("width") - low + 1, F.lit(1)))
-    both = drawn.withColumn("off", off).withColumn("side", F.explode(F.array(F.lit(1), F.lit(-1))))
-    return both.select("trial", "anchor", "apos", "width", "side", "off", (F.col("apos") + F.col("side") * F.col("off")).alias("pos"))
+    draws = Draws(n, c, ell, seed, ladder, eligible)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for cols in draws.batches(b.column(0).to_numpy()):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols.values()], list(cols))
+
+    return spark.range(trials * c.anchors).mapInArrow(run, PROBE)
 
 
 def _value(key: SortKey) -> Column:
@@ -129,8 +181,10 @@ class Source:
         """(pos, value) of the positions (pos), of which there are ``most`` at the most."""
         if self.layout is None:
             return self.values if most >= self.rows else self.values.join(F.broadcast(positions) if most <= LOOKUP else positions, "pos", "left_semi")
-        spark = self.values.sparkSession
-        groups = self.layout.groups
+        spark, groups = self.values.sparkSession, self.layout.groups
+        if most >= self.rows:  # more probes than rows: the key column is read as it lies
+            self.touched, self.read_bytes = len(groups), self.layout.bytes([*self.key.names, POS])
+            return self.values
         got, touched = self.layout.fetch(spark, positions, self.key.names)
         numbers = [r.g for r in touched.collect() if 0 <= r.g]  # a line for each row group
         self.touched, self.read_bytes = len(numbers), sum(groups[g].bytes([*self.key.names, POS]) for g in numbers)
@@ -150,30 +204,55 @@ def inversions(probes: DataFrame, source: Source, n: int, ell: int, most: int) -
     return got.withColumn("bad", (wrong & (F.col("off") >= ell)).cast("int"))
 
 
+class Lookup:
+    """Probed keys by position, as ranks (only their order counts)."""
+
+    def __init__(self, values: DataFrame) -> None:
+        table = values.toArrow()  # bounded by LOOKUP
+        pos = table.column("pos").to_numpy() if table.num_rows else np.zeros(0, np.int64)
+        code = codes([table.column("value").combine_chunks()], [True]) if table.num_rows else pos
+        order = np.argsort(pos, kind="stable")
+        self.there, self.ranks = pos[order], np.unique(code, return_inverse=True)[1].astype(np.int64)[order]
+
+    def compare(self, apos: np.ndarray, pos: np.ndarray, side: np.ndarray, off: np.ndarray, ell: int) -> tuple[np.ndarray, np.ndarray]:
+        """(both rows exist, they stand in the wrong order)."""
+        if not len(self.there):
+            return np.zeros(len(pos), bool), np.zeros(len(pos), bool)
+        mine, other = (np.minimum(np.searchsorted(self.there, x), len(self.there) - 1) for x in (apos, pos))
+        return (self.there[mine] == apos) & (self.there[other] == pos), (np.sign(self.ranks[mine] - self.ranks[other]) == side) & (off >= ell)
+
+
 def _looked_up(probes: DataFrame, values: DataFrame, ell: int) -> DataFrame:
-    table = values.toArrow()  # bounded by LOOKUP
-    pos, code = table.column("pos").to_numpy(), codes([table.column("value").combine_chunks()], [True])
-    order = np.argsort(pos, kind="stable")
-    rank = np.unique(code, return_inverse=True)[1].astype(np.int64)  # only the order of keys counts
-    shared = probes.sparkSession.sparkContext.broadcast((pos[order], rank[order]))
+    shared = probes.sparkSession.sparkContext.broadcast(Lookup(values))
     schema = T.StructType([*probes.schema.fields, T.StructField("bad", T.IntegerType())])
     at = {c: probes.columns.index(c) for c in ("apos", "pos", "side", "off")}
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        there, ranks = shared.value
         for b in batches:
-            if not b.num_rows or not len(there):
-                continue
-            x = {c: b.column(k).to_numpy() for c, k in at.items()}
-            mine, other = (np.minimum(np.searchsorted(there, x[c]), len(there) - 1) for c in ("apos", "pos"))
-            ok = (there[mine] == x["apos"]) & (there[other] == x["pos"])
-            step = np.sign(ranks[mine] - ranks[other])
-            bad = (step == x["side"]) & (x["off"] >= ell)
+            ok, bad = shared.value.compare(*(b.column(at[c]).to_numpy() for c in ("apos", "pos", "side", "off")), ell)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(bad.astype(np.int32))], schema.names).filter(pa.array(ok))
 
     return probes.mapInArrow(compare, schema)
 
 
+def _active_at_once(spark: SparkSession, lookup: Lookup, draws: Draws, trials: int, ell: int) -> DataFrame:
+    """(trial, anchor) of the active anchors: probes are drawn, looked up and counted in one pass."""
+    shared, n = spark.sparkContext.broadcast(lookup), draws.n
+    need, per = CUT * draws.c.draws, draws.c.draws
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for x in draws.batches(b.column(0).to_numpy()):
+                ok, bad = shared.value.compare(x["apos"], x["pos"], x["side"], x["off"], ell)
+                bad &= ok & (x["pos"] >= 0) & (x["pos"] < n)
+                # the probes of an anchor, width and side are neighbours
+                hit = np.flatnonzero(bad.reshape(-1, per).sum(axis=1) > need) * per
+                pairs = np.unique(np.stack([x["trial"][hit], x["anchor"][hit]]), axis=1)
+                yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], ["trial", "anchor"])
+
+    return spark.range(trials * draws.c.anchors).mapInArrow(run, "trial long, anchor long")
+
+
 def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int, n: int | None = None, constants: Constants | None = None, seed: int = 1, trials: int = 1, error: float = 1 / 3, eligible: bool = True, count_distinct: bool = False) -> TestReport:
     """ACCEPT for (k, ell)-near inputs, REJECT for those that aren't even (6 k, 6 ell)-near, each but for ``error``; in
     between either.  With several ``trials`` the majority decides."""
@@ -183,9 +262,14 @@ def tolerant_test(relation: PositionedRelation, key: SortKey, k: int, ell: int,
     c = constants or Constants.practical(n, k, error)
     spark = relation.df.sparkSession
     probes, source = plan_probes(spark, n, c, ell, seed, trials, eligible=eligible), Source.of(relation, key, n)
-    bad = inversions(probes, source, n, ell, trials * (c.probes(ell, n) + c.anchors))
-    hits = bad.groupBy("trial", "anchor", "width", "side").agg(F.sum("bad").alias("bad"))
-    active = hits.filter(F.col("bad") > CUT * c.draws).select("trial", "anchor").distinct().groupBy("trial").count()
+    most = trials * (c.probes(ell, n) + c.anchors)
+    if min(most, n) <= LOOKUP:
+        places = probes.select("pos").unionAll(probes.select("apos")).filter((F.col("pos") >= 0) & (F.col("pos") < n)).distinct()
+        active = _active_at_once(spark, Lookup(source.probed(places, most)), Draws(n, c, ell, seed, False, eligible), trials, ell)
+    else:
+        hits = inversions(probes, source, n, ell, most).groupBy("trial", "anchor", "width", "side").agg(F.sum("bad").alias("bad"))
+        active = hits.filter(F.col("bad") > CUT * c.draws).select("trial", "anchor")
+    active = active.distinct().groupBy("trial").count()
     counts = {r.trial: r["count"] for r in active.collect()}
     limit = c.anchors * ACCEPT * k / n
     yes = sum(counts.get(t, 0) <= limit for t in range(trials))

@@ -13,12 +13,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from nearorder.functions import arrays, udfs
 from nearorder.functions import generators as G
-from nearorder.functions import udfs
 from nearorder.functions.keys import SortKey
-from nearorder.operators import baselines, measure, merging, relational, sequential, sorter, tester
-from nearorder.plans import ledger, strategy
+from nearorder.operators import baselines, exchange, measure, merging, relational, sequential, sorter, tester
+from nearorder.plans import ledger, metrics, strategy
 from nearorder.plans.monitor import SortMonitor
+from nearorder.sources.layout import stored
 from nearorder.sources.positioned import POS, PositionedRelation, durable, read_table, temporary, write_positioned
 from nearorder.streaming import reorder
 
@@ -28,6 +29,8 @@ ORACLES: dict[str, str] = {}
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SEGMENTS = 4
 CURVE_SEEDS = 30
+#: Rows of a row group of relations that are stored for a query.
+ROWS_PER_GROUP = 1 << 12
 #: Prefix of the SQL twins: DuckDB numbers stored rows as Spark does.
 STORED = "WITH lineitem_pos AS (SELECT *, row_number() OVER () - 1 AS src_pos FROM lineitem) "
 
@@ -39,12 +42,19 @@ def views(spark: SparkSession, sf_dir: str) -> None:
         spark.read.parquet(f"{sf_dir}/{t}.parquet").select("*", F.col("_metadata.row_index").alias("src_pos")).createOrReplaceTempView(f"{t}_pos")
 
 
-def relation(spark: SparkSession, sf_dir: str, sql: str, *columns: str, segments: int = SEGMENTS) -> PositionedRelation:
-    """The relation as if stored in this order: laid out once, as the methods read it several times."""
+_LAID: dict[tuple, PositionedRelation] = {}
+
+
+def relation(spark: SparkSession, sf_dir: str, sql: str, *columns: str, segments: int = SEGMENTS, in_files: bool = False) -> PositionedRelation:
+    """The relation as if stored in this order (``in_files``: with a layout): laid out once a session, as data on disk is
+    there before a query runs, and the methods read it several times."""
     views(spark, sf_dir)
-    df = spark.sql(sql)
-    laid = PositionedRelation.from_column(durable(df.select("pos", *columns) if columns else df), "pos", segments)
-    return PositionedRelation(durable(laid.df), laid.gaps_split)
+    what = (spark.sparkContext.applicationId, sf_dir, sql, columns, segments, in_files)
+    if what not in _LAID:
+        df = spark.sql(sql)
+        laid = PositionedRelation.from_column(durable(df.select("pos", *columns) if columns else df), "pos", segments)
+        _LAID[what] = stored(laid, rows_per_group=ROWS_PER_GROUP) if in_files else PositionedRelation(durable(laid.df), laid.gaps_split)
+    return _LAID[what]
 
 
 def root(n: int) -> int:
@@ -89,11 +99,11 @@ def _sorted(df: DataFrame, *columns: str) -> DataFrame:
     return df.select(*columns, F.col(POS).alias("pos"), F.col("__rank").alias("rnk"))
 
 
-def _sort_query(sql: str, key: str, columns: tuple[str, ...], withhold: str = "overlap", segments: int = SEGMENTS) -> Query:
+def _sort_query(sql: str, key: str, columns: tuple[str, ...], withhold: str = "overlap", segments: int = SEGMENTS, exchange: str = "auto") -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         r = relation(spark, sf_dir, sql, *dict.fromkeys([*columns, key.removeprefix("-")]), segments=segments)
         q = root(r.count())
-        return _sorted(sorter.near_sort(r, SortKey.of(key), 6 * q, 6 * q, withhold=withhold)[0], *columns)
+        return _sorted(sorter.near_sort(r, SortKey.of(key), 6 * q, 6 * q, withhold=withhold, exchange=exchange)[0], *columns)
 
     return run
 
@@ -190,6 +200,19 @@ def _min_ell(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _named(spark, [(measure.min_ell(relation(spark, sf_dir, _SMALL), SortKey.of("words")),)], "ell long")
 
 
+_ACTIVE = f"""SELECT i, max(CASE WHEN side = 1 THEN share END) AS after, max(CASE WHEN side = -1 THEN share END) AS before FROM (
+SELECT i, side, row_number() OVER (PARTITION BY i, side ORDER BY d) / CAST(d AS DOUBLE) AS share FROM (
+SELECT a.pos AS i, CASE WHEN b.pos > a.pos THEN 1 ELSE -1 END AS side, abs(b.pos - a.pos) AS d FROM ({_SMALL}) a JOIN ({_SMALL}) b
+ON abs(b.pos - a.pos) >= 32 AND ((b.pos > a.pos AND a.words > b.words) OR (b.pos < a.pos AND b.words > a.words))) x) y GROUP BY i"""
+
+
+@register("active_rows", f"SELECT share_cut, (SELECT count(*) FROM ({_ACTIVE}) z WHERE coalesce(after, 0) >= share_cut OR coalesce(before, 0) >= share_cut) AS n FROM (SELECT unnest([0.25, 1 / 3.0, 0.5])::DOUBLE AS share_cut) c")
+def _active(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many rows conflict with at least some share of the rows up to one that they conflict with."""
+    keys = [r.words for r in relation(spark, sf_dir, _SMALL).df.orderBy(POS).collect()]  # the smallest table
+    return _named(spark, [(c, len(arrays.active(keys, 32, c))) for c in (0.25, 1 / 3, 0.5)], "share_cut double, n long")
+
+
 @register("violations_pairs", f"WITH r AS ({_SMALL}) SELECT a.pos AS i, b.pos AS j FROM r a JOIN r b ON a.pos <= b.pos - 32 AND a.words > b.words")
 def _pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.violations(relation(spark, sf_dir, _SMALL), SortKey.of("words"), 32)
@@ -238,14 +261,18 @@ def _displacement(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.displacement(r, SortKey.of("nkey"), 6 * q, 6 * q)
 
 
-@register("repaired_keys", "SELECT CAST(0 AS BIGINT) AS left_over")
+_REPAIRED = f"SELECT pos, words FROM ({G.WORD_COUNT}) w WHERE words BETWEEN 1 AND 400"
+_REPAIRED = f"SELECT CAST(row_number() OVER (ORDER BY pos) - 1 AS BIGINT) AS pos, words FROM ({_REPAIRED}) v"
+
+
+@register("repaired_keys", f"SELECT count(*) AS n, TRUE AS smallest, CAST(0 AS BIGINT) AS left_over FROM ({_REPAIRED}) r")
 def _repaired(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """After the removed rows get new keys, no violation is left at the roughness."""
-    r = relation(spark, sf_dir, G.jitter(97, 50), "nkey")
-    ell = 60
-    stray = r.df.filter("o_orderkey % 97 = 0").select(POS) if "o_orderkey" in r.df.columns else r.df.filter(F.col(POS) % 97 == 0).select(POS)
-    fixed = durable(measure.repair_keys(r, "nkey", stray, ell))
-    return _named(spark, [(measure.violating_rows(PositionedRelation(fixed), SortKey.of("nkey"), ell).count(),)], "left_over long")
+    """A smallest set of rows to remove gets new keys; no violation is left at the roughness, and no row is gone."""
+    r, ell, key = relation(spark, sf_dir, _REPAIRED, "words"), 32, SortKey.of("words")
+    cover = durable(measure.removal_cover(r, key, ell))
+    fixed = durable(measure.repair_keys(r, "words", cover, ell))
+    left_over = measure.violating_rows(PositionedRelation(fixed), key, ell).count()
+    return _named(spark, [(fixed.count(), cover.count() == measure.exact_k(r, key, ell), left_over)], "n long, smallest boolean, left_over long")
 
 
 _ZONES = f"SELECT CAST(floor(pos / 500.0) AS BIGINT) AS block, min(nkey) AS low, max(nkey) AS high, count(*) AS n FROM ({G.jitter(97, 50)}) j GROUP BY 1"
@@ -266,7 +293,7 @@ _VERDICTS = " UNION ALL ".join(f"SELECT '{n}' AS name, '{v}' AS verdict" for n,
 def _verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for name, (sql, _) in CLEAR.items():
-        r = relation(spark, sf_dir, sql, "k")
+        r = relation(spark, sf_dir, sql, "k", in_files=True)
         n = r.count()
         rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n).verdict))
     return _named(spark, rows, "name string, verdict string")
@@ -277,7 +304,7 @@ def _verdicts_window(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The variant whose offsets come from the whole width, as the ladder's do."""
     rows = []
     for name, (sql, _) in CLEAR.items():
-        r = relation(spark, sf_dir, sql, "k")
+        r = relation(spark, sf_dir, sql, "k", in_files=True)
         n = r.count()
         rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n, eligible=False).verdict))
     return _named(spark, rows, "name string, verdict string")
@@ -288,7 +315,7 @@ def _amplified(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A majority of three trials."""
     rows = []
     for name, (sql, _) in CLEAR.items():
-        r = relation(spark, sf_dir, sql, "k")
+        r = relation(spark, sf_dir, sql, "k", in_files=True)
         n = r.count()
         rows.append((name, tester.tolerant_test(r, SortKey.of("k"), root(n), root(n), n, trials=3).verdict))
     return _named(spark, rows, "name string, verdict string")
@@ -298,7 +325,7 @@ def _amplified(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _clustered(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for name, (sql, _) in CLEAR.items():
-        r = relation(spark, sf_dir, sql, "k")
+        r = relation(spark, sf_dir, sql, "k", in_files=True)
         n = r.count()
         rows.append((name, tester.clustered_test(r, SortKey.of("k"), root(n), root(n), max(1, n // 40)).verdict))
     return _named(spark, rows, "name string, verdict string")
@@ -364,13 +391,21 @@ def _sparse(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("probe_counts")
 def _probe_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Probes of the test by n, k and ell: flat or falling in ell, about n / k otherwise."""
-    rows = []
-    for n in (10**4, 10**6, 10**9, 10**12):
-        for k in (math.ceil(math.sqrt(n)), n // 100):
-            for ell in (1, math.ceil(math.sqrt(n)), n // 100):
-                rows.append((n, k, ell, tester.Constants.practical(n, k).probes(ell, n), tester.Constants.rigorous(n, k).probes(ell, n)))
-    return _named(spark, rows, "n long, k long, ell long, practical long, rigorous long")
+    """Real tests of one relation by k and ell: probes (flat or falling in ell, about n / k otherwise), row groups touched
+    and key bytes read against a scan of the key column, and whether the gate lets the test run."""
+    r, key, rows = relation(spark, sf_dir, G.jitter(997, 50), "nkey", in_files=True), SortKey.of("nkey"), []
+    n = r.count()
+    groups, scan = len(r.layout.groups), r.layout.bytes(["nkey", POS])
+    for k in (root(n), n // 20, n // 4):
+        for ell in (1, root(n), n // 20):
+            c = tester.Constants.practical(n, k)
+            t = tester.tolerant_test(r, key, k, ell, n, c)
+            gate = strategy.plan_order(r, key, k, ell, n).test is not None
+            rows.append((n, k, ell, t.verdict, t.probes, t.touched, groups, t.read_bytes, scan, gate))
+    few = tester.Constants(4, 4, 16.0)
+    t = tester.tolerant_test(r, key, n // 4, n // 20, n, few)
+    rows.append((n, n // 4, n // 20, t.verdict, t.probes, t.touched, groups, t.read_bytes, scan, True))
+    return _named(spark, rows, "n long, k long, ell long, verdict string, probes long, touched long, groups long, read_bytes long, scan_bytes long, gate boolean")
 
 
 @register("test_curve")
@@ -398,7 +433,7 @@ SET_SQL = {"intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "union":
 
 def _set_query(operation: str, near: bool) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        a, b = relation(spark, sf_dir, G.SET_A, "v", "g"), relation(spark, sf_dir, G.SET_B, "v", "g")
+        a, b = (relation(spark, sf_dir, sql, "v", "g", in_files=True) for sql in (G.SET_A, G.SET_B))
         if not near:
             return baselines.hash_set(a.df.select("v", "g"), b.df.select("v", "g"), operation)
         n, m = root(a.count()), root(b.count())
@@ -414,8 +449,8 @@ for _op, _word in SET_SQL.items():
 
 
 def _sides(spark: SparkSession, sf_dir: str) -> tuple[PositionedRelation, PositionedRelation]:
-    left = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", "l_linenumber", "l_quantity")
-    right = relation(spark, sf_dir, f"SELECT pos, nkey AS l_orderkey, o_custkey FROM ({G.jitter(97, 50)}) j", "l_orderkey", "o_custkey")
+    left = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", "l_linenumber", "l_quantity", in_files=True)
+    right = relation(spark, sf_dir, f"SELECT pos, nkey AS l_orderkey, o_custkey FROM ({G.jitter(97, 50)}) j", "l_orderkey", "o_custkey", in_files=True)
     return left, right
 
 
@@ -521,7 +556,7 @@ def _strategy(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, (sql, _) in CLEAR.items():
         r = relation(spark, sf_dir, sql, "k")
         n = r.count()
-        choice = strategy.plan_order(r, SortKey.of("k"), root(n), root(n), n, cache=cache, cache_key=(name,))
+        choice = strategy.plan_order(r, SortKey.of("k"), root(n), root(n), n, "test", cache=cache, cache_key=(name,))
         out, _ = strategy.execute(r, SortKey.of("k"), choice)
         rows.append((name, choice.way, measure.count_descents(PositionedRelation(out.select("k", F.col("__rank").alias(POS))), SortKey.of("k")) == 0))
     return _named(spark, rows, "name string, way string, ordered boolean")
@@ -546,13 +581,18 @@ _plan_modes("never", "conventional")
 
 @register("strategy_gain")
 def _gain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mean page cost by the share of near inputs: testing first, always near, never near."""
-    rows, pages, n = [], 10_000, 10_000_000
-    near, full = ledger.cost(ledger.replay(pages, n, 6 * root(n), 6 * root(n)), ledger.HDD), ledger.cost(ledger.multiway_merge(pages, n, 500), ledger.HDD)
-    for share in (0.0, 0.1, 0.25, 0.5, 0.75, 0.9, 1.0):
-        g = strategy.gains(share, 1 / 3, 0.01 * pages, near, full)
-        rows.append((share, g["tested"], g["always_near"], g["always_conventional"]))
-    return _named(spark, rows, "near_share double, tested double, always_near double, always_conventional double")
+    """Measured seconds of near and far inputs under each strategy, mixed at several shares of near inputs."""
+    key, took = SortKey.of("k"), {}
+    for name in ("jitter_997", "three_runs"):
+        r = relation(spark, sf_dir, CLEAR[name][0], "k", in_files=True)
+        n = r.count()
+        for mode in ("never", "test", "gate", "always"):
+            def work(mode: str = mode, r: PositionedRelation = r, n: int = n) -> DataFrame:
+                return strategy.execute(r, key, strategy.plan_order(r, key, root(n), root(n), n, mode))[0]
+
+            took[name, mode] = metrics.measured(spark, work).seconds
+    rows = [(share, *(round(share * took["jitter_997", m] + (1 - share) * took["three_runs", m], 3) for m in ("test", "gate", "always", "never"))) for share in (0.0, 0.1, 0.25, 0.5, 0.75, 0.9, 1.0)]
+    return _named(spark, rows, "near_share double, tested double, gated double, always_near double, always_conventional double")
 
 
 CATALOGUE = {
@@ -568,6 +608,12 @@ CATALOGUE = {
     "stragglers appended": (f"SELECT pos, o_orderkey AS k FROM ({G.APPEND}) a", "synthetic"), "lineitem clustered": (f"SELECT pos, l_orderkey AS k FROM ({G.CLUSTERED}) c", "interim"),
     "late events": (f"SELECT pos, ts AS k FROM ({G.LATE_EVENTS}) e", "synthetic"), "three loads": (f"SELECT pos, o_orderkey AS k FROM ({G.THREE_RUNS}) t", "far"),
     "interim join": (f"SELECT pos, l_orderkey AS k FROM ({G.INTERIM}) i", "interim"), "set input": (f"SELECT pos, v AS k FROM ({G.SET_B}) s", "interim"),
+    "set input with strays": (f"SELECT pos, v AS k FROM ({G.SET_A}) s", "interim"), "orders updated often": (f"SELECT pos, nkey AS k FROM ({G.jitter(31, 50)}) j", "synthetic"),
+    "customers by key": ("SELECT c_custkey - (SELECT min(c_custkey) FROM customer) AS pos, c_custkey AS k FROM customer", "stored"),
+    "parts by key": ("SELECT p_partkey - (SELECT min(p_partkey) FROM part) AS pos, p_partkey AS k FROM part", "stored"), "suppliers by key": ("SELECT s_suppkey - (SELECT min(s_suppkey) FROM supplier) AS pos, s_suppkey AS k FROM supplier", "stored"),
+    "pages by id": ("SELECT page_id - (SELECT min(page_id) FROM pages) AS pos, page_id AS k FROM pages", "stored"), "vectors by id": ("SELECT vec_id - (SELECT min(vec_id) FROM embeddings) AS pos, vec_id AS k FROM embeddings", "stored"),
+    "lineitem by supplier": ("SELECT src_pos AS pos, l_suppkey AS k FROM lineitem_pos", "far"), "lineitem by status": ("SELECT src_pos AS pos, l_linestatus AS k FROM lineitem_pos", "far"),
+    "orders by price": ("SELECT o_orderkey AS pos, o_totalprice AS k FROM orders", "far"), "customers by segment": ("SELECT c_custkey - (SELECT min(c_custkey) FROM customer) AS pos, c_mktsegment AS k FROM customer", "far"),
 }
 
 
@@ -587,6 +633,18 @@ def _share(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.groupBy("kind").agg(F.count("*").alias("sorts"), F.avg((F.col("class") == "near").cast("int")).alias("near_share"))
 
 
+_SITES = "SELECT name, TRUE AS sorts FROM (SELECT unnest([" + ", ".join(f"'{n}'" for n in CATALOGUE) + "]) AS name) x"
+
+
+@register("monitor_watch", _SITES)
+def _watched(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The monitor finds the sort in the plan of each query of the catalogue, with its key."""
+    views(spark, sf_dir)
+    watch = SortMonitor(spark)
+    rows = [(name, any(s.operator in ("Sort", "TakeOrderedAndProject") and "k" in s.keys for s in watch.watch(spark.sql(f"SELECT * FROM ({sql}) q ORDER BY k")))) for name, (sql, _) in CATALOGUE.items()]
+    return _named(spark, rows, "name string, sorts boolean")
+
+
 @register("runs_bound", " UNION ALL ".join(f"SELECT {m} AS mod, '{w}' AS method, TRUE AS within" for m in (31, 13, 7) for w in ("hybrid", "runs", "segments")))
 def _runs_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     """With too little memory, overflows stay within k' / k."""
@@ -640,37 +698,108 @@ def _exchanged(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("splitter_balance", " UNION ALL ".join(f"SELECT {d} AS d, TRUE AS balanced" for d in (2, 4, 8)))
 def _splitters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Random splitters of the withheld rows leave no range over twice the mean."""
-    views(spark, sf_dir)
-    keys, rows = spark.sql(G.jitter(97, 50)).select(F.col("nkey").alias("k")), []
-    m = keys.count()
+    """Random splitters cut the withheld rows so that no task of the exchange gets over twice the mean."""
+    rows = []
     for d in (2, 4, 8):
-        def sample(t: int, turn: int) -> list[int]:
-            return sorted(r.k for r in keys.orderBy(F.xxhash64("k", F.lit(turn))).limit(t).collect())
+        r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", segments=d)
+        q, key = root(r.count()), SortKey.of("l_orderkey")
+        plan = sorter.plan_near_sort(r, key, q, q, "edges")
+        moved = exchange.exchanged(r, key, plan, sorter.withheld_rows(r, plan)).balance
+        rows.append((d, max(moved) <= 2 * plan.report.withheld / len(moved) + 1 and sum(moved) == plan.report.withheld))
+    return _named(spark, rows, "d int, balanced boolean")
 
-        def count(cuts: list[int]) -> list[int]:
-            got = {r.b: r["count"] for r in keys.select(udfs.near_bucket(cuts)("k").alias("b")).groupBy("b").count().collect()}
-            return [got.get(i, 0) for i in range(len(cuts) + 1)]
 
-        cuts = sorter.choose_splitters(count, m, d, sample)
-        rows.append((d, len(cuts) == d - 1 and max(count(cuts)) <= 2 * m / d + 1))
-    return _named(spark, rows, "d int, balanced boolean")
+register("sort_exchange_files", _rank_oracle(*_JITTER))(_sort_query(*_JITTER, withhold="edges", segments=8, exchange="files"))
+
+
+@register("scaling")
+def _scaling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The near-sort by number of segments, with its exchange through the shared folder: withheld rows, the fullest task of
+    the exchange against the mean, seconds, bytes shuffled; and the full sort."""
+    key, rows = SortKey.of("l_orderkey"), []
+    for d in (1, 2, 4, 8, 16):
+        r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", "l_linenumber", "l_quantity", segments=d)
+        q, seen = root(r.count()), []
+
+        def work(r: PositionedRelation = r, q: int = q, seen: list = seen) -> DataFrame:
+            df, report = sorter.near_sort(r, key, q, q, exchange="files")
+            seen.append(report)
+            return df
+
+        w = metrics.measured(spark, work)
+        rows.append((d, "near", seen[0].withheld, w.seconds, w.shuffled))
+    w = metrics.measured(spark, lambda: sorter.full_sort(r, key))
+    rows.append((SEGMENTS, "full", r.count(), w.seconds, w.shuffled))
+    return _named(spark, rows, "d int, method string, withheld long, seconds double, shuffled long")
+
+
+def _costs(spark: SparkSession, sf_dir: str) -> list[tuple]:
+    """(work, method, Work, bytes that tasks read from files by themselves)."""
+    a, b = _sides(spark, sf_dir)
+    n, m = 2 * root(a.count()), 2 * root(b.count())
+    on, key = ["l_orderkey"], SortKey.of("l_orderkey")
+    own = 2 * (a.layout.bytes([*a.columns, POS]) + b.layout.bytes([*b.columns, POS]))
+    out = [
+        ("join", "near", metrics.measured(spark, lambda: merging.near_join(a, b, on, (n, m), (n, m))), own),
+        ("join", "sort_merge", metrics.measured(spark, lambda: baselines.sort_merge_join(a.df.drop(POS), b.df.drop(POS), on)), 0),
+        ("join", "shuffled_hash", metrics.measured(spark, lambda: baselines.shuffled_hash_join(a.df.drop(POS), b.df.drop(POS), on)), 0),
+        ("sort", "near", metrics.measured(spark, lambda: sorter.near_sort(a, key, n, n)[0]), 0),
+        ("sort", "full", metrics.measured(spark, lambda: sorter.full_sort(a, key)), 0),
+        ("group", "near", metrics.measured(spark, lambda: merging.near_group(a, on, GROUP_AGGS, n, n)), 0),
+        ("group", "hash", metrics.measured(spark, lambda: baselines.hash_group(a.df, on, GROUP_AGGS)), 0),
+    ]
+    return out
+
+
+@register("measured_costs")
+def _measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds and bytes of the near operators and their twins on the same stored inputs."""
+    rows = [(w, m, x.seconds, x.stages, x.scanned, own, x.shuffled, x.rows_shuffled, x.spilled, x.written) for w, m, x, own in _costs(spark, sf_dir)]
+    return _named(spark, rows, "work string, method string, seconds double, stages int, scanned long, read_by_tasks long, shuffled long, rows_shuffled long, spilled long, written long")
+
+
+@register("moves_less", "SELECT 'join' AS work, TRUE AS fewer UNION ALL SELECT 'sort', TRUE")
+def _moves_less(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether near operators shuffle fewer rows than their twins."""
+    got = _costs(spark, sf_dir)
+    rows = [(w, all(x.rows_shuffled < y.rows_shuffled for w1, m1, x, _ in got for w2, m2, y, _ in got if w1 == w2 == w and m1 == "near" != m2 != "shuffled_hash")) for w in ("join", "sort")]
+    return _named(spark, rows, "work string, fewer boolean")
 
 
 @register("io_ledger")
 def _ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pages read and written by each method on two relations of 10 GB with 2 GB of memory, and their cost by device."""
-    pages, rows, memory = 1_250_000, 100_000_000, 250_000
-    k = ell = root(rows)
-    sides = ledger.replay(pages, rows, k, ell)
-    return ledger.table(spark, [ledger.spill_once(pages, rows, k, ell), sides, ledger.multiway_merge(pages, rows, memory), ledger.replacement_selection(pages, rows, memory, 3), ledger.two_way_merge(pages, rows, 5), ledger.near_join(sides, sides, 1000), ledger.sort_merge_join(pages, rows, pages, rows, memory), ledger.block_nested_loop(pages, pages, memory, rows, rows), ledger.index_join(pages, rows, pages, rows, memory), ledger.distributed(pages, rows, k, ell, 16, 16 * (3 * k + 2 * ell)), ledger.test(10_000_000, 1_000_000)])
+    """Rows read, written and held by each sequential sorter on clustered lineitem, and the cost of the pages by device."""
+    r = relation(spark, sf_dir, G.CLUSTERED, "l_orderkey", segments=1)
+    n = r.count()
+    page, rows = max(1, n // 1000), []
+    for method in sequential.METHODS:
+        t = sequential.sequential_sort(r, SortKey.of("l_orderkey"), method, root(n), root(n), tally=True).first()
+        # runs of a multiway merge are read in turns: their pages are random reads
+        random = n if method in ("multiway", "replacement_selection", "runs") and t.runs > 1 else 0
+        line = ledger.Ledger(method, (t.rows_read - random) / page, random / page, t.rows_written / page, t.peak, runs=t.runs)
+        rows.append((method, t.runs, t.rows_read, t.rows_written, t.peak, *(round(ledger.cost(line, d), 1) for d in ledger.DEVICES)))
+    return _named(spark, rows, "method string, runs long, rows_read long, rows_written long, peak_rows long, cost_hdd double, cost_ssd double, cost_cluster double")
+
+
+@register("join_near_fifth", JOIN_SQL["inner"])
+def _fifth(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A join whose windows on both sides together hold a fifth of one input's rows."""
+    a, b = _sides(spark, sf_dir)
+    n = min(a.count(), b.count())
+    k = max(1, (n // 10 - root(n)) // 2)
+    return merging.near_join(a, b, ["l_orderkey"], (k, k), (root(n), root(n)))
 
 
 @register("memory_budget")
 def _budget(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The largest k with which a join of two inputs still runs in a fifth of one input's rows, by ell."""
-    n = 1_000_000
-    return _named(spark, [(ell, (n // 10 - ell) // 2, round((n // 10 - ell) / 2 / n, 4)) for ell in (1, 1000, 10_000, 50_000)], "ell long, largest_k long, share double")
+    """The most rows that pass one of a join held on either side, within a fifth of the smaller input; a batch comes on top."""
+    a, b = _sides(spark, sf_dir)
+    n, rows = min(a.count(), b.count()), []
+    for ell in (root(n), 2 * root(n), n // 20):
+        k = max(1, (n // 10 - ell) // 2)
+        sides = merging._both_near(a, b, (SortKey.of("l_orderkey"),) * 2, (k, k), (ell, ell))
+        rows.append((ell, k, round(k / n, 4), sides is not None, sides[0].report.peak if sides else -1, sides[1].report.peak if sides else -1))
+    return _named(spark, rows, "ell long, k long, share double, near boolean, peak_left long, peak_right long")
 
 
 # sources, sinks, functions around the methods
@@ -778,7 +907,13 @@ _sql("op_dates", "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(
 _sql("op_math", "SELECT s_suppkey, CAST(floor(s_acctbal) AS BIGINT) AS f, CAST(ceil(s_acctbal) AS BIGINT) AS c, round(sqrt(abs(s_acctbal)), 6) AS q, greatest(s_acctbal, 0) AS g, least(s_acctbal, 0) AS l FROM supplier")
 _sql("op_arrays", "SELECT label, count(*) AS n, sum(size(embedding)) AS dims FROM embeddings GROUP BY 1", "SELECT label, count(*) AS n, sum(len(embedding))::BIGINT AS dims FROM embeddings GROUP BY 1")
 _sql("op_explode", "SELECT word, count(*) AS n FROM (SELECT explode(split(text, ' ')) AS word FROM documents) x GROUP BY word", "SELECT word, count(*) AS n FROM (SELECT unnest(string_split(text, ' ')) AS word FROM documents) x GROUP BY word")
-_sql("op_json", "SELECT event_id, length(props) AS n FROM events WHERE props IS NOT NULL", "SELECT event_id, length(props)::INT AS n FROM events WHERE props IS NOT NULL")
+_sql("op_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS BIGINT) AS k, from_json(props, 'k BIGINT').k + 1 AS next, to_json(named_struct('k', event_id)) AS made FROM events", "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k, json_extract_string(props, '$.k')::BIGINT + 1 AS next, '{\"k\":' || event_id || '}' AS made FROM events")
+_sql("op_patterns", "SELECT c_custkey, regexp_extract(c_name, '([0-9]+)', 1) AS digits, regexp_replace(c_name, '0+', '-') AS short, substr(c_name, 2, 5) AS part FROM customer WHERE c_name LIKE '%1%' AND c_name RLIKE '[1-5]$'", "SELECT c_custkey, regexp_extract(c_name, '([0-9]+)', 1) AS digits, regexp_replace(c_name, '0+', '-', 'g') AS short, substr(c_name, 2, 5) AS part FROM customer WHERE c_name LIKE '%1%' AND regexp_matches(c_name, '[1-5]$')")
+_sql("op_date_steps", "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS month, datediff(o_orderdate, DATE '1992-01-01') AS days, date_add(CAST(o_orderdate AS DATE), 7) AS later FROM orders", "SELECT o_orderkey, date_trunc('month', o_orderdate)::DATE AS month, date_diff('day', DATE '1992-01-01', o_orderdate::DATE)::INT AS days, o_orderdate::DATE + 7 AS later FROM orders")
+_sql("op_math_steps", "SELECT s_suppkey, round(ln(s_suppkey + 1), 9) AS l, round(pow(s_suppkey, 0.5), 9) AS p, pmod(-s_suppkey, 7) AS m FROM supplier", "SELECT s_suppkey, round(ln(s_suppkey + 1), 9) AS l, round(pow(s_suppkey, 0.5), 9) AS p, ((-s_suppkey) % 7 + 7) % 7 AS m FROM supplier")
+_sql("op_nested", "SELECT vec_id, aggregate(transform(sequence(1, 4), x -> x * 2), 0, (a, x) -> a + x) AS total, element_at(map('a', vec_id, 'b', -vec_id), 'b') AS b, named_struct('x', 1) < named_struct('x', 2) AS less FROM embeddings", "SELECT vec_id, CAST(list_sum([x * 2 FOR x IN [1, 2, 3, 4]]) AS INT) AS total, -vec_id AS b, TRUE AS less FROM embeddings")
+_sql("op_unpivot", "SELECT s_suppkey, measure, value FROM (SELECT s_suppkey, CAST(s_nationkey AS DOUBLE) AS nation, s_acctbal AS balance FROM supplier) UNPIVOT (value FOR measure IN (nation, balance))", "SELECT s_suppkey, 'nation' AS measure, CAST(s_nationkey AS DOUBLE) AS value FROM supplier UNION ALL SELECT s_suppkey, 'balance', s_acctbal FROM supplier")
+_sql("op_range_frame", "SELECT o_orderkey, count(*) OVER w AS n, nth_value(o_orderkey, 2) OVER w AS second FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey RANGE BETWEEN 500 PRECEDING AND CURRENT ROW)")
 _sql("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 5")
 _sql("op_pivot", "SELECT * FROM (SELECT l_returnflag, l_linestatus FROM lineitem) PIVOT (count(*) FOR l_linestatus IN ('F' AS f, 'O' AS o))", "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS f, count(*) FILTER (l_linestatus = 'O') AS o FROM lineitem GROUP BY 1")
 _sql("op_percentile", "SELECT o_orderstatus, percentile(o_totalprice, 0.5) AS mid FROM orders GROUP BY 1", "SELECT o_orderstatus, quantile_cont(o_totalprice, 0.5) AS mid FROM orders GROUP BY 1")
