@@ -21,7 +21,7 @@ from pyspark.sql import types as T
 
 from nearorder.functions.keys import SortKey
 from nearorder.operators.exchange import exchanged
-from nearorder.operators.sorter import Plan, SecondPass, SortReport, _dealt, _key_codes, plan_near_sort, small, withheld_rows
+from nearorder.operators.sorter import Plan, SecondPass, SortReport, _dealt, _key_codes, block_rows, blocks, plan_near_sort, small, withheld_rows
 from nearorder.sources.layout import Layout, stored
 from nearorder.sources.positioned import POS, PositionedRelation
 
@@ -71,8 +71,8 @@ class Side:
                     break
 
     def _batches(self, state: SecondPass, lo: int, hi: int) -> Iterator[pa.RecordBatch]:
-        for b in self.layout.read(lo, hi, self.columns):
-            yield from state.feed(b)
+        for _, table in blocks(self.layout.read(lo, hi, self.columns), True, block_rows(self.k, self.ell)):
+            yield from state.feed(table)
         yield from state.close()
 
 
@@ -244,6 +244,9 @@ def collapsed(pieces: Iterator[Piece]) -> Iterator[Piece]:
     """Each code once, with its first row and, as a last column __n, how often it stands."""
     held: Piece | None = None
     for code, table in pieces:
+        if not len(code):
+            yield code, table
+            continue
         heads = np.flatnonzero(np.r_[True, code[1:] != code[:-1]])
         n = np.diff(np.r_[heads, len(code)])
         code, table = code[heads], table.take(pa.array(heads))

@@ -204,7 +204,10 @@ class _Join:
             return
         keep = self.how in ("left", "full", "anti"), self.how in ("right", "full")
         lone: tuple[list, list] = ([], [])
-        l, r = (Cursor(self.keyed(side.stream(task.lo, task.hi, below=task.below), lone[i], keep[i])) for i, side in enumerate((a, b)))  # noqa: E741
+        streams = [self.keyed(side.stream(task.lo, task.hi, below=task.below), lone[i], keep[i]) for i, side in enumerate((a, b))]
+        if self.how in TWIN:  # whether there is a partner is all that counts, so a group of the right is one row
+            streams[1] = collapsed(streams[1])
+        l, r = map(Cursor, streams)  # noqa: E741
 
         def hot(code) -> Iterator:
             for block in _blocks(a.stream(code, code, True), self.group_rows):

@@ -66,6 +66,37 @@ def _segments(batches: Iterator[pa.RecordBatch], gaps: bool) -> Iterator[tuple[b
             after = pos[z - 1] + 1
 
 
+def block_rows(k: int, ell: int) -> int:
+    """How many positions a block spans."""
+    return max(2048, min(k + ell + 1, 1 << 16))
+
+
+def blocks(batches: Iterator[pa.RecordBatch], gaps: bool, size: int) -> Iterator[tuple[bool, pa.Table]]:
+    """(starts a new segment, block), cut by the distance from the segment's first position alone.
+
+    Windows take in blocks, and what is late depends on them; so both passes must see the same, however the rows arrive.
+    """
+    held: list[pa.RecordBatch] = []
+    start = number = None
+    new = False
+    for fresh, b in _segments(batches, gaps):
+        pos = b.column(b.schema.get_field_index(POS)).to_numpy()
+        if fresh:
+            if held:
+                yield new, pa.Table.from_batches(held).combine_chunks()
+            held, start, new = [], pos[0], True
+        ids = (pos - start) // size
+        cuts = [0, *(np.flatnonzero(np.diff(ids)) + 1).tolist(), len(ids)]
+        for a, z in zip(cuts, cuts[1:], strict=False):
+            if held and ids[a] != number:
+                yield new, pa.Table.from_batches(held).combine_chunks()
+                held, new = [], False
+            number = ids[a]
+            held.append(b.slice(a, z - a))
+    if held:
+        yield new, pa.Table.from_batches(held).combine_chunks()
+
+
 def _key_codes(b: pa.RecordBatch | pa.Table, key: SortKey) -> np.ndarray:
     arrays = [b.column(b.schema.get_field_index(n)) for n in key.names]
     arrays = [a.combine_chunks() if isinstance(a, pa.ChunkedArray) else a for a in arrays]
@@ -100,7 +131,7 @@ def first_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, str
             if state is not None:
                 yield from state.close()
 
-        for fresh, b in _segments(batches, gaps):
+        for fresh, b in blocks(batches, gaps, block_rows(k, ell)):
             if fresh:
                 yield from close()
                 state = _FirstPass(b, key, k, ell, strict)
@@ -113,20 +144,19 @@ def first_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, str
 class _FirstPass:
     """Pass one over a segment.  Of the kept rows it holds the window, and the first and last ``k + ell``."""
 
-    def __init__(self, b: pa.RecordBatch, key: SortKey, k: int, ell: int, strict: bool) -> None:
-        self.seg = b.column(b.schema.get_field_index(POS))[0].as_py()
+    def __init__(self, b: pa.Table, key: SortKey, k: int, ell: int, strict: bool) -> None:
+        self.seg = b.column(POS)[0].as_py()
         self.key, self.edge, self.window = key, k + ell, ChunkedWindow(k, ell, strict)
         self.held = self.head = self.tail = self.first = self.last = None
         self.n = self.late = 0
         self.failed = False
 
-    def feed(self, b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    def feed(self, table: pa.Table) -> Iterator[pa.RecordBatch]:
         if self.failed:
             return
-        table = pa.Table.from_batches([b])
         pool = table if self.held is None else pa.concat_tables([self.held, table])
         try:
-            out, late = self.window.feed(_key_codes(b, self.key), int(b.column(b.schema.get_field_index(POS))[0].as_py()))
+            out, late = self.window.feed(_key_codes(table, self.key), int(table.column(POS)[0].as_py()))
         except NearSortFailed as e:
             self.failed = True
             yield _lines("failed", self.seg, table.slice(0, 1), self.key, n=e.late)
@@ -418,11 +448,11 @@ def _second_pass(relation: PositionedRelation, key: SortKey, k: int, ell: int, s
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         state = None
-        for fresh, b in _segments(batches, gaps):
+        for fresh, b in blocks(batches, gaps, block_rows(k, ell)):
             if fresh:
                 if state is not None:
                     yield from state.close()
-                seg = b.column(b.schema.get_field_index(POS))[0].as_py()
+                seg = b.column(POS)[0].as_py()
                 state = SecondPass(shared.value.of(seg), seg, key, k, ell)
             yield from state.feed(b)
         if state is not None:
@@ -439,13 +469,15 @@ class SecondPass:
         self.at, self.end = s.take.get(seg, (0, 0))
         self.rank, self.held = s.base.get(seg, 0), None
 
-    def feed(self, b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        pos = b.column(b.schema.get_field_index(POS)).to_numpy()
-        table = pa.Table.from_batches([b]).filter(pa.array(_not_in(pos, self.s.skip)))
+    def feed(self, table: pa.Table) -> Iterator[pa.RecordBatch]:
+        pos = table.column(POS).to_numpy()
+        table = table.filter(pa.array(_not_in(pos, self.s.skip)))
         if not table.num_rows:
             return
         pool = table if self.held is None else pa.concat_tables([self.held, table])
-        out, _ = self.window.feed(_key_codes(table, self.key), int(pos[0]))
+        out, late = self.window.feed(_key_codes(table, self.key), int(pos[0]))
+        if len(late):
+            raise RuntimeError(f"{len(late)} rows at position {pos[0]} came late in the second pass: the input has changed")
         self.held = pool.take(self.window.kept_index).combine_chunks()
         yield from self._emit(pool.take(out), False)
 

@@ -3,7 +3,10 @@
 import random
 from collections import Counter
 
+import numpy as np
+import pyarrow as pa
 import pytest
+from pyspark.sql import types as T
 
 from nearorder.functions.keys import SortKey
 from nearorder.operators import cursors, merging
@@ -80,3 +83,38 @@ def test_sorted_union_and_top_of_far_inputs(spark):
     assert rows == sorted([*range(200), *(i * 3 // 2 for i in range(200))])
     far = laid(spark, [(300 - i,) for i in range(300)], "k long", 3)
     assert [r.k for r in merging.near_top(far, SortKey.of("k"), 4, 3, 3).collect()] == [1, 2, 3, 4]
+
+
+class Pieces:
+    """A side whose stream comes in small pieces."""
+
+    def __init__(self, keys, column, size):
+        self.rows, self.column, self.size = [(k, i) for i, k in enumerate(sorted(keys, key=lambda k: (k is not None, k or 0)))], column, size
+
+    def stream(self, lo, hi, closed=False, only=None, below=False):
+        rows = [(k, i) for k, i in self.rows if lo is None or (k is not None and (k > lo or (closed and k == lo)))]
+        rows = [(k, i) for k, i in rows if hi is None or k is None or k <= hi]
+        for at in range(0, len(rows), self.size):
+            part = rows[at : at + self.size]
+            yield np.array([-(1 << 60) if k is None else k for k, _ in part], np.int64), pa.table({"k": pa.array([k for k, _ in part], pa.int64()), self.column: pa.array([i for _, i in part], pa.int64()), POS: pa.array([i for _, i in part], pa.int64())})
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_groups_that_span_pieces(seed):
+    rnd = random.Random(seed)
+    draw = lambda: [rnd.choice([None, 3, rnd.randrange(12)]) for _ in range(rnd.randrange(70))]
+    a, b = Pieces(draw(), "x", rnd.choice([1, 3, 8])), Pieces(draw(), "y", rnd.choice([1, 4, 9]))
+    for how in merging.JOINS:
+        schema = T.StructType([T.StructField(c, T.LongType()) for c in (("k", "x") if how in merging.TWIN else ("k", "x", "y"))])
+        got = Counter(r for t in merging._Join(how, ["k"], ["k", "x"], ["y"], schema, rnd.choice([1, 5, 100]))(a, b, cursors.Task()) for r in zip(*(t.column(c).to_pylist() for c in schema.names), strict=True))
+        pairs = [(k, i, j) for k, i in a.rows for m, j in b.rows if k is not None and k == m]
+        left, right = {i for _, i, _ in pairs}, {j for _, _, j in pairs}
+        want = {"inner": [], "left": [(k, i, None) for k, i in a.rows if i not in left], "right": [(k, None, j) for k, j in b.rows if j not in right]}
+        want["full"] = want["left"] + want["right"]
+        want = Counter([(k, i) for k, i in a.rows if (i in left) == (how == "semi")] if how in merging.TWIN else pairs + want[how])
+        assert got == want, how
+    for operation, times in merging.TIMES.items():
+        na, nb = (Counter(k for k, _ in side.rows) for side in (a, b))
+        schema = T.StructType([T.StructField("k", T.LongType())])
+        got = Counter(k for t in merging._SetOperation(operation, ["k"], schema)(a, b, cursors.Task()) for k in t.column("k").to_pylist())
+        assert got == Counter({k: int(n) for k in {*na, *nb} if (n := times(np.array([na[k]]), np.array([nb[k]]))[0])})
