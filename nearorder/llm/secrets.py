@@ -7,7 +7,8 @@
    trigrams run over every text.
 
 Spans are in code points, end exclusive.  The matches of a rule are leftmost and non-overlapping; their places follow
-from searching each match's text after the end of the one before.  Texts never move in a shuffle unless the candidates
+from the lengths of the matches and of what stands between them, so long texts with many secrets are read a fixed number
+of times.  Texts never move in a shuffle unless the candidates
 are too many to be broadcast, and then those of candidates do.
 
 Defined results: a null text is empty and has no spans; a null doc_id is treated like any value; repeated rows each get
@@ -85,15 +86,17 @@ def rule_spans(text: Column, rule: Rule, number: int) -> Column:
     """array<struct<start, kind, end>> of the rule's matches in ``text``."""
     whole = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(0))
     group = F.regexp_extract_all(text, F.lit(rule.pattern), F.lit(rule.group))
-    found = F.arrays_zip(whole.alias("m"), group.alias("g"))
+    # places follow from the lengths of what stands between matches, so no match is looked up in the text again
+    between = F.slice(F.split(text, rule.pattern, -1), F.lit(1), F.size(whole))
+    found = F.arrays_zip(between.alias("b"), whole.alias("m"), group.alias("g"))
     span = "struct<start:int,kind:int,end:int>"
-    empty = F.struct(F.lit(1).alias("at"), F.array().cast(f"array<{span}>").alias("got"))
+    empty = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{span}>").alias("got"))
 
     def step(acc: Column, x: Column) -> Column:
-        at = F.call_function("locate", x["m"], text, acc["at"])
-        end = at - 1 + F.length(x["m"])
-        one = F.struct((at - 1).alias("start"), F.lit(number).alias("kind"), end.alias("end"))
-        return F.struct((end + 1).alias("at"), F.when(F.length(x["g"]) >= rule.least, F.concat(acc["got"], F.array(one))).otherwise(acc["got"]).alias("got"))
+        start = acc["at"] + F.length(x["b"])
+        end = start + F.length(x["m"])
+        one = F.struct(start.alias("start"), F.lit(number).alias("kind"), end.alias("end"))
+        return F.struct(end.alias("at"), F.when(F.length(x["g"]) >= rule.least, F.concat(acc["got"], F.array(one))).otherwise(acc["got"]).alias("got"))
 
     spans = F.aggregate(found, empty, step)["got"]
     return F.when(F.regexp_like(text, F.lit(rule.pattern)), spans).otherwise(F.array().cast(f"array<{span}>"))
