@@ -113,6 +113,13 @@ def test_secret_spans(spark):
     assert not any(re.search(r"AKIA[A-Z0-9]{16}|[0-9a-f]{24}", t or "") for _, t in texts)
 
 
+def test_secrets_of_a_long_text(spark):
+    """Thousands of equal and different matches, the first at the start, the last at the end, among wide characters."""
+    text = " é😀 ".join(f"token={'a' * 5}{k % 7} secret: {k:032x} AKIA{'B' * 16}" for k in range(3000))
+    docs = documents(spark, [(1, text), (2, text[6:]), (3, "token=abcdef" * 2)])
+    assert {r.doc_id: r.spans for r in secrets.digest(secrets.scan_secrets(docs)).collect()} == {r.doc_id: spans_of(r.text) for r in docs.collect()}
+
+
 def test_secret_oracle(spark, sf):
     con = duckdb.connect()
     con.sql(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
